@@ -6,10 +6,11 @@ from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession
 
-from . import packing
+from . import decontaminate, packing
 
 QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {
     "op1_pack_best_fit": packing.op1_pack_best_fit,
+    "op2_decontaminate": decontaminate.op2_decontaminate,
 }
 
 ORACLES: dict[str, str] = {}
