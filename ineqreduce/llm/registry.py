@@ -6,11 +6,12 @@ from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession
 
-from . import decontaminate, packing
+from . import decontaminate, entropy, packing
 
 QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {
     "op1_pack_best_fit": packing.op1_pack_best_fit,
     "op2_decontaminate": decontaminate.op2_decontaminate,
+    "op8_token_files": entropy.op8_token_files,
 }
 
 ORACLES: dict[str, str] = {}
