@@ -1,21 +1,30 @@
-"""Exact sub-word encoding of whole texts with a per-word cache.
+"""Exact sub-word encoding of whole texts with caches of words and word parts.
 
-The public word-level BPE drops white space, and none of its splitting patterns
-crosses white space, so the ids of a text are the ids of its white-space separated
-words in turn.  A word is encoded by the tokenizers library once per worker; a text
-is then a join of cached byte strings (unsigned 32-bit little-endian ids).
+The public word-level BPE drops white space, and none of its splitting patterns crosses
+white space, so the ids of a text are the ids of its white-space separated words in
+turn.  Within an ASCII word its splitting pattern gives parts that are encoded each by
+itself, in lower case.  The tokenizers library encodes every word or part that a worker
+has not met yet, many of them in one call; a text is then a join of cached byte strings
+(unsigned 32-bit little-endian ids).  Any other tokenizer encodes whole texts.
 """
 
 from __future__ import annotations
 
 import os
-from itertools import chain
+import re
 
 import numpy as np
 
 WORD_BPE = "word_bpe_49k.json"
-#: Words remembered by a worker before its cache starts anew; bounds memory, not results.
-CACHE_WORDS = 600_000
+#: Entries of a worker's caches before they start anew; bounds memory, not results.
+CACHE_WORDS = 450_000
+CACHE_PARTS = 450_000
+
+# The splitting pattern of the public word-level BPE, and its form on lower-case ASCII.
+_PATTERN = r"'s|'t|'re|'ve|'m|'ll|'d|[\p{L}]+|[\p{N}]|[^\s\p{L}\p{N}]+"
+_ASCII_PARTS = re.compile(rb"'s|'t|'re|'ve|'m|'ll|'d|[a-z]+|[0-9]|[^\sa-z0-9]+")
+_WORD_END = "</w>"
+_CHUNK = 2_000
 
 
 def default_tokenizer() -> str:
@@ -24,6 +33,18 @@ def default_tokenizer() -> str:
     return _tokenizer_assets.path(WORD_BPE)
 
 
+class _Words(dict):
+    """Word to ids; a new word gets an empty array that is filled in later."""
+
+    def __init__(self):
+        self.fresh: list[tuple[bytes, bytearray]] = []
+
+    def __missing__(self, word: bytes) -> bytearray:
+        self[word] = ids = bytearray()
+        self.fresh.append((word, ids))
+        return ids
+
+
 class WordEncoder:
     """Ids of texts as little-endian uint32 bytes; one per worker and tokenizer file."""
 
@@ -34,7 +55,14 @@ class WordEncoder:
         from tokenizers import Tokenizer
 
         self.tokenizer = Tokenizer.from_file(path)
-        self.cache: dict[bytes, bytes] = {}
+        vocabulary = self.tokenizer.get_vocab(with_added_tokens=False)
+        self.by_word = _PATTERN in str(self.tokenizer.pre_tokenizer) and f"0{_WORD_END}" in vocabulary
+        if self.by_word:
+            self.ends = np.zeros(max(vocabulary.values()) + 1, bool)
+            self.ends[[i for t, i in vocabulary.items() if t.endswith(_WORD_END)]] = True
+            self.zero = vocabulary[f"0{_WORD_END}"]
+        self.added = [t.content.encode() for t in self.tokenizer.get_added_tokens_decoder().values()]
+        self.words, self.parts = _Words(), {}
 
     @classmethod
     def get(cls, path: str) -> WordEncoder:
@@ -42,18 +70,72 @@ class WordEncoder:
             cls._live[path] = cls(path)
         return cls._live[path]
 
+    def _ids(self, texts: list[str]) -> list[bytes]:
+        return [np.array(e.ids, dtype="<u4").tobytes() for e in self.tokenizer.encode_batch_fast(texts, add_special_tokens=False)]
+
+    def _cut(self, joined: str, find) -> list[bytes]:
+        """Ids of one text in pieces; ``find`` gives where pieces end and how many ids to skip there."""
+        ids = np.array(self.tokenizer.encode_batch_fast([joined], add_special_tokens=False)[0].ids, dtype="<u4")
+        raw, out, at = ids.tobytes(), [], 0
+        stops, skip = find(ids)
+        for stop in (stops * 4).tolist():
+            out.append(raw[at:stop])
+            at = stop + skip
+        return out
+
+    def _learn_parts(self, parts: list[bytes]) -> None:
+        """ASCII parts: the last id of each is a word end."""
+        for at in range(0, len(parts), _CHUNK):
+            some = parts[at : at + _CHUNK]
+            got = self._cut(b" ".join(some).decode(), lambda ids: (np.flatnonzero(self.ends[ids]) + 1, 0))
+            if len(got) != len(some):
+                got = self._ids([p.decode() for p in some])
+            self.parts.update(zip(some, got, strict=True))
+
+    def _learn_words(self, words: list[tuple[bytes, bytearray]]) -> None:
+        """Other words, with the digit zero between them in one text; words that hold one go alone."""
+        alone = [x for x in words if b"0" in x[0] or any(a in x[0] for a in self.added)]
+        held = {id(x[1]) for x in alone}
+        rest = [x for x in words if id(x[1]) not in held]
+        for at in range(0, len(rest), _CHUNK):
+            some = rest[at : at + _CHUNK]
+            joined = b"".join(w + b" 0 " for w, _ in some).decode("utf-8", "replace")
+            got = self._cut(joined, lambda ids: (np.flatnonzero(ids == self.zero), 4))
+            if len(got) != len(some):
+                got = self._ids([w.decode("utf-8", "replace") for w, _ in some])
+            for (_, ids), new in zip(some, got, strict=True):
+                ids += new
+        if alone:
+            for (_, ids), new in zip(alone, self._ids([w.decode("utf-8", "replace") for w, _ in alone]), strict=True):
+                ids += new
+
+    def _learn(self, fresh: list[tuple[bytes, bytearray]]) -> None:
+        if len(self.parts) > CACHE_PARTS:
+            self.parts = {}
+        other, split, todo = [], [], {}
+        for word, ids in fresh:
+            if not word.isascii() or b"<|" in word:
+                other.append((word, ids))
+                continue
+            low = word.lower()
+            parts = (low,) if low.isalpha() else _ASCII_PARTS.findall(low)
+            split.append((ids, parts))
+            for p in parts:
+                if p not in self.parts:
+                    todo[p] = None
+        self._learn_parts(list(todo))
+        for ids, parts in split:
+            for p in parts:
+                ids += self.parts[p]
+        self._learn_words(other)
+
     def encode(self, texts: list[bytes | None]) -> list[bytes]:
-        words = [t.split() if t else [] for t in texts]
-        fresh = set(chain.from_iterable(words)).difference(self.cache)
-        if fresh:
-            if len(self.cache) + len(fresh) > CACHE_WORDS:
-                self.cache.clear()
-                fresh = set(chain.from_iterable(words))
-            todo = list(fresh)
-            for at in range(0, len(todo), 20_000):
-                part = todo[at : at + 20_000]
-                got = self.tokenizer.encode_batch_fast([w.decode("utf-8", "replace") for w in part], add_special_tokens=False)
-                for word, one in zip(part, got, strict=True):
-                    self.cache[word] = np.array(one.ids, dtype="<u4").tobytes()
-        look = self.cache.__getitem__
-        return [b"".join(map(look, w)) for w in words]
+        if not self.by_word:
+            return self._ids([(t or b"").decode("utf-8", "replace") for t in texts])
+        if len(self.words) > CACHE_WORDS:
+            self.words = _Words()
+        look = self.words.__getitem__
+        found = [list(map(look, t.split())) if t else [] for t in texts]
+        self._learn(self.words.fresh)
+        self.words.fresh = []
+        return [b"".join(f) for f in found]
