@@ -2,14 +2,15 @@
 
 The public word-level BPE drops white space, and none of its splitting patterns crosses
 white space, so the ids of a text are the ids of its white-space separated words in
-turn.  Within an ASCII word its splitting pattern gives parts that are encoded each by
-itself, in lower case.  The tokenizers library encodes every word or part that a worker
+turn.  Within a word of ASCII and Latin-1 letters, which normalisation leaves alone, its
+splitting pattern gives parts that are encoded each by itself, in lower case.  The tokenizers library encodes every word or part that a worker
 has not met yet, many of them in one call; a text is then a join of cached byte strings
 (unsigned 32-bit little-endian ids).  Any other tokenizer encodes whole texts.
 """
 
 from __future__ import annotations
 
+import gc
 import os
 import re
 
@@ -20,9 +21,10 @@ WORD_BPE = "word_bpe_49k.json"
 CACHE_WORDS = 450_000
 CACHE_PARTS = 450_000
 
-# The splitting pattern of the public word-level BPE, and its form on lower-case ASCII.
+# The splitting pattern of the public word-level BPE, and its form on lower-case Latin-1.
 _PATTERN = r"'s|'t|'re|'ve|'m|'ll|'d|[\p{L}]+|[\p{N}]|[^\s\p{L}\p{N}]+"
-_ASCII_PARTS = re.compile(rb"'s|'t|'re|'ve|'m|'ll|'d|[a-z]+|[0-9]|[^\sa-z0-9]+")
+_PARTS = re.compile(r"'s|'t|'re|'ve|'m|'ll|'d|[a-zß-öø-ÿ]+|[0-9]|[^\sa-z0-9ß-öø-ÿ]+", re.ASCII)
+_PLAIN = re.compile(r"[\x00-\x7fÀ-ÖØ-öø-ÿ]+")
 _WORD_END = "</w>"
 _CHUNK = 2_000
 
@@ -83,13 +85,13 @@ class WordEncoder:
             at = stop + skip
         return out
 
-    def _learn_parts(self, parts: list[bytes]) -> None:
-        """ASCII parts: the last id of each is a word end."""
+    def _learn_parts(self, parts: list[str]) -> None:
+        """Parts: the last id of each is a word end."""
         for at in range(0, len(parts), _CHUNK):
             some = parts[at : at + _CHUNK]
-            got = self._cut(b" ".join(some).decode(), lambda ids: (np.flatnonzero(self.ends[ids]) + 1, 0))
+            got = self._cut(" ".join(some), lambda ids: (np.flatnonzero(self.ends[ids]) + 1, 0))
             if len(got) != len(some):
-                got = self._ids([p.decode() for p in some])
+                got = self._ids(some)
             self.parts.update(zip(some, got, strict=True))
 
     def _learn_words(self, words: list[tuple[bytes, bytearray]]) -> None:
@@ -113,20 +115,26 @@ class WordEncoder:
         if len(self.parts) > CACHE_PARTS:
             self.parts = {}
         other, split, todo = [], [], {}
+        known, plain, cut = self.parts, _PLAIN.fullmatch, _PARTS.findall
         for word, ids in fresh:
-            if not word.isascii() or b"<|" in word:
+            text = word.decode("utf-8", "replace")
+            if b"<|" in word or not (text.isascii() or plain(text)):
                 other.append((word, ids))
                 continue
-            low = word.lower()
-            parts = (low,) if low.isalpha() else _ASCII_PARTS.findall(low)
-            split.append((ids, parts))
+            low = text.lower()
+            if low.isalpha():
+                split.append((word, ids, low))
+                if low not in known:
+                    todo[low] = None
+                continue
+            parts = cut(low)
+            split.append((word, ids, parts))
             for p in parts:
-                if p not in self.parts:
+                if p not in known:
                     todo[p] = None
         self._learn_parts(list(todo))
-        for ids, parts in split:
-            for p in parts:
-                ids += self.parts[p]
+        for word, ids, parts in split:
+            ids += known[parts] if parts.__class__ is str else b"".join([known[p] for p in parts])
         self._learn_words(other)
 
     def encode(self, texts: list[bytes | None]) -> list[bytes]:
@@ -135,7 +143,14 @@ class WordEncoder:
         if len(self.words) > CACHE_WORDS:
             self.words = _Words()
         look = self.words.__getitem__
-        found = [list(map(look, t.split())) if t else [] for t in texts]
-        self._learn(self.words.fresh)
-        self.words.fresh = []
-        return [b"".join(f) for f in found]
+        collecting = gc.isenabled()
+        gc.disable()  # millions of small objects and no cycles
+        try:
+            found = [list(map(look, t.split() if b"<|" in t else t.lower().split())) if t else [] for t in texts]
+            self._learn(self.words.fresh)
+            self.words.update((word, bytes(ids)) for word, ids in self.words.fresh)
+            self.words.fresh = []
+            return [b"".join(f) for f in found]
+        finally:
+            if collecting:
+                gc.enable()
