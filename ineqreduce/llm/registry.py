@@ -6,13 +6,14 @@ from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession
 
-from . import decontaminate, entropy, langid, packing, toxicity
+from . import decontaminate, entropy, langid, packing, simhash, toxicity
 
 QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {
     "op1_pack_best_fit": packing.op1_pack_best_fit,
     "op2_decontaminate": decontaminate.op2_decontaminate,
     "op7_toxicity": toxicity.op7_toxicity,
     "op8_token_files": entropy.op8_token_files,
+    "op9_simhash_groups": simhash.op9_simhash_groups,
     "op10_language_id": langid.op10_language_id,
 }
 

@@ -30,8 +30,9 @@ from .decontaminate import words_of
 SAMPLE_ROWS = 16_000  # documents to learn from, about; the only bound on learning
 BITS = 20
 THRESHOLD = 0.3
-ALPHA, BETA, L1, L2 = 0.3, 1.0, 1.5, 0.5
-EPOCHS = 3
+ALPHA, BETA, L1, L2 = 1.0, 1.0, 5.0, 0.1
+EPOCHS = 5
+MIN_DOCS = 4  # a feature enters once so many sampled documents have it
 
 _DOWN = np.uint32(32 - BITS)
 _K = [np.uint32(k) for k in (0x9E3779B1, 0x85EBCA77, 0xC2B2AE3D, 0x27D4EB2F, 0x165667B1)]
@@ -107,7 +108,10 @@ def train(docs: DataFrame, labels: DataFrame, sample_rows: int = SAMPLE_ROWS) ->
 
     def fit(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         rows = [(np.frombuffer(s, np.uint32), y) for b in batches for y, s in zip(b.column(0).to_pylist(), b.column(2).to_pylist(), strict=True)]
-        model, seen = Ftrl(), [0, 0]
+        model, seen, held = Ftrl(), [0, 0], np.zeros(1 << BITS, np.int32)
+        for at, _ in rows:
+            held[at] += 1
+        rows = [(at[held[at] >= MIN_DOCS], y) for at, y in rows]
         for epoch in range(EPOCHS):
             for at, label in rows if epoch % 2 == 0 else reversed(rows):
                 model.learn(at, label)
