@@ -6,12 +6,13 @@ from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession
 
-from . import decontaminate, entropy, langid, packing, simhash, substring, toxicity
+from . import decontaminate, entropy, langid, lm, packing, simhash, substring, toxicity
 
 QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {
     "op1_pack_best_fit": packing.op1_pack_best_fit,
     "op2_decontaminate": decontaminate.op2_decontaminate,
     "op3_substring_dedup": substring.op3_substring_dedup,
+    "op6_context_tree_scores": lm.op6_context_tree_scores,
     "op7_toxicity": toxicity.op7_toxicity,
     "op8_token_files": entropy.op8_token_files,
     "op9_simhash_groups": simhash.op9_simhash_groups,
