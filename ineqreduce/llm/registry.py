@@ -6,13 +6,14 @@ from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession
 
-from . import decontaminate, entropy, langid, lm, packing, quality, simhash, substring, toxicity
+from . import decontaminate, entropy, langid, lm, packing, quality, simhash, substring, toxicity, urls
 
 QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {
     "op1_pack_best_fit": packing.op1_pack_best_fit,
     "op2_decontaminate": decontaminate.op2_decontaminate,
     "op3_substring_dedup": substring.op3_substring_dedup,
     "op4_quality_rules": quality.op4_quality_rules,
+    "op5_url_templates": urls.op5_url_templates,
     "op6_context_tree_scores": lm.op6_context_tree_scores,
     "op7_toxicity": toxicity.op7_toxicity,
     "op8_token_files": entropy.op8_token_files,
