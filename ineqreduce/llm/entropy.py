@@ -126,9 +126,9 @@ def _ordered_ids(docs: DataFrame, tokenizer: str, dtype: str) -> DataFrame:
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         encoder, part = tokens.WordEncoder.get(tokenizer), TaskContext.get().partitionId()
         nth, at = 0, 0
-        tail = END_ID.to_bytes(4, "little")
+        tail = np.array([END_ID], "<u4")
         for batch in common.small_slices(batches, "text"):
-            ids = [np.frombuffer(x + tail, "<u4") for x in encoder.encode(common.binary_values(batch, "text"))]
+            ids = [np.concatenate([x, tail]) for x in encoder.encode(batch.column(1))]
             lengths = np.array([len(x) for x in ids], np.int64)
             starts = at + np.cumsum(lengths) - lengths
             yield pa.RecordBatch.from_arrays(

@@ -226,8 +226,8 @@ def cut_pieces(docs: DataFrame, tokenizer: str, capacity: int = CAPACITY, keep_i
         tail = SEPARATOR_ID.to_bytes(4, "little")
         for batch in common.small_slices(batches, "text"):
             rows: list[tuple] = []
-            for doc_id, ids in zip(batch.column(0).to_pylist(), encoder.encode(common.binary_values(batch, "text")), strict=True):
-                ids += tail
+            for doc_id, own in zip(batch.column(0).to_pylist(), encoder.encode(batch.column(1)), strict=True):
+                ids = own.tobytes() + tail
                 for piece, at in enumerate(range(0, len(ids), step)):
                     part = ids[at : at + step]
                     length = len(part) // 4

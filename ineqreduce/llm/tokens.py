@@ -3,9 +3,11 @@
 The public word-level BPE drops white space, and none of its splitting patterns crosses
 white space, so the ids of a text are the ids of its white-space separated words in
 turn.  Within a word of ASCII and Latin-1 letters, which normalisation leaves alone, its
-splitting pattern gives parts that are encoded each by itself, in lower case.  The tokenizers library encodes every word or part that a worker
-has not met yet, many of them in one call; a text is then a join of cached byte strings
-(unsigned 32-bit little-endian ids).  Any other tokenizer encodes whole texts.
+splitting pattern gives parts that are encoded each by itself, in lower case.  The
+tokenizers library encodes every word or part that a worker has not met yet, many of
+them in one call; Arrow finds the distinct words of a batch, and a batch's ids are
+gathered from those of its distinct words.  Texts that may hold an added token's string,
+and any other tokenizer, are encoded whole.
 """
 
 from __future__ import annotations
@@ -15,18 +17,22 @@ import os
 import re
 
 import numpy as np
+import pyarrow as pa
+import pyarrow.compute as pc
 
 WORD_BPE = "word_bpe_49k.json"
 #: Entries of a worker's caches before they start anew; bounds memory, not results.
-CACHE_WORDS = 450_000
-CACHE_PARTS = 450_000
+CACHE_WORDS = 400_000
+CACHE_PARTS = 400_000
 
 # The splitting pattern of the public word-level BPE, and its form on lower-case Latin-1.
 _PATTERN = r"'s|'t|'re|'ve|'m|'ll|'d|[\p{L}]+|[\p{N}]|[^\s\p{L}\p{N}]+"
 _PARTS = re.compile(r"'s|'t|'re|'ve|'m|'ll|'d|[a-zß-öø-ÿ]+|[0-9]|[^\sa-z0-9ß-öø-ÿ]+", re.ASCII)
 _PLAIN = re.compile(r"[\x00-\x7fÀ-ÖØ-öø-ÿ]+")
 _WORD_END = "</w>"
-_CHUNK = 2_000
+_ADDED = "<|"
+_CHUNK = 500
+_EMPTY = np.zeros(0, "<u4")
 
 
 def default_tokenizer() -> str:
@@ -35,36 +41,29 @@ def default_tokenizer() -> str:
     return _tokenizer_assets.path(WORD_BPE)
 
 
-class _Words(dict):
-    """Word to ids; a new word gets an empty array that is filled in later."""
-
-    def __init__(self):
-        self.fresh: list[tuple[bytes, bytearray]] = []
-
-    def __missing__(self, word: bytes) -> bytearray:
-        self[word] = ids = bytearray()
-        self.fresh.append((word, ids))
-        return ids
-
-
 class WordEncoder:
-    """Ids of texts as little-endian uint32 bytes; one per worker and tokenizer file."""
+    """Ids of texts as little-endian uint32 arrays; one per worker and tokenizer file."""
 
     _live: dict[str, WordEncoder] = {}
 
     def __init__(self, path: str):
         os.environ["TOKENIZERS_PARALLELISM"] = "false"
-        from tokenizers import Tokenizer
+        from tokenizers import Tokenizer, pre_tokenizers
 
         self.tokenizer = Tokenizer.from_file(path)
         vocabulary = self.tokenizer.get_vocab(with_added_tokens=False)
-        self.by_word = _PATTERN in str(self.tokenizer.pre_tokenizer) and f"0{_WORD_END}" in vocabulary
+        self.added = [t.content for t in self.tokenizer.get_added_tokens_decoder().values()]
+        self.by_word = _PATTERN in str(self.tokenizer.pre_tokenizer) and f"0{_WORD_END}" in vocabulary and all(t.startswith(_ADDED) for t in self.added)
         if self.by_word:
             self.ends = np.zeros(max(vocabulary.values()) + 1, bool)
             self.ends[[i for t, i in vocabulary.items() if t.endswith(_WORD_END)]] = True
             self.zero = vocabulary[f"0{_WORD_END}"]
-        self.added = [t.content.encode() for t in self.tokenizer.get_added_tokens_decoder().values()]
-        self.words, self.parts = _Words(), {}
+            # parts come normalised and cut already: the same model without those two steps
+            self.of_parts = Tokenizer.from_file(path)
+            self.of_parts.normalizer = None
+            self.of_parts.pre_tokenizer = pre_tokenizers.Sequence([pre_tokenizers.WhitespaceSplit(), pre_tokenizers.ByteLevel(add_prefix_space=False, use_regex=False)])
+        self.words: dict[str, bytes] = {}
+        self.parts: dict[str, bytes] = {}
 
     @classmethod
     def get(cls, path: str) -> WordEncoder:
@@ -72,12 +71,13 @@ class WordEncoder:
             cls._live[path] = cls(path)
         return cls._live[path]
 
-    def _ids(self, texts: list[str]) -> list[bytes]:
+    def _whole(self, texts: list[str]) -> list[bytes]:
         return [np.array(e.ids, dtype="<u4").tobytes() for e in self.tokenizer.encode_batch_fast(texts, add_special_tokens=False)]
 
-    def _cut(self, joined: str, find) -> list[bytes]:
-        """Ids of one text in pieces; ``find`` gives where pieces end and how many ids to skip there."""
-        ids = np.array(self.tokenizer.encode_batch_fast([joined], add_special_tokens=False)[0].ids, dtype="<u4")
+    @staticmethod
+    def _cut(tokenizer, joined: str, find) -> list[bytes]:
+        """Ids of one text in pieces; ``find`` gives where pieces end and how many bytes to skip there."""
+        ids = np.array(tokenizer.encode_batch_fast([joined], add_special_tokens=False)[0].ids, dtype="<u4")
         raw, out, at = ids.tobytes(), [], 0
         stops, skip = find(ids)
         for stop in (stops * 4).tolist():
@@ -89,68 +89,92 @@ class WordEncoder:
         """Parts: the last id of each is a word end."""
         for at in range(0, len(parts), _CHUNK):
             some = parts[at : at + _CHUNK]
-            got = self._cut(" ".join(some), lambda ids: (np.flatnonzero(self.ends[ids]) + 1, 0))
+            got = self._cut(self.of_parts, " ".join(some), lambda ids: (np.flatnonzero(self.ends[ids]) + 1, 0))
             if len(got) != len(some):
-                got = self._ids(some)
+                got = self._whole(some)
             self.parts.update(zip(some, got, strict=True))
 
-    def _learn_words(self, words: list[tuple[bytes, bytearray]]) -> None:
+    def _learn_words(self, words: list[str]) -> None:
         """Other words, with the digit zero between them in one text; words that hold one go alone."""
-        alone = [x for x in words if b"0" in x[0] or any(a in x[0] for a in self.added)]
-        held = {id(x[1]) for x in alone}
-        rest = [x for x in words if id(x[1]) not in held]
+        alone = [w for w in words if "0" in w]
+        rest = [w for w in words if "0" not in w]
         for at in range(0, len(rest), _CHUNK):
             some = rest[at : at + _CHUNK]
-            joined = b"".join(w + b" 0 " for w, _ in some).decode("utf-8", "replace")
-            got = self._cut(joined, lambda ids: (np.flatnonzero(ids == self.zero), 4))
+            got = self._cut(self.tokenizer, "".join(f"{w} 0 " for w in some), lambda ids: (np.flatnonzero(ids == self.zero), 4))
             if len(got) != len(some):
-                got = self._ids([w.decode("utf-8", "replace") for w, _ in some])
-            for (_, ids), new in zip(some, got, strict=True):
-                ids += new
+                got = self._whole(some)
+            self.words.update(zip(some, got, strict=True))
         if alone:
-            for (_, ids), new in zip(alone, self._ids([w.decode("utf-8", "replace") for w, _ in alone]), strict=True):
-                ids += new
+            self.words.update(zip(alone, self._whole(alone), strict=True))
 
-    def _learn(self, fresh: list[tuple[bytes, bytearray]]) -> None:
+    def _learn(self, fresh: list[str]) -> None:
+        """Words in ASCII lower case."""
         if len(self.parts) > CACHE_PARTS:
             self.parts = {}
-        other, split, todo = [], [], {}
         known, plain, cut = self.parts, _PLAIN.fullmatch, _PARTS.findall
-        for word, ids in fresh:
-            text = word.decode("utf-8", "replace")
-            if b"<|" in word or not (text.isascii() or plain(text)):
-                other.append((word, ids))
+        single, split, other, todo = [], [], [], {}
+        for word in fresh:
+            if word.isascii():
+                low = word
+            elif plain(word):
+                low = word.lower()
+            else:
+                other.append(word)
                 continue
-            low = text.lower()
             if low.isalpha():
-                split.append((word, ids, low))
+                single.append((word, low))
                 if low not in known:
                     todo[low] = None
                 continue
-            parts = cut(low)
-            split.append((word, ids, parts))
+            stem, last = low[:-1], low[-1:]
+            parts = (stem, last) if last in ".,!?;:|" and stem.isalpha() else cut(low)
+            split.append((word, parts))
             for p in parts:
                 if p not in known:
                     todo[p] = None
         self._learn_parts(list(todo))
-        for word, ids, parts in split:
-            ids += known[parts] if parts.__class__ is str else b"".join([known[p] for p in parts])
+        self.words.update((word, known[low]) for word, low in single)
+        join = b"".join
+        for word, parts in split:
+            self.words[word] = join([known[p] for p in parts])
         self._learn_words(other)
 
-    def encode(self, texts: list[bytes | None]) -> list[bytes]:
-        if not self.by_word:
-            return self._ids([(t or b"").decode("utf-8", "replace") for t in texts])
+    def encode(self, texts: pa.Array) -> list[np.ndarray]:
+        """Ids of each text of a string array; null is empty."""
+        texts = texts.fill_null("")
+        try:
+            if self.by_word:
+                return self._gather(texts)
+            plain = texts.to_pylist()
+        except UnicodeDecodeError:
+            plain = [b.decode("utf-8", "replace") for b in texts.cast(pa.binary()).to_pylist()]
+        return [np.frombuffer(x, "<u4") for x in self._whole(plain)]
+
+    def _gather(self, texts: pa.Array) -> list[np.ndarray]:
         if len(self.words) > CACHE_WORDS:
-            self.words = _Words()
-        look = self.words.__getitem__
+            self.words = {}
+        special = np.flatnonzero(np.asarray(pc.match_substring(texts, _ADDED)))
+        usual = texts if not len(special) else pc.if_else(pc.match_substring(texts, _ADDED), "", texts)
+        lists = pc.ascii_split_whitespace(pc.ascii_lower(usual))
+        coded = pc.dictionary_encode(lists.flatten())
+        at, distinct = np.asarray(coded.indices), coded.dictionary.to_pylist()
         collecting = gc.isenabled()
-        gc.disable()  # millions of small objects and no cycles
+        gc.disable()  # very many small objects and no cycles
         try:
-            found = [list(map(look, t.split() if b"<|" in t else t.lower().split())) if t else [] for t in texts]
-            self._learn(self.words.fresh)
-            self.words.update((word, bytes(ids)) for word, ids in self.words.fresh)
-            self.words.fresh = []
-            return [b"".join(f) for f in found]
+            fresh = [w for w in distinct if w not in self.words]
+            self._learn(fresh)
+            ids = list(map(self.words.__getitem__, distinct))
         finally:
             if collecting:
                 gc.enable()
+        size = np.fromiter(map(len, ids), np.int64, len(ids)) // 4
+        pool, first = np.frombuffer(b"".join(ids), "<u4"), np.cumsum(size) - size
+        many = size[at]
+        ends = np.cumsum(many)
+        every = pool[np.repeat(first[at] - (ends - many), many) + np.arange(ends[-1] if len(ends) else 0)]
+        edges = np.concatenate([[0], ends])[np.asarray(lists.offsets) - lists.offsets[0].as_py()].tolist()
+        out = [every[a:b] for a, b in zip(edges[:-1], edges[1:], strict=True)]
+        if len(special):
+            for k, ids in zip(special.tolist(), self._whole([texts[int(k)].as_py() for k in special]), strict=True):
+                out[k] = np.frombuffer(ids, "<u4")
+        return out
