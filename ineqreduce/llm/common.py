@@ -1,83 +1,22 @@
-"""Shared plumbing: scratch tables, Arrow batch helpers, byte-level word splitting."""
+"""Shared plumbing: Arrow batch helpers, byte-level words, the documents table."""
 
 from __future__ import annotations
 
-import os
-import tempfile
-import uuid
 from collections.abc import Callable, Iterator
 
 import numpy as np
 import pyarrow as pa
+import pyarrow.compute as pc
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-REPO_ROOT = os.path.dirname(os.path.dirname(os.path.dirname(os.path.abspath(__file__))))
+from ..sources.workspace import Scratch, ship
+
+__all__ = ["LOWER", "Scratch", "arrow_stage", "binary_values", "crc32_of_id", "documents", "ship", "small_slices"]
 
 #: A-Z to a-z on UTF-8 bytes; every other byte stays.
 LOWER = bytes(b + 32 if 65 <= b <= 90 else b for b in range(256))
 
-_CLEANUP = "spark.sql.classic.shuffleDependency.fileCleanup.enabled"
-
-
-def ship(spark: SparkSession) -> None:
-    """Let Python workers import this package when the driver found it by sys.path only."""
-    env = spark.sparkContext.environment
-    have = env.get("PYTHONPATH", "").split(os.pathsep)
-    if REPO_ROOT not in have:
-        env["PYTHONPATH"] = os.pathsep.join([REPO_ROOT, *filter(None, have)])
-
-
-def shared_dir(spark: SparkSession) -> str:
-    """The cluster's shared scratch folder; a fresh local one only where none is configured."""
-    base = spark.conf.get("spark.checkpoint.dir", None) or spark.sparkContext.getConf().get("spark.checkpoint.dir")
-    if not base:
-        base = tempfile.mkdtemp(prefix="ineqreduce-")
-        spark.conf.set("spark.checkpoint.dir", base)
-    return base.rstrip("/")
-
-
-class Scratch:
-    """Written tables that cut lineage: each is on shared storage, so lost executors cost nothing.
-
-    Shuffle files of the job that writes a table are released once it is written.
-    Tables go when the driver's JVM ends, or earlier through :meth:`drop`.
-    """
-
-    def __init__(self, spark: SparkSession, label: str):
-        self.spark = spark
-        self.root = f"{shared_dir(spark)}/ineqreduce/{label}-{uuid.uuid4().hex}"
-        self._on_exit = False
-        ship(spark)
-
-    def _fs(self, path: str):
-        jvm = self.spark._jvm
-        hpath = jvm.org.apache.hadoop.fs.Path(path)
-        return hpath.getFileSystem(self.spark._jsc.hadoopConfiguration()), hpath
-
-    def keep(self, df: DataFrame, name: str) -> DataFrame:
-        path = f"{self.root}/{name}"
-        before = self.spark.conf.get(_CLEANUP, None)
-        self.spark.conf.set(_CLEANUP, "true")
-        try:
-            df.write.option("compression", "zstd").parquet(path)
-        finally:
-            if before is None:
-                self.spark.conf.unset(_CLEANUP)
-            else:
-                self.spark.conf.set(_CLEANUP, before)
-        if not self._on_exit:
-            fs, hpath = self._fs(self.root)
-            fs.deleteOnExit(hpath)
-            self._on_exit = True
-        return self.spark.read.schema(df.schema).parquet(path)
-
-    def drop(self, *names: str) -> None:
-        for name in names:
-            fs, hpath = self._fs(f"{self.root}/{name}")
-            fs.delete(hpath, True)
-
-
 def binary_values(batch: pa.RecordBatch, name: str) -> list[bytes | None]:
     """A string column as UTF-8 bytes, without decoding."""
     column = batch.column(batch.schema.get_field_index(name))
@@ -91,7 +30,7 @@ def small_slices(batches: Iterator[pa.RecordBatch], column: str, limit: int = 8
             continue
         values = batch.column(batch.schema.get_field_index(column))
         sizes = values.cast(pa.large_binary() if pa.types.is_large_string(values.type) else pa.binary())
-        lengths = np.asarray(pa.compute.binary_length(sizes).fill_null(0))
+        lengths = np.asarray(pc.binary_length(sizes).fill_null(0))
         ends = np.cumsum(lengths)
         at = 0
         while at < batch.num_rows:
@@ -114,6 +53,3 @@ def crc32_of_id(id_column: str = "doc_id") -> Column:
 
 def documents(spark: SparkSession, sf_dir: str) -> DataFrame:
     return spark.read.parquet(f"{sf_dir}/documents.parquet")
-
-
-import pyarrow.compute  # noqa: E402,F401  (binds pa.compute)

@@ -257,10 +257,11 @@ def without_repeats(docs: DataFrame) -> DataFrame:
 
     left = common.arrow_stage(found.join(starts, ["id", "text_key"]).select("id", "text_key", "text", "starts"), run, "__id long, __key long, __left string")
     left = scratch.keep(left, "left")
-    sizes = firsts.groupBy(F.col("text_key").alias("__key")).agg(F.min("first").alias("__first"))
-    rows = docs.withColumns({"__id": identity(), "__key": F.xxhash64("text")}).join(sizes, "__key").join(left, ["__id", "__key"], "left")
+    # one row per text: who has it first, and what is left of it there
+    verdicts = firsts.groupBy(F.col("text_key").alias("__key")).agg(F.min("first").alias("__first")).join(left.drop("__id"), "__key", "left")
+    rows = docs.withColumns({"__id": identity(), "__key": F.xxhash64("text")}).join(verdicts, "__key")
     copy = (F.col("__first") < F.col("__id")) & (F.size(F.expr(r"regexp_extract_all(text, '[^\\x20\\x09-\\x0D]+', 0)")) >= RUN)
-    rows = rows.where(~F.coalesce(copy, F.lit(False)) & (F.col("__left").isNull() | (F.col("__left") != "")))
+    rows = rows.where(~F.coalesce(copy, F.lit(False)) & (F.col("__left").isNull() | (F.col("__left") != "") | (F.col("__first") < F.col("__id"))))
     changes = {"text": F.coalesce("__left", "text")}
     if "n_chars" in docs.columns:
         changes["n_chars"] = F.when(F.col("__left").isNotNull(), F.length("__left")).otherwise(F.col("n_chars")).cast(docs.schema["n_chars"].dataType)
