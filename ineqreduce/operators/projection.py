@@ -109,7 +109,13 @@ def pareto(points: np.ndarray, strict: np.ndarray) -> np.ndarray:
 def _ranks(df: DataFrame, ineqs: list[tuple[str, str]]) -> DataFrame:
     """Doubles in which smaller is better, one per compared column."""
     for k, (a, op) in enumerate(ineqs):
-        value = F.col(a).cast("double")
+        kind = df.schema[a].dataType.typeName()
+        value = F.col(a)
+        if kind in ("date", "timestamp", "timestamp_ntz"):
+            value = F.unix_micros(value.cast("timestamp"))  # below 2**53: exact as a double
+        elif kind == "string":
+            raise QueryError(f"{a}: three or more inequalities take numbers and times, not strings")
+        value = value.cast("double")
         # Spark puts NaN above every number; infinity has the same place unless both occur, so it moves down
         value = F.when(F.isnan(value), float("inf")).when(value == float("inf"), 1.7976931348623157e308).otherwise(value)
         df = df.withColumn(f"__r{k}", value if direction_of(op) < 0 else -value)

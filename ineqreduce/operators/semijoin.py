@@ -120,7 +120,8 @@ def dyadic_join(target: DataFrame, source: DataFrame, unequal: On, scratch: Scra
     """
     t, op, s = unequal[0]
     levels = DYADIC_RANGES.bit_length() - 1
-    number = lambda c: c.cast("double") if dict(source.dtypes)[s] not in ("date", "timestamp", "timestamp_ntz") else c.cast("timestamp").cast("double")
+    times = dict(source.dtypes)[s] in ("date", "timestamp", "timestamp_ntz")
+    number = lambda c: (F.unix_micros(c.cast("timestamp")) if times else c).cast("double")
     cuts = source.select(number(F.col(s)).alias("v")).approxQuantile("v", [k / DYADIC_RANGES for k in range(1, DYADIC_RANGES)], 0.001)
     cuts = sorted(set(cuts))
     if not cuts:

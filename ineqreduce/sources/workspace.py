@@ -9,7 +9,10 @@ import uuid
 from pyspark.sql import DataFrame, SparkSession
 
 REPO_ROOT = os.path.dirname(os.path.dirname(os.path.dirname(os.path.abspath(__file__))))
-_CLEANUP = "spark.sql.classic.shuffleDependency.fileCleanup.enabled"
+#: Runtime settings while a scratch table is written: shuffle files go at once, Arrow batches stay small.
+_WRITING = {"spark.sql.classic.shuffleDependency.fileCleanup.enabled": "true", "spark.sql.execution.arrow.maxRecordsPerBatch": "2000"}
+#: Python workers give freed memory back, for a JVM and several of them share an executor's limit.
+_WORKER = {"ARROW_DEFAULT_MEMORY_POOL": "system", "MALLOC_ARENA_MAX": "1", "MALLOC_TRIM_THRESHOLD_": "16777216"}
 
 
 def ship(spark: SparkSession) -> None:
@@ -18,6 +21,8 @@ def ship(spark: SparkSession) -> None:
     have = env.get("PYTHONPATH", "").split(os.pathsep)
     if REPO_ROOT not in have:
         env["PYTHONPATH"] = os.pathsep.join([REPO_ROOT, *filter(None, have)])
+    for name, value in _WORKER.items():
+        env.setdefault(name, value)
 
 
 def shared_dir(spark: SparkSession) -> str:
@@ -49,15 +54,15 @@ class Scratch:
 
     def keep(self, df: DataFrame, name: str) -> DataFrame:
         path = f"{self.root}/{name}"
-        before = self.spark.conf.get(_CLEANUP, None)
-        self.spark.conf.set(_CLEANUP, "true")
+        conf = self.spark.conf
+        before = {name: conf.get(name, None) for name in _WRITING}
+        for name, value in _WRITING.items():
+            conf.set(name, value)
         try:
             df.write.option("compression", "zstd").parquet(path)
         finally:
-            if before is None:
-                self.spark.conf.unset(_CLEANUP)
-            else:
-                self.spark.conf.set(_CLEANUP, before)
+            for name, value in before.items():
+                conf.unset(name) if value is None else conf.set(name, value)
         if not self._on_exit:
             fs, hpath = self._fs(self.root)
             fs.deleteOnExit(hpath)
