@@ -127,7 +127,7 @@ def _ordered_ids(docs: DataFrame, tokenizer: str, dtype: str) -> DataFrame:
         encoder, part = tokens.WordEncoder.get(tokenizer), TaskContext.get().partitionId()
         nth, at = 0, 0
         tail = np.array([END_ID], "<u4")
-        for batch in common.small_slices(batches, "text"):
+        for batch in common.small_slices(batches, "text", tokens.BATCH_BYTES):
             ids = [np.concatenate([x, tail]) for x in encoder.encode(batch.column(1))]
             lengths = np.array([len(x) for x in ids], np.int64)
             starts = at + np.cumsum(lengths) - lengths

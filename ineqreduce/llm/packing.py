@@ -224,7 +224,7 @@ def cut_pieces(docs: DataFrame, tokenizer: str, capacity: int = CAPACITY, keep_i
         encoder, task = tokens.WordEncoder.get(tokenizer), TaskContext.get().partitionId()
         seen, step = Counter(), 4 * capacity
         tail = SEPARATOR_ID.to_bytes(4, "little")
-        for batch in common.small_slices(batches, "text"):
+        for batch in common.small_slices(batches, "text", tokens.BATCH_BYTES):
             rows: list[tuple] = []
             for doc_id, own in zip(batch.column(0).to_pylist(), encoder.encode(batch.column(1)), strict=True):
                 ids = own.tobytes() + tail

@@ -23,6 +23,8 @@ import pyarrow.compute as pc
 WORD_BPE = "word_bpe_49k.json"
 #: Words of a worker's table before it starts anew; bounds memory, not results.
 TABLE_WORDS = 700_000
+#: Text encoded at a time; the table is searched once or twice for it.
+BATCH_BYTES = 6 << 20
 
 # The splitting pattern of the public word-level BPE, its form on lower-case Latin-1, and letters that are one part.
 _PATTERN = r"'s|'t|'re|'ve|'m|'ll|'d|[\p{L}]+|[\p{N}]|[^\s\p{L}\p{N}]+"
