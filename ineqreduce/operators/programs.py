@@ -24,6 +24,7 @@ from ..plans.query import Clause, InequalityQuery, QueryError
 from ..sources.workspace import Scratch
 from .projection import direction_of
 from .semijoin import Carry, On, compacted, generalized_semi_join, row_bytes, semi_join, source_qual
+from .sweep import no_nulls
 
 
 def column(relation: str, attr: str) -> str:
@@ -100,7 +101,7 @@ class Workspace:
         for r, df in query.relations.items():
             attrs = query.attributes(r)
             if attrs:
-                core = df.select(*[F.col(a).cast(kinds[r, a]).alias(column(r, a)) for a in attrs]).na.drop(subset=[column(r, a) for a in attrs]).distinct()
+                core = no_nulls(df.select(*[F.col(a).cast(kinds[r, a]).alias(column(r, a)) for a in attrs])).distinct()
             else:
                 core = df.select(F.lit(1).alias(column(r, "_any"))).limit(1)
             self.cores[r] = self.scratch.keep(core, f"core-{r}")
@@ -420,10 +421,10 @@ def cycle_single_relation(query: InequalityQuery, compare: str = "extreme", clos
             raise QueryError("x must hold the closing attributes of the last relation")
         copies = [(a, "=", 0, 0) for a in attrs]
     else:
-        copies = [(c.right_attr, extreme_label(c.op), -direction_of(c.flip().op), direction_of(c.flip().op)) for c in closing]
-        copies = [(a, op, -d if d else 0, d) for a, op, _, d in ((c.right_attr, extreme_label(c.op), 0, direction_of(c.flip().op)) for c in closing)]
+        # for `first < last` the near copy is a minimum of the last relation's values, the far one a maximum
+        copies = [(c.right_attr, extreme_label(c.op), direction_of(c.op), -direction_of(c.op)) for c in closing]
     # copies: attribute, test "far op near", direction of the near copy (way over the first relation), of the far copy
-    near, far = [f"m{k}" for k in range(len(copies))], [f"M{k}" for k in range(len(copies))]
+    near, far = [f"near{k}" for k in range(len(copies))], [f"far{k}" for k in range(len(copies))]
     directions = {**{n: c[2] for n, c in zip(near, copies, strict=True)}, **{n: c[3] for n, c in zip(far, copies, strict=True)}}
     base = work.cores[last]
     for name, (attr, *_) in zip(far, copies, strict=True):

@@ -22,7 +22,7 @@ from pyspark.sql import functions as F
 
 from ..plans.query import CLOSED, MIRROR, OPERATORS, Clause, QueryError
 from ..sources.workspace import Scratch, ship
-from .sweep import best, running_best
+from .sweep import best, no_nulls, running_best
 
 #: Candidate rows that one task holds at a time when frontiers of three or more dimensions are compared.
 BLOCK_ROWS = 100_000
@@ -183,12 +183,12 @@ def inequality_projection(df: DataFrame, qual: ProjectionQual | list[tuple[str,
     """Distinct minimal rows of ``df`` on the qualification's columns; rows with a null among them are left out."""
     qual = qual if isinstance(qual, ProjectionQual) else ProjectionQual(tuple(qual))
     eq, ineqs = qual.split()
-    rows = df.select(*qual.columns).na.drop()
+    rows = no_nulls(df.select(*qual.columns))
     if not ineqs:
         return rows.distinct()
     if len(ineqs) == 1:  # strict or not, the extreme of a group is what is minimal
         a, op = ineqs[0]
-        rows = rows.groupBy(*eq).agg(best(a, direction_of(op)).alias(a)) if eq else rows.agg(best(a, direction_of(op)).alias(a)).na.drop()
+        rows = rows.groupBy(*eq).agg(best(a, direction_of(op)).alias(a)) if eq else no_nulls(rows.agg(best(a, direction_of(op)).alias(a)))
         return rows.select(*qual.columns)
     ops = [op if mode == "literal" else CLOSED[op] for _, op in ineqs]
     strict = np.array([op in ("<", ">") for op in ops])
@@ -207,7 +207,7 @@ def dominance_covers(df: DataFrame, qual: ProjectionQual | list[tuple[str, str]]
     A view of small inputs: it compares all pairs within each equality group.
     """
     qual = qual if isinstance(qual, ProjectionQual) else ProjectionQual(tuple(qual))
-    rows = df.select(*qual.columns).na.drop().distinct()
+    rows = no_nulls(df.select(*qual.columns)).distinct()
 
     def below(a: str, b: str):
         test = F.lit(True)

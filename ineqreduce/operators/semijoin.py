@@ -13,7 +13,7 @@ from pyspark.sql import functions as F
 from ..plans.query import MIRROR
 from ..sources.workspace import Scratch
 from .projection import ProjectionQual, direction_of, inequality_projection
-from .sweep import best, lookup_best
+from .sweep import best, lookup_best, no_nulls
 
 On = list[tuple[str, str, str]]
 
@@ -55,9 +55,9 @@ def semi_join(target: DataFrame, source: DataFrame, on: On, scratch: Scratch, vi
     """
     equal, unequal = _split(on)
     if via == "full":
-        return _probe(target, source.select(*dict.fromkeys(s for *_, s in on)).na.drop().distinct(), equal, unequal, scratch, name)
+        return _probe(target, no_nulls(source.select(*dict.fromkeys(s for *_, s in on))).distinct(), equal, unequal, scratch, name)
     if not unequal:
-        keys = source.select(*dict.fromkeys(s for *_, s in on)).na.drop().distinct()
+        keys = no_nulls(source.select(*dict.fromkeys(s for *_, s in on))).distinct()
         return theta_join(target, keys, on, "left_semi")
     if len(unequal) == 1:
         t, op, s = unequal[0]
@@ -67,7 +67,7 @@ def semi_join(target: DataFrame, source: DataFrame, on: On, scratch: Scratch, vi
             least = source.agg(best(s, direction).alias("__edge"))
             return target.join(F.broadcast(least), compare(F.col(t), op, F.col("__edge")), "left_semi")
         keys = list(dict.fromkeys(k for *_, k in equal))
-        edges = source.select(*keys, s).na.drop().groupBy(*keys).agg(best(s, direction).alias("__edge"))
+        edges = no_nulls(source.select(*keys, s)).groupBy(*keys).agg(best(s, direction).alias("__edge"))
         test = compare(target[t], op, edges["__edge"])
         for a, _, b in equal:
             test = test & (target[a] == edges[b])
@@ -89,7 +89,7 @@ def _renamed(source: DataFrame, equal: On) -> tuple[DataFrame, list[str]]:
 def _two_sided(target: DataFrame, source: DataFrame, equal: On, unequal: On, scratch: Scratch, name: str) -> DataFrame:
     """Sweep along the first inequality for the best value of the second, and compare with that."""
     (t1, op1, s1), (t2, op2, s2) = unequal
-    rows, keys = _renamed(source.select(*dict.fromkeys(s for *_, s in equal + unequal)).na.drop(), equal)
+    rows, keys = _renamed(no_nulls(source.select(*dict.fromkeys(s for *_, s in equal + unequal))), equal)
     asks = target
     for a, _, _ in equal:
         asks = asks.withColumn(f"__k_{a}", F.col(a))
@@ -180,7 +180,7 @@ def generalized_semi_join(target: DataFrame, source: DataFrame, on: On, carry: l
     columns = list(dict.fromkeys([s for *_, s in on] + [k.source for k in carry]))
     parts = [(s, MIRROR[op]) for _, op, s in on]
     parts += [(k.source, {-1: "<=", 1: ">=", 0: "="}[k.direction if compact else 0]) for k in carry]
-    shipped = inequality_projection(source, ProjectionQual(tuple(parts)), scratch, name=f"{name}-front") if compact else source.select(*columns).na.drop().distinct()
+    shipped = inequality_projection(source, ProjectionQual(tuple(parts)), scratch, name=f"{name}-front") if compact else no_nulls(source.select(*columns)).distinct()
     shipped = shipped.select(*[F.col(c).alias(f"__s_{c}") for c in columns])
     full = [(t, op, f"__s_{s}") for t, op, s in on] + [(k.test[0], k.test[1], f"__s_{k.source}") for k in carry if k.test]
     if equal:
@@ -195,9 +195,9 @@ def generalized_semi_join(target: DataFrame, source: DataFrame, on: On, carry: l
 
 def _carry_one(target: DataFrame, source: DataFrame, equal: On, unequal: On, carry: Carry, kept: list[str], wanted: list[str], scratch: Scratch, name: str) -> DataFrame:
     """One extreme per target row: a grouped extreme or a sweep, so no row is multiplied."""
-    rows = source.select(*dict.fromkeys([s for *_, s in equal + unequal] + [carry.source])).na.drop()
+    rows = no_nulls(source.select(*dict.fromkeys([s for *_, s in equal + unequal] + [carry.source])))
     if not equal and not unequal:
-        found = target.crossJoin(F.broadcast(rows.agg(best(carry.source, carry.direction).alias("__got")).na.drop()))  # one row
+        found = target.crossJoin(F.broadcast(no_nulls(rows.agg(best(carry.source, carry.direction).alias("__got")))))  # one row
     elif not unequal:
         renamed, keys = _renamed(rows, equal)
         edges = renamed.groupBy(*keys).agg(best(carry.source, carry.direction).alias("__got"))

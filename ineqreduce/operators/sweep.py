@@ -18,6 +18,13 @@ from ..sources.workspace import Scratch
 GROUP_LIMIT = 1_000_000
 
 
+def no_nulls(df: DataFrame, columns: list[str] | None = None) -> DataFrame:
+    """Rows without a null in these columns (all by default); NaN is a value."""
+    for c in df.columns if columns is None else columns:
+        df = df.where(F.col(c).isNotNull())
+    return df
+
+
 def best(column: str, direction: int):
     """min for direction -1, max for +1."""
     return F.max(column) if direction > 0 else F.min(column)
