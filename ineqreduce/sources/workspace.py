@@ -9,8 +9,10 @@ import uuid
 from pyspark.sql import DataFrame, SparkSession
 
 REPO_ROOT = os.path.dirname(os.path.dirname(os.path.dirname(os.path.abspath(__file__))))
-#: Runtime settings while a scratch table is written: shuffle files go at once, Arrow batches stay small.
-_WRITING = {"spark.sql.classic.shuffleDependency.fileCleanup.enabled": "true", "spark.sql.execution.arrow.maxRecordsPerBatch": "2000"}
+#: Runtime setting while a scratch table is written: its shuffle files go at once.
+_WRITING = {"spark.sql.classic.shuffleDependency.fileCleanup.enabled": "true"}
+#: Rows of an Arrow batch where the session sets none: a batch of long texts stays small on both sides.
+_BATCH_ROWS = ("spark.sql.execution.arrow.maxRecordsPerBatch", "1000")
 #: Python workers give freed memory back, for a JVM and several of them share an executor's limit.
 _WORKER = {"ARROW_DEFAULT_MEMORY_POOL": "system", "MALLOC_ARENA_MAX": "1", "MALLOC_TRIM_THRESHOLD_": "16777216"}
 
@@ -23,6 +25,8 @@ def ship(spark: SparkSession) -> None:
         env["PYTHONPATH"] = os.pathsep.join([REPO_ROOT, *filter(None, have)])
     for name, value in _WORKER.items():
         env.setdefault(name, value)
+    if spark.conf.get(_BATCH_ROWS[0], None) is None:
+        spark.conf.set(*_BATCH_ROWS)
 
 
 def shared_dir(spark: SparkSession) -> str:
