@@ -25,20 +25,33 @@ def binary_values(batch: pa.RecordBatch, name: str) -> list[bytes | None]:
 
 
 def small_slices(batches: Iterator[pa.RecordBatch], column: str, limit: int = 2 << 20) -> Iterator[pa.RecordBatch]:
-    """Batches cut so that the texts of each hold about ``limit`` bytes (or one long text)."""
+    """Batches joined and cut so that the texts of each hold about ``limit`` bytes (or one long text)."""
+    held: list[pa.RecordBatch] = []
+    room = limit
     for batch in batches:
         if not batch.num_rows:
             continue
         values = batch.column(batch.schema.get_field_index(column))
         sizes = values.cast(pa.large_binary() if pa.types.is_large_string(values.type) else pa.binary())
-        lengths = np.asarray(pc.binary_length(sizes).fill_null(0))
-        ends = np.cumsum(lengths)
-        at = 0
+        ends = np.cumsum(np.asarray(pc.binary_length(sizes).fill_null(0)), dtype=np.int64)
+        at = base = 0
         while at < batch.num_rows:
-            base = ends[at - 1] if at else 0
-            stop = max(at + 1, int(np.searchsorted(ends, base + limit, side="right")))
-            yield batch.slice(at, stop - at)
-            at = stop
+            stop = int(np.searchsorted(ends, base + room, side="right"))
+            if stop == at and not held:
+                stop += 1  # one text of any length
+            if stop > at:
+                held.append(batch.slice(at, stop - at))
+                room -= int(ends[stop - 1]) - base
+                at, base = stop, int(ends[stop - 1])
+            if at < batch.num_rows:
+                yield _joined(held)
+                held, room = [], limit
+    if held:
+        yield _joined(held)
+
+
+def _joined(parts: list[pa.RecordBatch]) -> pa.RecordBatch:
+    return parts[0] if len(parts) == 1 else pa.concat_batches(parts)
 
 
 def arrow_stage(df: DataFrame, fn: Callable, schema: str) -> DataFrame:

@@ -22,7 +22,7 @@ import pyarrow.compute as pc
 
 WORD_BPE = "word_bpe_49k.json"
 #: Words of a worker's table before it starts anew; bounds memory, not results.
-TABLE_WORDS = 700_000
+TABLE_WORDS = 400_000
 #: Text encoded at a time; the table is searched once or twice for it.
 BATCH_BYTES = 6 << 20
 
@@ -89,10 +89,10 @@ class WordEncoder:
             self.ends = np.zeros(max(vocabulary.values()) + 1, bool)
             self.ends[[i for t, i in vocabulary.items() if t.endswith(_WORD_END)]] = True
             self.zero = vocabulary[f"0{_WORD_END}"]
-            # parts come normalised and cut already: the same model without those two steps
-            self.of_parts = Tokenizer.from_file(path)
-            self.of_parts.normalizer = None
-            self.of_parts.pre_tokenizer = pre_tokenizers.Sequence([pre_tokenizers.WhitespaceSplit(), pre_tokenizers.ByteLevel(add_prefix_space=False, use_regex=False)])
+            # parts come normalised and cut already: the same model, without those two steps most of the time
+            self.steps = self.tokenizer.normalizer, self.tokenizer.pre_tokenizer
+            self.short = None, pre_tokenizers.Sequence([pre_tokenizers.WhitespaceSplit(), pre_tokenizers.ByteLevel(add_prefix_space=False, use_regex=False)])
+            self._use(self.short)
         self.table = _Table()
 
     @classmethod
@@ -101,8 +101,18 @@ class WordEncoder:
             cls._live[path] = cls(path)
         return cls._live[path]
 
+    def _use(self, steps: tuple) -> None:
+        self.tokenizer.normalizer, self.tokenizer.pre_tokenizer = steps
+
     def _whole(self, texts: list[str]) -> list[np.ndarray]:
-        return [np.array(e.ids, dtype="<u4") for e in self.tokenizer.encode_batch_fast(texts, add_special_tokens=False)]
+        """Ids of each text by the tokenizer as it is in its file."""
+        if self.by_word:
+            self._use(self.steps)
+        try:
+            return [np.array(e.ids, dtype="<u4") for e in self.tokenizer.encode_batch_fast(texts, add_special_tokens=False)]
+        finally:
+            if self.by_word:
+                self._use(self.short)
 
     def _learn_parts(self, parts: pa.Array) -> np.ndarray:
         """Distinct parts that the table lacks: the last id of each is a word end."""
@@ -110,7 +120,7 @@ class WordEncoder:
         for at in range(0, len(parts), _CHUNK):
             some = parts.slice(at, _CHUNK)
             joined = pc.binary_join(pa.ListArray.from_arrays(pa.array([0, len(some)], pa.int32()), some), " ")[0].as_py()
-            got = np.array(self.of_parts.encode_batch_fast([joined], add_special_tokens=False)[0].ids, dtype="<u4")
+            got = np.array(self.tokenizer.encode_batch_fast([joined], add_special_tokens=False)[0].ids, dtype="<u4")
             stops = np.flatnonzero(self.ends[got]) + 1
             if len(stops) != len(some):
                 each = self._whole(some.to_pylist())
