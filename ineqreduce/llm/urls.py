@@ -91,7 +91,9 @@ def typed_segments() -> Column:
     return F.when(F.size(typed) > MAX_DEPTH, F.concat(F.slice(typed, 1, MAX_DEPTH), F.array(F.lit("{rest}")))).otherwise(typed)
 
 
-_SUMS = [F.sum(c).alias(c) for c in ("n", "labelled", "blocked")]
+def _sums() -> list[Column]:
+    return [F.sum(c).alias(c) for c in ("n", "labelled", "blocked")]
+
 
 
 def _grow(paths: DataFrame, scratch: common.Scratch) -> DataFrame:
@@ -100,7 +102,7 @@ def _grow(paths: DataFrame, scratch: common.Scratch) -> DataFrame:
     rows = paths.withColumn("template", F.lit(""))
     for d in range(depth):
         here = rows.withColumn("segment", F.try_element_at("segments", F.lit(d + 1)))
-        kids = here.where("segment is not null").groupBy("host", "template", "segment").agg(*_SUMS)
+        kids = here.where("segment is not null").groupBy("host", "template", "segment").agg(*_sums())
         parents = kids.groupBy("host", "template").agg(F.count("*").alias("kids"), *[F.sum(c).alias(f"all_{c}") for c in ("n", "labelled", "blocked")])
         both = kids.join(parents, ["host", "template"])
         others = F.col("all_labelled") - F.col("labelled")
