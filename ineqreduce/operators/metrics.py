@@ -5,6 +5,7 @@ from __future__ import annotations
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
+from ..sources.workspace import local_frame
 from .programs import Reduction
 
 SHIPPING = "method string, step int, target string, source string, kind string, shipped_rows long, shipped_bytes long, full_rows long, frontier_ratio double, extended_rows long"
@@ -17,7 +18,7 @@ def shipping(spark: SparkSession, reduction: Reduction) -> DataFrame:
         (reduction.method, k, r.target, r.source, r.kind, r.shipped_rows, r.shipped_bytes, r.full_rows, r.shipped_rows / r.full_rows if r.full_rows else 0.0, r.rows)
         for k, r in enumerate(reduction.records)
     ]
-    return spark.createDataFrame(rows, SHIPPING)
+    return local_frame(spark, rows, SHIPPING)
 
 
 def totals(shipped: DataFrame) -> DataFrame:
@@ -41,4 +42,4 @@ def accuracy(spark: SparkSession, reduction: Reduction, exact: Reduction | None
             core, true = kept.select(*attrs), exact.solution(r).select(*attrs)
             excess, missed = core.exceptAll(true).count(), true.exceptAll(core).count()
         out.append((reduction.method, r, whole, n, n / whole if whole else 0.0, excess, missed))
-    return spark.createDataFrame(out, ACCURACY)
+    return local_frame(spark, out, ACCURACY)

@@ -12,7 +12,7 @@ from ..operators import metrics, programs
 from ..operators.projection import ProjectionQual, dominance_covers, inequality_projection
 from ..plans.explain import explain_query
 from ..sources.tables import load
-from ..sources.workspace import Scratch
+from ..sources.workspace import Scratch, local_frame
 from ..streaming.frontier import FrontierTable, streaming_extreme, streaming_frontier
 from . import oracles
 from .definitions import FRONTIERS, WORKLOADS
@@ -220,7 +220,7 @@ def _steps(spark: SparkSession, sf_dir: str) -> DataFrame:
         ("w11", "spanning_tree", programs.spanning_tree_reduce),
     ):
         rows.append((name, method, len(run(WORKLOADS[name].query(spark, sf_dir)).steps)))
-    return spark.createDataFrame(rows, "workload string, method string, steps long")
+    return local_frame(spark, rows, "workload string, method string, steps long")
 
 
 _add("measure_steps", _steps, "SELECT * FROM (VALUES ('w06', 'up_down', CAST(8 AS BIGINT)), ('w09', 'cycle_adjacent', 8), ('w09', 'cycle_single_extreme', 9), ('w11', 'spanning_tree', 8)) AS t(workload, method, steps)")
