@@ -10,9 +10,9 @@ import pyarrow.compute as pc
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from ..sources.workspace import Scratch, ship
+from ..sources.workspace import Scratch, local_frame, ship
 
-__all__ = ["LOWER", "Scratch", "arrow_stage", "binary_values", "crc32_of_id", "documents", "ship", "small_slices"]
+__all__ = ["LOWER", "Scratch", "arrow_stage", "binary_values", "crc32_of_id", "documents", "local_frame", "ship", "small_slices"]
 
 #: A-Z to a-z on UTF-8 bytes; every other byte stays.
 LOWER = bytes(b + 32 if 65 <= b <= 90 else b for b in range(256))

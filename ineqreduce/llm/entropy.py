@@ -201,7 +201,7 @@ def write_tokens(docs: DataFrame, scratch: common.Scratch, tokenizer: str | None
     counts = _counts(ids, dtype)
     table = Table.of_counts(counts) if counts else Table(np.array([1 << SCALE]))
     seen = np.flatnonzero(table.freq)
-    scratch.keep(docs.sparkSession.createDataFrame([(int(s), int(table.freq[s])) for s in seen], "symbol long, freq long").coalesce(1), f"{name}/table")
+    scratch.keep(common.local_frame(docs.sparkSession, [(int(s), int(table.freq[s])) for s in seen], "symbol long, freq long").coalesce(1), f"{name}/table")
     scratch.keep(_blocks(ids, table, dtype), f"{name}/blocks")
     scratch.drop(f"{name}-ids")
 
@@ -235,7 +235,7 @@ def read_tokens(spark: SparkSession, path: str, with_ids: bool = True) -> DataFr
     for r in sorted(per_part.collect(), key=lambda r: r["part"]):  # a row per written part
         bases.append((r["part"], before))
         before += r["n"]
-    base = spark.createDataFrame(bases, "part int, base long")
+    base = common.local_frame(spark, bases, "part int, base long")
     got = common.arrow_stage(blocks.select("part", "docs", "payload"), run, schema).join(F.broadcast(base), "part")
     return got.select("doc_id", (F.col("base") + F.col("local_start")).alias("start"), "n_tokens", "ids_crc32", *(["ids"] if with_ids else []))
 

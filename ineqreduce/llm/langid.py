@@ -104,7 +104,7 @@ def train(docs: DataFrame, sample_rows: int = SAMPLE_ROWS) -> Model | None:
         return None
     languages = sorted(per)
     quota = max(1, sample_rows // len(languages))
-    rates = spark.createDataFrame([(k, i, min(1.0, quota / per[k])) for i, k in enumerate(languages)], "lang string, k int, rate double")
+    rates = common.local_frame(spark, [(k, i, min(1.0, quota / per[k])) for i, k in enumerate(languages)], "lang string, k int, rate double")
     draw = F.pmod(F.xxhash64("doc_id", "lang", F.length("text")), F.lit(1 << 30)) < F.col("rate") * (1 << 30)
     sample = found.select("doc_id", "lang", "text").join(F.broadcast(rates), "lang").where(draw).select("k", "text")  # rates: a row per language
     many = len(languages)

@@ -253,7 +253,8 @@ def pack(docs: DataFrame, tokenizer: str | None = None, capacity: int = CAPACITY
     before = Window.partitionBy("length").orderBy("task").rowsBetween(Window.unboundedPreceding, -1)
     base = by_task.select("length", "task", F.coalesce(F.sum("n").over(before), F.lit(0)).alias("base"))
     ranked = pieces.join(base, ["length", "task"]).withColumn("rank", F.col("base") + F.col("nth"))
-    segments = spark.createDataFrame(
+    segments = common.local_frame(
+        spark,
         [(s.size, s.lo, s.hi, s.first_bin, s.per, s.offset) for s in plan.segments],
         "length long, lo long, hi long, first_bin long, per long, from_offset long",
     )

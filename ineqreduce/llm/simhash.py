@@ -274,7 +274,7 @@ def classified(docs: DataFrame, carry: list[str], scratch: common.Scratch) -> Da
     """``carry`` columns of every document with __fp and __component (smallest linked doc_id)."""
     table = scratch.keep(fingerprint_table(docs, carry), "fingerprints")
     classes = scratch.keep(table.groupBy("__fp").agg(F.min("doc_id").alias("__first")), "classes")
-    roots = components(links(classes), scratch)
+    roots = components(scratch.keep(links(classes), "links"), scratch)  # written: a task then runs one Python worker at a time
     roots = classes.join(roots, classes["__fp"] == roots["node"], "left").select("__fp", "__first", F.coalesce("root", "__fp").alias("__root"))
     roots = scratch.keep(roots, "roots")
     # groups of several classes only: most documents keep their class's own smallest id
