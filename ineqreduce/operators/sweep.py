@@ -14,7 +14,7 @@ from pyspark.sql import functions as F
 
 from ..sources.workspace import Scratch
 
-#: Rows of one equality group up to which a plain window by group is used.
+#: Rows of one equality group (all rows, without equalities) up to which a plain window is used: one task's work.
 GROUP_LIMIT = 1_000_000
 
 
@@ -31,6 +31,8 @@ def best(column: str, direction: int):
 
 
 def _largest_group(df: DataFrame, keys: list[str]) -> int:
+    if not keys:
+        return df.count()
     return df.groupBy(*keys).count().agg(F.max("count")).first()[0] or 0
 
 
@@ -41,8 +43,8 @@ def running_best(df: DataFrame, keys: list[str], order: str, ascending: bool, va
     row itself, without it rows of equal ``order`` are left out.
     """
     first = F.col(order).asc() if ascending else F.col(order).desc()
-    if keys and _largest_group(df, keys) <= group_limit:
-        inner, rows = keys, df
+    if _largest_group(df, keys) <= group_limit:
+        inner, rows = keys or [F.lit(0)], df
         before = None
     else:
         ranged = df.repartitionByRange(first).withColumn("__range", F.spark_partition_id())
