@@ -55,12 +55,13 @@ def components(links: DataFrame, scratch: common.Scratch, name: str = "component
         if now == state or not now[0]:
             return edges.select(F.col("u").alias("node"), F.col("v").alias("root"))
         state, k = now, k + 1
+        files = 1 + now[0] // 500_000  # links are few beside the documents: no file for every shuffle partition
         both = edges.select("u", "v").unionByName(edges.select(F.col("v").alias("u"), F.col("u").alias("v")))
         least = both.groupBy("u").agg(F.min("v").alias("m")).select("u", F.least("u", "m").alias("m"))
         large = both.join(least, "u").where("v > u and v <> m").select(F.col("v").alias("u"), F.col("m").alias("v")).distinct()
-        large = scratch.keep(large, f"{name}-{k}-large")
+        large = scratch.keep(large.coalesce(files), f"{name}-{k}-large")
         least = large.groupBy("u").agg(F.min("v").alias("m"))
         small = large.join(least, "u").where("v <> m").select(F.col("v").alias("u"), F.col("m").alias("v"))
         small = small.unionByName(least.select("u", F.col("m").alias("v"))).distinct()
-        edges = scratch.keep(small, f"{name}-{k}")
+        edges = scratch.keep(small.coalesce(files), f"{name}-{k}")
         scratch.drop(f"{name}-{k - 1}", f"{name}-{k}-large")
