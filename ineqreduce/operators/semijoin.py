@@ -229,5 +229,9 @@ def compacted(df: DataFrame, core: list[str], carried: dict[str, int], scratch:
     have = {c: d for c, d in carried.items() if c in df.columns}
     if not any(have.values()):
         return df.distinct()
+    crowded = scratch.keep(df.groupBy(*core).count().where("count > 1").drop("count"), f"{name}-crowded")
+    if crowded.isEmpty():
+        return df
     parts = [(c, "=") for c in core] + [(c, {-1: "<=", 1: ">=", 0: "="}[d]) for c, d in have.items()]
-    return inequality_projection(df, ProjectionQual(tuple(parts)), scratch, name=name)
+    best_rows = inequality_projection(df.join(crowded, core, "left_semi"), ProjectionQual(tuple(parts)), scratch, name=name)
+    return df.join(crowded, core, "left_anti").unionByName(best_rows)

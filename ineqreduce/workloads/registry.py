@@ -266,7 +266,7 @@ def _stream(kind: str) -> Query:
 
 
 _add("w25_stream_table", _stream("table"), oracles.frontier_sql("w25_frontier"))
-_add("w25_stream_state", _stream("state"))
+_add("w25_stream_state", _stream("state"), oracles.frontier_sql("w25_frontier"))
 _add("w25_stream_extreme", _stream("extreme"), "SELECT user_id, max(value) AS value FROM events GROUP BY user_id")
 
 
