@@ -277,10 +277,9 @@ def classified(docs: DataFrame, carry: list[str], scratch: common.Scratch) -> Da
     roots = components(scratch.keep(links(classes), "links"), scratch)  # written: a task then runs one Python worker at a time
     roots = classes.join(roots, classes["__fp"] == roots["node"], "left").select("__fp", "__first", F.coalesce("root", "__fp").alias("__root"))
     roots = scratch.keep(roots, "roots")
-    # groups of several classes only: most documents keep their class's own smallest id
-    several = roots.where("__root <> __fp").select("__root").distinct()
-    grouped = roots.join(several, "__root", "left_semi").groupBy("__root").agg(F.min("__first").alias("__least"))
-    named = roots.join(grouped, "__root", "left").select("__fp", F.coalesce("__least", "__first").alias("__component"))
+    # summed before the shuffle and written, so that the join with a large group's classes can be split
+    grouped = scratch.keep(roots.groupBy("__root").agg(F.min("__first").alias("__component")), "grouped")
+    named = roots.join(grouped, "__root").select("__fp", "__component")
     named = scratch.keep(named, "named")
     return table.join(named, "__fp")
 

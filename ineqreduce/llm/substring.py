@@ -227,7 +227,8 @@ def op3_substring_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
     changed = _digest(found.join(starts, ["id", "text_key"]).select("id", "text_key", "text", "starts"))
     changed = scratch.keep(changed.select("id", "text_key", F.col("n_removed").alias("gone"), F.col("kept_sha256").alias("left")), "changed")
     plain = _digest(docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.xxhash64("text").alias("text_key"), "text"))
-    sizes = firsts.groupBy("text_key").agg(F.min("first").alias("first"))
+    # written, so that the join with the copies of one text can be split
+    sizes = scratch.keep(firsts.groupBy("text_key").agg(F.min("first").alias("first")), "sizes")
     rows = plain.withColumn("id", identity()).join(sizes, "text_key").join(changed, ["id", "text_key"], "left")
     copy = (F.col("first") < F.col("id")) & (F.col("n_words") >= RUN)
     return rows.select(
@@ -259,6 +260,7 @@ def without_repeats(docs: DataFrame) -> DataFrame:
     left = scratch.keep(left, "left")
     # one row per text: who has it first, and what is left of it there
     verdicts = firsts.groupBy(F.col("text_key").alias("__key")).agg(F.min("first").alias("__first")).join(left.drop("__id"), "__key", "left")
+    verdicts = scratch.keep(verdicts, "verdicts")
     rows = docs.withColumns({"__id": identity(), "__key": F.xxhash64("text")}).join(verdicts, "__key")
     copy = (F.col("__first") < F.col("__id")) & (F.size(F.expr(r"regexp_extract_all(text, '[^\\x20\\x09-\\x0D]+', 0)")) >= RUN)
     rows = rows.where(~F.coalesce(copy, F.lit(False)) & (F.col("__left").isNull() | (F.col("__left") != "") | (F.col("__first") < F.col("__id"))))
