@@ -158,12 +158,9 @@ class Tree:
         np.subtract.at(rest1, middle & 0xFF, middle_counts)
         # upwards: what each subtree pays for its training text
         below = np.zeros((len(middle), 255))
-        pay_deep = np.empty((len(deep), 255), np.float32)
         for at in range(0, len(deep), 4096):
             part = slice(at, at + 4096)
-            pay = _log_kt(_bits(deep_counts[part]).astype(np.float64))
-            pay_deep[part] = pay
-            np.add.at(below, parent[part], pay)
+            np.add.at(below, parent[part], _log_kt(_bits(deep_counts[part]).astype(np.float64)))
         below += self._by_part(rest2, _log_kt)
         own2 = self._by_part(middle_counts, _log_kt)
         pay2, stay2 = self._weigh(own2, below)
