@@ -96,13 +96,13 @@ WORKLOADS: dict[str, Workload] = {
         }, "u.conv_id = a.conv_id, a.turn > u.turn, a.size < u.size"),
         Workload("w06", "cycle of four with two doublets", {
             "s": _s("supplier", "s_suppkey", "s_acctbal AS a"), "c": _s("customer", "c_custkey", "c_acctbal AS b", "c_nationkey AS cc"),
-            "p": _s("part", "p_partkey", "p_size AS d"), "l": _s("lineitem", "l_orderkey", "l_linenumber", "l_quantity AS e", "l_extendedprice / 10 AS f", where="l_orderkey % 50 = 0"),
+            "p": _s("part", "p_partkey", "p_size AS d"), "l": _s("lineitem", "l_orderkey", "l_linenumber", "l_quantity AS e", "l_extendedprice / 10 AS f"),
         }, "s.a > c.b, c.cc >= p.d, l.e > p.d, s.a > l.f"),
         Workload("w07", "cycle of four with one doublet", {
             "s": _s("supplier", "s_suppkey", "s_acctbal AS a", "s_nationkey AS g", where="s_acctbal / 400 >= s_nationkey - 4"),
             "c": _s("customer", "c_custkey", "c_acctbal AS b", "c_nationkey AS cc", where="c_nationkey <= 25 - c_acctbal / 400"),
             "p": _s("part", "p_partkey", "p_size AS d"),
-            "l": _s("lineitem", "l_orderkey", "l_linenumber", "l_quantity AS e", "3 * l_linenumber AS f", where="l_orderkey % 50 = 0 and l_quantity <= 6 * l_linenumber"),
+            "l": _s("lineitem", "l_orderkey", "l_linenumber", "l_quantity AS e", "3 * l_linenumber AS f", where="l_quantity <= 6 * l_linenumber"),
         }, "s.a < c.b, c.cc >= p.d, l.e > p.d, s.g > l.f"),
         Workload("w08", "triangle without a doublet", _TRIANGLE, "s.a1 >= c.b2, c.a2 >= p.b3, s.b1 < p.a3"),
         *[Workload(f"w08_{name}", f"the triangle closed by {op}", _TRIANGLE_WHOLE, f"s.a1 >= c.b2, c.a2 >= p.b3, s.b1 {op} p.a3") for name, op in (("eq", "="), ("le", "<="), ("lt", "<"), ("ge", ">="), ("gt", ">"))],
