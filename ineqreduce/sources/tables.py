@@ -45,9 +45,13 @@ def write_bucketed(df: DataFrame, table: str, keys: list[str], buckets: int, mod
 
 
 def stream_events(spark: SparkSession, sf_dir: str, files_per_trigger: int = 1) -> DataFrame:
-    """The events table as a file stream."""
+    """The events table, one file or a folder of files, as a file stream."""
     schema = load(spark, sf_dir, "events").schema
-    return spark.readStream.schema(schema).option("maxFilesPerTrigger", files_per_trigger).option("pathGlobFilter", "events*").parquet(sf_dir)
+    stream = spark.readStream.schema(schema).option("maxFilesPerTrigger", files_per_trigger)
+    table = spark._jvm.org.apache.hadoop.fs.Path(f"{sf_dir}/events.parquet")
+    if table.getFileSystem(spark._jsc.hadoopConfiguration()).getFileStatus(table).isDirectory():
+        return stream.parquet(f"{sf_dir}/events.parquet")
+    return stream.option("pathGlobFilter", "events.parquet").parquet(sf_dir)  # a stream's path must be a folder
 
 
 def write_metrics(rows: DataFrame, path: str, mode: str = "append") -> None:

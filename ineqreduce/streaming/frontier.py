@@ -75,6 +75,23 @@ class FrontierTable:
         return stream.writeStream.foreachBatch(self.merge).option("checkpointLocation", checkpoint).trigger(availableNow=True).start()
 
 
+class LatestGroups:
+    """Update-mode output folded into a table: of every group the rows of the latest batch that has it."""
+
+    def __init__(self, scratch: Scratch, keys: list[str]):
+        self.scratch, self.keys, self.state, self.batches = scratch, keys, None, 0
+
+    def merge(self, batch: DataFrame, batch_id: int) -> None:
+        rows = self.scratch.keep(batch, f"out{batch_id}-{self.batches}")
+        if self.state is not None:
+            changed = rows.select(*[F.col(k).alias(f"__{k}") for k in self.keys]).distinct()
+            same = [F.col(k).eqNullSafe(F.col(f"__{k}")) for k in self.keys]
+            rows = rows.unionByName(self.state.join(changed, same, "left_anti"))
+            rows = self.scratch.keep(rows, f"latest{batch_id}-{self.batches}")
+        self.state = rows
+        self.batches += 1
+
+
 class ReducedStream:
     """Stream rows that join a static relation; rows turned away are kept, for the static side may grow."""
 

@@ -13,7 +13,7 @@ from ..operators.projection import ProjectionQual, dominance_covers, inequality_
 from ..plans.explain import explain_query
 from ..sources.tables import load
 from ..sources.workspace import Scratch, local_frame
-from ..streaming.frontier import FrontierTable, streaming_extreme, streaming_frontier
+from ..streaming.frontier import FrontierTable, LatestGroups, streaming_extreme, streaming_frontier
 from . import oracles
 from .definitions import FRONTIERS, WORKLOADS
 
@@ -258,9 +258,9 @@ def _stream(kind: str) -> Query:
             out = streaming_extreme(stream, ["user_id"], "value", ">")
             out.writeStream.format("memory").queryName(name).outputMode("complete").option("checkpointLocation", at).trigger(availableNow=True).start().awaitTermination()
             return spark.table(name)
-        rows: list[DataFrame] = []
-        streaming_frontier(stream, qual).writeStream.foreachBatch(lambda df, k: rows.append(scratch.keep(df, f"out{k}"))).outputMode("update").option("checkpointLocation", at).trigger(availableNow=True).start().awaitTermination()
-        return rows[-1].select("user_id", "ts", "value")
+        latest = LatestGroups(scratch, qual.split()[0])
+        streaming_frontier(stream, qual).writeStream.foreachBatch(latest.merge).outputMode("update").option("checkpointLocation", at).trigger(availableNow=True).start().awaitTermination()
+        return latest.state.select("user_id", "ts", "value")
 
     return run
 

@@ -145,3 +145,18 @@ def test_nothing_outside_names_the_optional_operators():
     for path in (ROOT / "ineqreduce").rglob("*.py"):
         if "llm" not in path.parts and path.is_file():
             assert "llm" not in re.findall(r"[A-Za-z_]+", path.read_text()), path
+
+
+def test_registered_streams_merge_the_files_of_a_folder(spark, tmp_path):
+    from ineqreduce.workloads.registry import QUERIES
+
+    def at(day):
+        return f"2024-01-0{day} 00:00:00"
+
+    batches = [[(1, at(1), 5.0), (2, at(2), 9.0)], [(1, at(2), 4.0)], [(3, at(1), 1.0), (1, at(3), 2.0), (1, at(1), 3.0)]]
+    for rows in batches:
+        spark.createDataFrame(rows, "user_id long, ts string, value double").selectExpr("user_id", "to_timestamp(ts) AS ts", "value").coalesce(1).write.mode("append").parquet(f"{tmp_path}/events.parquet")
+    want = sorted([(1, at(1), 5.0), (1, at(2), 4.0), (1, at(3), 2.0), (2, at(2), 9.0), (3, at(1), 1.0)])
+    for name in ("w25_stream_state", "w25_stream_table"):
+        assert sorted((r.user_id, str(r.ts), r.value) for r in QUERIES[name](spark, str(tmp_path)).collect()) == want
+    assert sorted((r.user_id, r.value) for r in QUERIES["w25_stream_extreme"](spark, str(tmp_path)).collect()) == [(1, 5.0), (2, 9.0), (3, 1.0)]
