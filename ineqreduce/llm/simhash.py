@@ -271,7 +271,7 @@ def links(classes: DataFrame, heavy_key: int = HEAVY_KEY) -> DataFrame:
 
 
 def classified(docs: DataFrame, carry: list[str], scratch: common.Scratch) -> DataFrame:
-    """``carry`` columns of every document with __fp and __component (smallest linked doc_id)."""
+    """``carry`` columns of every document with __fp, __root (one per group) and __component (smallest linked doc_id)."""
     table = scratch.keep(fingerprint_table(docs, carry), "fingerprints")
     classes = scratch.keep(table.groupBy("__fp").agg(F.min("doc_id").alias("__first")), "classes")
     roots = components(scratch.keep(links(classes), "links"), scratch)  # written: a task then runs one Python worker at a time
@@ -279,7 +279,7 @@ def classified(docs: DataFrame, carry: list[str], scratch: common.Scratch) -> Da
     roots = scratch.keep(roots, "roots")
     # summed before the shuffle and written, so that the join with a large group's classes can be split
     grouped = scratch.keep(roots.groupBy("__root").agg(F.min("__first").alias("__component")), "grouped")
-    named = roots.join(grouped, "__root").select("__fp", "__component")
+    named = roots.join(grouped, "__root").select("__fp", "__root", "__component")
     named = scratch.keep(named, "named")
     return table.join(named, "__fp")
 
@@ -291,9 +291,18 @@ def op9_simhash_groups(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def first_of_each(docs: DataFrame) -> DataFrame:
-    """The documents that carry their component's smallest doc_id, with their columns; of repeated rows one stays."""
+    """One row of each component, with its columns: a row that carries the smallest doc_id and is itself of the component.
+
+    Of several such rows the one of least hash stays, and of rows equal in every column one.
+    """
     scratch = common.Scratch(docs.sparkSession, "near-dedup")
-    got = classified(docs, ["doc_id"], scratch)
-    kept = got.where(F.col("doc_id").eqNullSafe(F.col("__component"))).select("doc_id").distinct()
-    kept = scratch.keep(kept, "kept")
-    return docs.join(kept, docs["doc_id"].eqNullSafe(kept["doc_id"]), "left_semi").select(*docs.columns)
+    keyed = docs.withColumn("__key", F.xxhash64(*docs.columns))
+    got = classified(keyed, ["doc_id", "__key"], scratch).where(F.col("doc_id").eqNullSafe(F.col("__component")))
+    rows = got.groupBy("__root", F.col("doc_id").alias("__id"), F.col("__key").alias("__row")).agg(F.count("*").alias("__n"))
+    best = F.min(F.struct("__row", "__id", "__n")).alias("best")
+    kept = scratch.keep(rows.groupBy("__root").agg(best).select("best.*"), "kept")
+    found = keyed.join(kept, keyed["__key"].eqNullSafe(kept["__row"]) & keyed["doc_id"].eqNullSafe(kept["__id"]))
+    once = found.where("__n = 1").select(*docs.columns)
+    if kept.where("__n > 1").isEmpty():
+        return once
+    return once.unionByName(found.where("__n > 1").dropDuplicates(["__key", "__id"]).select(*docs.columns))

@@ -227,3 +227,11 @@ def test_components_of_random_graphs(spark):
     df = spark.createDataFrame(edges, "u long, v long").repartition(4)
     got = components.components(df, common.Scratch(spark, "test"))
     assert {(r.node, r.root) for r in got.collect()} == {(n, r) for n, r in label.items() if n != r}
+
+
+def test_one_row_of_each_component_stays(spark):
+    rng = random.Random(3)
+    a, b, c = (" ".join(words(rng, 80, 10**6)) for _ in range(3))
+    rows = [(5, a), (5, a), (9, a), (3, b), (5, b), (5, c), (None, a), (None, ""), (None, ""), (7, a)]
+    got = simhash.first_of_each(documents(spark, rows, extra=True).repartition(4)).collect()
+    assert sorted(((r.doc_id, r.text) for r in got), key=str) == sorted([(5, a), (3, b), (5, c), (None, "")], key=str)
