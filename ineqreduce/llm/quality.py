@@ -40,7 +40,7 @@ def statistics(docs: DataFrame) -> DataFrame:
     split = docs.select(F.col("doc_id").cast("long").alias("doc_id"), text.alias("text")).withColumn("words", F.array_remove(F.split("text", SPACE), ""))
     # a window of three words by its hash; each expression below names its array twice or more, so it is made once
     windows = F.expr("if(size(words) < 3, array(), transform(sequence(0, size(words) - 3), i -> xxhash64(words[i], words[i + 1], words[i + 2])))")
-    lines = F.expr(r"filter(split(text, '\n', -1), l -> trim(BOTH ' \t\n\u000B\f\r' FROM l) <> '')")
+    lines = F.expr(r"filter(split(text, '\n', -1), l -> trim(BOTH ' \t\n\u000B\u000C\r' FROM l) <> '')")
     counted = split.select(
         "doc_id",
         F.size("words").cast("long").alias("n_words"),

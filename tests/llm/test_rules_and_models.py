@@ -371,3 +371,13 @@ def test_registered(name):
     import __spark_entry__ as entry
 
     assert name in entry.queries()
+
+
+# ---- the whole job ----
+
+
+def test_form_feeds_are_blank_and_the_letter_is_not(spark):
+    rows = [(1, "f\nf\nff\nff"), (2, "\x0c\n\x0c\nx\nx"), (3, "\x0c f\x0c\n\x0c f\x0c\n\x0b\x0c\r\n\x0b\x0c\r")]
+    got = {r.doc_id: (r.n_lines, r.n_dup_lines) for r in quality.statistics(documents(spark, rows)).collect()}
+    assert {i: n for i, (_, n) in got.items()} == {i: counted(t)[3] for i, t in rows}
+    assert got == {1: (4, 2), 2: (2, 1), 3: (2, 1)}
