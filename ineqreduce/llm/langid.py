@@ -162,5 +162,17 @@ def op10_language_id(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def known_language(docs: DataFrame) -> DataFrame:
-    """The documents with a recognised language, with their columns."""
-    return predict(docs, train(docs), docs.columns).where(F.col("__lang") != UNKNOWN).select(*docs.columns)
+    """The documents with a recognised language, or just with a letter if there is nothing to learn from; with their columns."""
+    model = train(docs)
+    if model is None:
+        return lettered(docs)
+    return predict(docs, model, docs.columns).where(F.col("__lang") != UNKNOWN).select(*docs.columns)
+
+
+def lettered(docs: DataFrame) -> DataFrame:
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in common.small_slices(batches, "text"):
+            texts = common.binary_values(batch, "text")
+            yield batch.filter(pa.array([has_letter(b.decode("utf-8", "replace") if b else "") for b in texts], pa.bool_()))
+
+    return common.arrow_stage(docs, run, docs.schema)

@@ -381,3 +381,13 @@ def test_form_feeds_are_blank_and_the_letter_is_not(spark):
     got = {r.doc_id: (r.n_lines, r.n_dup_lines) for r in quality.statistics(documents(spark, rows)).collect()}
     assert {i: n for i, (_, n) in got.items()} == {i: counted(t)[3] for i, t in rows}
     assert got == {1: (4, 2), 2: (2, 1), 3: (2, 1)}
+
+
+def test_unlabelled_documents_pass_the_language_stage(spark):
+    from pyspark.sql import functions as F
+
+    rows = [(1, "clean text"), (2, None), (3, "12 34 .."), (4, "日本語"), (5, ""), (1, "clean text")]
+    docs = documents(spark, rows, extra=True).withColumn("lang", F.lit(None).cast("string"))
+    got = langid.known_language(docs)
+    assert got.columns == docs.columns
+    assert sorted(r.doc_id for r in got.collect()) == [1, 1, 4]
