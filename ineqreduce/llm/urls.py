@@ -26,8 +26,9 @@ from pyspark.sql import functions as F
 
 from . import common
 
+#: Levels that grow whatever the labels say; below them only branches whose labels differ.
 MAX_DEPTH = 6
-#: Under one parent: more children than this vary freely, but for those with this share of its rows.
+#: Under one parent: more children than this vary freely, but for those with this share of its rows or other labels.
 MAX_CHILDREN, OWN_BRANCH = 40, 0.05
 SIMILAR_Z = 1.96
 PRIOR_WEIGHT = 10.0
@@ -83,12 +84,11 @@ def with_rules(urls: DataFrame, rules: tuple[Rule, ...]) -> DataFrame:
 
 
 def typed_segments() -> Column:
-    """Segments of the path with numbers, hexadecimal codes and long ones typed; at most MAX_DEPTH and a rest."""
-    typed = F.transform(
+    """Segments of the path with numbers, hexadecimal codes and long ones typed."""
+    return F.transform(
         F.array_remove(F.split("path", "/"), ""),
         lambda s: F.when(s.rlike(r"^\d+(\.[a-z]+)?$"), F.regexp_replace(s, r"^\d+", "{n}")).when(s.rlike(r"^[0-9A-Fa-f-]{8,}$"), "{h}").when(F.length(s) > 48, "{long}").otherwise(s),
     )
-    return F.when(F.size(typed) > MAX_DEPTH, F.concat(F.slice(typed, 1, MAX_DEPTH), F.array(F.lit("{rest}")))).otherwise(typed)
 
 
 def _sums() -> list[Column]:
@@ -100,26 +100,44 @@ def _grow(paths: DataFrame, scratch: common.Scratch) -> DataFrame:
     """paths (host, segments, n, labelled, blocked) with their template."""
     depth = paths.agg(F.max(F.size("segments"))).first()[0] or 0
     rows = paths.withColumn("template", F.lit(""))
+    ended: list[DataFrame] = []
     for d in range(depth):
+        if d >= MAX_DEPTH:
+            rows, over = _split_off(rows, d, scratch)
+            ended.append(over)
+            if rows.isEmpty():
+                break
         here = rows.withColumn("segment", F.try_element_at("segments", F.lit(d + 1)))
         kids = here.where("segment is not null").groupBy("host", "template", "segment").agg(*_sums())
         parents = kids.groupBy("host", "template").agg(F.count("*").alias("kids"), *[F.sum(c).alias(f"all_{c}") for c in ("n", "labelled", "blocked")])
         both = kids.join(parents, ["host", "template"])
         others = F.col("all_labelled") - F.col("labelled")
-        pooled = F.col("all_blocked") / F.col("all_labelled")
-        spread = F.sqrt(pooled * (1 - pooled) * (1 / F.col("labelled") + 1 / others))
-        gap = F.abs(F.col("blocked") / F.col("labelled") - (F.col("all_blocked") - F.col("blocked")) / others)
-        similar = (F.col("labelled") > 0) & (others > 0) & (gap <= SIMILAR_Z * spread)
+        pooled = F.try_divide("all_blocked", "all_labelled")
+        spread = F.sqrt(pooled * (1 - pooled) * (F.try_divide(F.lit(1), "labelled") + F.try_divide(F.lit(1), others)))
+        gap = F.abs(F.try_divide("blocked", "labelled") - F.try_divide(F.col("all_blocked") - F.col("blocked"), others))
+        similar, apart = gap <= SIMILAR_Z * spread, gap > SIMILAR_Z * spread  # null without labels on both sides
         varies = (F.col("kids") > MAX_CHILDREN) & (F.col("n") < OWN_BRANCH * F.col("all_n"))
-        named = both.select("host", "template", "segment", F.when(varies, "*").when(F.col("kids") == 1, F.col("segment")).when(similar, "~").otherwise(F.col("segment")).alias("name"))
+        named = both.select("host", "template", "segment", F.when(varies & ~F.coalesce(apart, F.lit(False)), "*").when(F.col("kids") == 1, F.col("segment")).when(similar, "~").otherwise(F.col("segment")).alias("name"))
         grown = here.join(named, ["host", "template", "segment"], "left")
         rows = grown.select("host", "segments", "n", "labelled", "blocked", F.when(F.col("name").isNull(), F.col("template")).otherwise(F.concat("template", F.lit("/"), "name")).alias("template"))
         rows = scratch.keep(rows, f"level-{d}")
-        if d:
+        if 0 < d < MAX_DEPTH:
             scratch.drop(f"level-{d - 1}")
+    for over in ended:
+        rows = rows.unionByName(over)
     return rows
 
 
+def _split_off(rows: DataFrame, d: int, scratch: common.Scratch) -> tuple[DataFrame, DataFrame]:
+    """Rows whose branch goes on below level ``d`` with labels that differ, and the others with their final template."""
+    longer = F.size("segments") > d
+    nodes = rows.where(longer).groupBy("host", "template").agg(F.count("*").alias("paths"), *_sums())
+    mixed = nodes.where("paths > 1 and blocked > 0 and blocked < labelled").select("host", "template", F.lit(True).alias("mixed"))
+    told = scratch.keep(rows.join(mixed, ["host", "template"], "left").withColumn("on", longer & F.col("mixed").isNotNull()), f"told-{d}")
+    whole = F.when(longer, F.concat("template", F.lit("/{rest}"))).otherwise(F.col("template"))
+    return told.where("on").select(*rows.columns), told.where("not on").withColumn("template", whole).select(*rows.columns)
+
+
 def judged(pages: DataFrame, rules: tuple[Rule, ...] = RULES, labels: DataFrame | None = None) -> DataFrame:
     """page_id, host, path, rule, verdict, template, share; ``labels`` (page_id, blocked) add to what rules say."""
     scratch = common.Scratch(pages.sparkSession, "urls")

@@ -391,3 +391,30 @@ def test_unlabelled_documents_pass_the_language_stage(spark):
     got = langid.known_language(docs)
     assert got.columns == docs.columns
     assert sorted(r.doc_id for r in got.collect()) == [1, 1, 4]
+
+
+def test_a_blocked_section_of_a_crowded_host_keeps_its_branch(spark):
+    rows, given = [], []
+    for k in range(60):
+        for j in range(100):
+            rows.append((1000 * k + j, f"https://h.net/s{'abcdefghij'[k // 10]}{'abcdefghij'[k % 10]}/x{j}y"))
+            if j < 80 and k < 50:
+                given.append((1000 * k + j, k == 7))
+    got = {r.page_id: r for r in urls.judged(spark.createDataFrame(rows, "page_id long, url string"), labels=spark.createDataFrame(given, "page_id long, blocked boolean")).collect()}
+    assert {got[7000 + j].verdict for j in range(100)} == {"block"}
+    assert {r.verdict for i, r in got.items() if i // 1000 != 7} == {"allow"}
+    assert got[8000].template.startswith("/*/")
+
+
+def test_branches_differ_below_the_sixth_segment(spark):
+    rows, given = [], []
+    for k in range(200):
+        for j, name in enumerate(("good", "bad")):
+            i = 1000 * j + k
+            rows += [(i, f"https://h.net/a/b/c/d/e/f/g/{name}/p{k}q"), (10_000 + i, f"https://i.net/a/b/c/d/e/f/g/{name}/p{k}q")]
+            if k % 2:
+                given.append((i, name == "bad"))
+    got = {r.page_id: r for r in urls.judged(spark.createDataFrame(rows, "page_id long, url string"), labels=spark.createDataFrame(given, "page_id long, blocked boolean")).collect()}
+    assert len(got) == 800
+    assert all(got[k].verdict == "allow" and got[1000 + k].verdict == "block" for k in range(200))
+    assert {r.template for i, r in got.items() if i >= 10_000} == {"/a/b/c/d/e/f/{rest}"}
