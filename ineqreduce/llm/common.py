@@ -3,6 +3,7 @@
 from __future__ import annotations
 
 from collections.abc import Callable, Iterator
+from functools import wraps
 
 import numpy as np
 import pyarrow as pa
@@ -12,7 +13,7 @@ from pyspark.sql import functions as F
 
 from ..sources.workspace import Scratch, local_frame, ship
 
-__all__ = ["LOWER", "Scratch", "arrow_stage", "binary_values", "crc32_of_id", "documents", "local_frame", "ship", "small_slices"]
+__all__ = ["LOWER", "Scratch", "arrow_stage", "binary_values", "crc32_of_id", "documents", "keeps_columns", "local_frame", "ship", "small_slices"]
 
 #: A-Z to a-z on UTF-8 bytes; every other byte stays.
 LOWER = bytes(b + 32 if 65 <= b <= 90 else b for b in range(256))
@@ -60,6 +61,23 @@ def arrow_stage(df: DataFrame, fn: Callable, schema: str) -> DataFrame:
     return df.mapInArrow(fn, schema)
 
 
+def keeps_columns(stage: Callable[..., DataFrame]) -> Callable[..., DataFrame]:
+    """A stage over documents that gives its input columns back, whatever they are called.
+
+    Within the stage only the columns that operators read have names of their own; the others are numbered, so that
+    none of them is taken for one of the stage's.
+    """
+
+    @wraps(stage)
+    def run(docs: DataFrame, *args, **options) -> DataFrame:
+        names = docs.columns
+        inner = [n if n in ("doc_id", "text", "lang", "n_chars") else f"other{k}" for k, n in enumerate(names)]
+        out = stage(docs.toDF(*inner), *args, **options)
+        return out.select(*[F.col(i).alias(n) for i, n in zip(inner, names, strict=True)])
+
+    return run
+
+
 def crc32_of_id(id_column: str = "doc_id") -> Column:
     """crc32 of the id's decimal text; null ids hash as the empty text."""
     return F.crc32(F.coalesce(F.col(id_column).cast("string"), F.lit("")).cast("binary"))

@@ -8,13 +8,16 @@ shingle's place in the window gives the one start that could match: the position
 (the start lies inside the text) and the length bound (the window ends inside it) drop
 most candidates, and the words of the others are compared one by one.
 
-The item side is collected in blocks whose text is measured first; every block is run
-against all documents, so a benchmark of any size is held exactly.  Documents are mapped
-in place: nothing of them is shuffled unless there are several blocks.
+The item side is collected in blocks whose windows are counted first; every block is run
+against all documents, so a benchmark of any size is held exactly (an item with more windows
+than a block is a block of its own).  Documents are mapped in place: nothing of them is
+shuffled unless there are several blocks.  With several, documents are written once with a
+row number, and the hits of all blocks meet by that number.
 
 Defined cases: null or wordless texts have no words and are clean; null texts or ids of
-items are left out; repeated item ids count once; repeated documents are judged each;
-an empty benchmark hits nothing; other columns are carried untouched where asked for.
+items are left out; repeated item ids count once; repeated documents, different texts under
+one id and null ids are judged each by itself; an empty benchmark hits nothing; other columns,
+whatever their names, are carried untouched by :func:`clean`.
 """
 
 from __future__ import annotations
@@ -33,7 +36,8 @@ from . import common
 
 WINDOW = 13
 SHINGLE = 5
-BLOCK_BYTES = 32 << 20
+#: Windows of a block of items; a window takes some 300 bytes while its block is prepared.
+BLOCK_WINDOWS = 500_000
 
 #: Lower-cased; bytes outside digits, letters and non-ASCII become spaces.
 _WORDS = bytes(c if 48 <= c <= 57 or 97 <= c <= 122 or c >= 128 else 32 for c in common.LOWER)
@@ -49,12 +53,18 @@ def _codes(ids: np.ndarray, k: int) -> np.ndarray:
     n = len(ids) - k + 1
     if n <= 0:
         return np.zeros(0, np.uint64)
-    out, known, wide = np.zeros(n, np.uint64), np.ones(n, bool), ids.astype(np.uint64)
+    known = np.ones(n, bool)
     for j in range(k):
-        out = (out ^ wide[j : j + n]) * _MIX[j]
-        out ^= out >> np.uint64(29)
         known &= ids[j : j + n] > 0
-    return np.where(known, out | np.uint64(1), np.uint64(0))
+    return np.where(known, _mixed([ids[j : j + n] for j in range(k)]) | np.uint64(1), np.uint64(0))
+
+
+def _mixed(words: list[np.ndarray]) -> np.ndarray:
+    out = np.zeros(len(words[0]), np.uint64)
+    for j, w in enumerate(words):
+        out = (out ^ w.astype(np.uint64)) * _MIX[j % len(_MIX)]
+        out ^= out >> np.uint64(29)
+    return out
 
 
 class ItemIndex:
@@ -62,37 +72,44 @@ class ItemIndex:
 
     def __init__(self, items: list[tuple[str, bytes]], window: int, shingle: int):
         self.vocabulary: dict[bytes, int] = {}
-        self.shingle, self.windows, self.owners = shingle, [], []
-        place: dict[tuple[int, ...], int] = {}
-        owners: dict[int, set[str]] = defaultdict(set)
+        self.shingle = shingle
+        place: dict[bytes, int] = {}
+        owners: list[set[str]] = []
         for item, text in items:
-            ids = [self.vocabulary.setdefault(w, len(self.vocabulary) + 1) for w in words_of(text)]
-            for at in range(max(1, len(ids) - window + 1) if ids else 0):
-                key = tuple(ids[at : at + window])
-                if key not in place:
-                    place[key] = len(self.windows)
-                    self.windows.append(np.array(key, np.int32))
-                owners[place[key]].add(item)
-        self.owners = [sorted(owners[k]) for k in range(len(self.windows))]
-        self.lengths = sorted({min(shingle, len(w)) for w in self.windows})
-        self.shingles = {k: np.unique(np.concatenate([_codes(w, k) for w in self.windows if min(shingle, len(w)) == k])) for k in self.lengths}
-
-    def choose_prefixes(self, frequency: dict[tuple[int, int], int]) -> None:
-        """For each window its rarest shingle: by shingle length, sorted codes with (window, offset)."""
-        by: dict[int, list[tuple[int, int, int]]] = defaultdict(list)
-        for w, ids in enumerate(self.windows):
-            k = min(self.shingle, len(ids))
-            codes = _codes(ids, k).tolist()
-            offset = min(range(len(codes)), key=lambda o: (frequency.get((k, codes[o]), 0), codes[o]))
-            by[k].append((codes[offset], w, offset))
+            ids = np.array([self.vocabulary.setdefault(w, len(self.vocabulary) + 1) for w in words_of(text)], np.int32)
+            for at in range(max(1, len(ids) - window + 1) if len(ids) else 0):
+                w = place.setdefault(ids[at : at + window].tobytes(), len(owners))
+                if w == len(owners):
+                    owners.append(set())
+                owners[w].add(item)
+        self.owners = [sorted(o) for o in owners]
+        self.size = np.array([len(k) // 4 for k in place] or [0])
+        self.words = np.zeros((len(place), window), np.int32)
+        if place:
+            self.words[np.arange(window) < self.size[:, None]] = np.frombuffer(b"".join(place), np.int32)
+        # shingles by length: those of whole windows, and of the shorter ones by their own length
+        self.of_length = {k: np.flatnonzero(np.minimum(self.size, shingle) == k) for k in np.unique(np.minimum(self.size, shingle)).tolist() if k}
+        self.shingles = {k: np.unique(np.concatenate([c[ok] for c, ok in self._offsets(k)])) for k in self.of_length}
+
+    def _offsets(self, k: int) -> Iterator[tuple[np.ndarray, np.ndarray]]:
+        """For each offset the codes of the windows with shingles of k words, and which windows have one there."""
+        of = self.of_length[k]
+        for o in range(self.words.shape[1] - k + 1):
+            part = self.words[of, o : o + k]
+            yield _mixed([part[:, j] for j in range(k)]) | np.uint64(1), o + k <= self.size[of]
+
+    def choose_prefixes(self, frequency: dict[int, np.ndarray]) -> None:
+        """For each window its rarest shingle (then the least code): by shingle length, sorted codes with (window, offset)."""
         self.prefix = {}
-        for k, rows in by.items():
-            rows.sort()
-            self.prefix[k] = (np.array([r[0] for r in rows], np.uint64), np.array([r[1] for r in rows]), np.array([r[2] for r in rows]))
-        self.size = np.array([len(w) for w in self.windows] or [0])
-        self.words = np.zeros((len(self.windows), int(self.size.max())), np.int32)
-        for k, w in enumerate(self.windows):
-            self.words[k, : len(w)] = w
+        for k, of in self.of_length.items():
+            best = np.full(len(of), np.iinfo(np.int64).max)
+            code, offset = np.zeros(len(of), np.uint64), np.zeros(len(of), np.int64)
+            for o, (c, ok) in enumerate(self._offsets(k)):
+                n = frequency[k][np.minimum(np.searchsorted(self.shingles[k], c), len(self.shingles[k]) - 1)]
+                better = ok & ((n < best) | ((n == best) & (c < code)))
+                best[better], code[better], offset[better] = n[better], c[better], o
+            order = np.lexsort((of, code))
+            self.prefix[k] = code[order], of[order], offset[order]
 
     def line_up(self, texts: list[bytes | None]) -> tuple[np.ndarray, np.ndarray]:
         """Word ids of all texts, a 0 after each; where each text begins and the end."""
@@ -125,9 +142,9 @@ class ItemIndex:
         return np.concatenate(starts), np.concatenate(found)
 
 
-def _frequencies(docs: DataFrame, index: ItemIndex) -> dict[tuple[int, int], int]:
-    """How often each item shingle occurs in all documents; as many rows as the block has shingles."""
-    shared = docs.sparkSession.sparkContext.broadcast(index)  # one block of items, BLOCK_BYTES of text at most
+def _frequencies(docs: DataFrame, index: ItemIndex) -> dict[int, np.ndarray]:
+    """How often each item shingle occurs in all documents, by shingle length; as many rows as the block has shingles."""
+    shared = docs.sparkSession.sparkContext.broadcast(index)  # one block of items, BLOCK_WINDOWS windows at most
 
     def count(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         own = shared.value
@@ -141,18 +158,21 @@ def _frequencies(docs: DataFrame, index: ItemIndex) -> dict[tuple[int, int], int
                 total[k] += np.bincount(at[codes[at] == here], minlength=len(codes))
         for k, n in total.items():
             seen = np.flatnonzero(n)
-            yield pa.RecordBatch.from_arrays(
-                [pa.array(np.full(len(seen), k, np.int32)), pa.array(own.shingles[k][seen].view(np.int64)), pa.array(n[seen])], ["k", "code", "n"]
-            )
+            yield pa.RecordBatch.from_arrays([pa.array(np.full(len(seen), k, np.int32)), pa.array(seen), pa.array(n[seen])], ["k", "place", "n"])
 
-    rows = common.arrow_stage(docs.select("text"), count, "k int, code long, n long").groupBy("k", "code").agg(F.sum("n").alias("n"))
-    return {(r["k"], r["code"] & (2**64 - 1)): r["n"] for r in rows.collect()}
+    rows = common.arrow_stage(docs.select("text"), count, "k int, place long, n long").groupBy("k", "place").agg(F.sum("n").alias("n")).toArrow()
+    out = {k: np.zeros(len(v), np.int64) for k, v in index.shingles.items()}
+    k, place, n = (np.asarray(rows[c]) for c in ("k", "place", "n"))
+    for length, counts in out.items():
+        counts[place[k == length]] = n[k == length]
+    return out
 
 
 _EXTRA = "__n_words long, __spans array<struct<start:long,stop:long>>, __items array<string>"
 
 
-def _mark(docs: DataFrame, index: ItemIndex, carry: list[str]) -> DataFrame:
+def _mark(docs: DataFrame, index: ItemIndex, carry: list[str], all_rows: bool = True) -> DataFrame:
+    """``carry`` columns with what a block of items hits; without ``all_rows`` only documents that are hit."""
     shared = docs.sparkSession.sparkContext.broadcast(index)
     schema = T.StructType([docs.schema[c] for c in carry] + list(T.StructType.fromDDL(_EXTRA)))
 
@@ -175,7 +195,9 @@ def _mark(docs: DataFrame, index: ItemIndex, carry: list[str]) -> DataFrame:
             pairs = np.unique(np.stack([np.searchsorted(starts, begin, "right") - 1, window]), axis=1)
             for doc, w in zip(*pairs.tolist(), strict=True):
                 items[doc].update(own.owners[w])
-            rows = range(batch.num_rows)
+            rows = range(batch.num_rows) if all_rows else sorted(spans)
+            if not all_rows:
+                batch, n_words = batch.take(pa.array(rows, pa.int64())), n_words[np.array(rows, np.int64)]
             span_type = pa.list_(pa.struct([("start", pa.int64()), ("stop", pa.int64())]))
             yield pa.RecordBatch.from_arrays(
                 [*batch.columns[: len(carry)], pa.array(n_words, pa.int64()), pa.array([spans.get(r, []) for r in rows], span_type), pa.array([sorted(items.get(r, ())) for r in rows], pa.list_(pa.string()))],
@@ -185,15 +207,13 @@ def _mark(docs: DataFrame, index: ItemIndex, carry: list[str]) -> DataFrame:
     return common.arrow_stage(docs.select(*carry, F.col("text").alias("__text")), mark, schema)
 
 
-def _merged(marks: list[DataFrame], carry: list[str]) -> DataFrame:
-    """Union of the marks of several blocks; rows keep their number."""
-    key = F.xxhash64(*carry)
-    every = [m.withColumn("__block", F.lit(k)).withColumn("__key", key) for k, m in enumerate(marks)]
-    union = every[0]
-    for m in every[1:]:
+def _merged(marks: list[DataFrame]) -> DataFrame:
+    """One row per document number from the marks of several blocks; the first block has every document."""
+    union = marks[0]
+    for m in marks[1:]:
         union = union.unionByName(m)
-    joined = union.groupBy(*carry).agg(
-        F.count_if(F.col("__block") == 0).alias("__times"), F.first("__n_words").alias("__n_words"),
+    joined = union.groupBy("__row").agg(
+        F.first("__n_words").alias("__n_words"),
         F.array_sort(F.array_distinct(F.flatten(F.collect_list("__spans")))).alias("__all"),
         F.array_sort(F.array_distinct(F.flatten(F.collect_list("__items")))).alias("__items"),
     )
@@ -201,21 +221,25 @@ def _merged(marks: list[DataFrame], carry: list[str]) -> DataFrame:
         if(size(a) > 0 and element_at(a, -1).stop >= s.start,
            concat(slice(a, 1, size(a) - 1), array(named_struct('start', element_at(a, -1).start, 'stop', greatest(element_at(a, -1).stop, s.stop)))),
            concat(a, array(s))))"""
-    return joined.select(*carry, "__n_words", F.expr(merge).alias("__spans"), "__items", F.explode(F.sequence(F.lit(1), F.col("__times").cast("int"))).alias("__nth")).drop("__nth")
+    return joined.select("__row", "__n_words", F.expr(merge).alias("__spans"), "__items")
 
 
-def annotate(docs: DataFrame, benchmark: DataFrame, carry: list[str], window: int = WINDOW, shingle: int = SHINGLE, block_bytes: int = BLOCK_BYTES) -> DataFrame:
+def annotate(docs: DataFrame, benchmark: DataFrame, carry: list[str], window: int = WINDOW, shingle: int = SHINGLE, block_windows: int = BLOCK_WINDOWS) -> DataFrame:
     """``carry`` columns of every document with __n_words, __spans (hit words) and __items."""
     items = benchmark.where(F.col("item_id").isNotNull() & F.col("text").isNotNull()).select(F.col("item_id").cast("string").alias("item"), F.col("text").cast("binary").alias("text"))
+    # a word and its separator take two bytes at least
     size = items.agg(F.coalesce(F.sum(F.length("text")), F.lit(0)).alias("bytes")).first()["bytes"]
-    blocks = max(1, -(-size // block_bytes))
+    blocks = max(1, -(-size // (2 * block_windows)))
+    if blocks > 1:
+        scratch = common.Scratch(docs.sparkSession, "decontaminate")
+        docs = scratch.keep(docs.select(*carry, *({"text"} - set(carry))).withColumn("__row", F.monotonically_increasing_id()), "numbered")
     marks = []
     for block in range(blocks):
         own = items if blocks == 1 else items.where(F.pmod(F.xxhash64("item", "text"), F.lit(blocks)) == block)
         index = ItemIndex([(r["item"], bytes(r["text"])) for r in own.collect()], window, shingle)  # a measured block
-        index.choose_prefixes(_frequencies(docs, index) if index.windows else {})
-        marks.append(_mark(docs, index, carry))
-    return marks[0] if blocks == 1 else _merged(marks, carry)
+        index.choose_prefixes(_frequencies(docs, index) if index.shingles else {})
+        marks.append(_mark(docs, index, carry) if blocks == 1 else scratch.keep(_mark(docs, index, ["__row"], all_rows=not block), f"block{block}"))
+    return marks[0] if blocks == 1 else docs.drop(*({"text"} - set(carry))).join(_merged(marks), "__row").drop("__row")
 
 
 def n_hit() -> "F.Column":
@@ -232,7 +256,8 @@ def op2_decontaminate(spark: SparkSession, sf_dir: str) -> DataFrame:
     return out.withColumn("contaminated", contaminated(F.col("n_hit"), F.col("n_words")))
 
 
+@common.keeps_columns
 def clean(docs: DataFrame, benchmark: DataFrame) -> DataFrame:
     """The documents that are not contaminated, with their columns."""
     marks = annotate(docs, benchmark, docs.columns)
-    return marks.where(~contaminated(n_hit(), F.col("__n_words"))).select(*docs.columns)
+    return marks.where(~contaminated(n_hit(), F.col("__n_words")))
