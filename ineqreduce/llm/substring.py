@@ -15,13 +15,16 @@ a row per word; instead
    words of each document.
 
 Equal texts are one class throughout: only the class's smallest id is searched, the copies
-lose whatever a whole copy must lose.  Statistics travel as a row per anchor or run and
+lose whatever a whole copy must lose.  Texts are equal if their length and two 64-bit hashes
+are; the first hash stands for a text from then on, and where different texts share it, the
+second one does.  Statistics travel as a row per anchor or run and
 are combined before each shuffle; a passage in a third of all documents is one group with
 one minimum.
 
 Defined cases: null text has no words and stays null; texts under 50 words lose nothing;
 a null id counts as larger than every id; repeated rows (same id, same text) are equal and
-lose nothing to each other; different texts under one id are documents of their own.
+lose nothing to each other; different texts under one id are documents of their own; other
+columns, whatever their names, are carried by :func:`without_repeats`.
 """
 
 from __future__ import annotations
@@ -99,7 +102,40 @@ class Words:
 _ON_COVER = np.isin(np.arange(PERIOD), COVER)
 
 
-def _anchors(docs: DataFrame) -> DataFrame:
+#: Clashing keys that may be broadcast; a thousandth of one is expected among a hundred million texts.
+_FEW_CLASHES = 100_000
+
+
+def _hashes() -> tuple[Column, Column]:
+    return F.xxhash64("text"), F.xxhash64(F.lit("second"), "text")
+
+
+class TextKeys:
+    """A number per different text: its 64-bit hash, or a second one where different texts share the first."""
+
+    def __init__(self, docs: DataFrame, scratch: common.Scratch):
+        first, second = _hashes()
+        rows = docs.select(identity().alias("id"), first.alias("h1"), second.alias("h2"), F.octet_length("text").alias("size"))
+        texts = scratch.keep(rows.groupBy("h1", "h2", "size").agg(F.min("id").alias("first")), "texts")
+        clashes = texts.groupBy("h1").agg(F.count("*").alias("n")).where("n > 1").select(F.col("h1").alias("__clash"))
+        self.clashes = None if clashes.isEmpty() else scratch.keep(clashes, "clashes")
+        self.few = self.clashes is None or self.clashes.count() <= _FEW_CLASHES
+        #: text_key and the smallest id of each different text
+        self.firsts = self._chosen(texts, F.col("h1"), F.col("h2"), "text_key").select("text_key", "first")
+
+    def _chosen(self, rows: DataFrame, first: Column, second: Column, name: str) -> DataFrame:
+        if self.clashes is None:
+            return rows.withColumn(name, first)
+        small = F.broadcast(self.clashes) if self.few else self.clashes
+        met = rows.withColumn("__first", first).join(small, F.col("__first") == F.col("__clash"), "left")
+        return met.withColumn(name, F.when(F.col("__clash").isNull(), F.col("__first")).otherwise(second)).drop("__first", "__clash")
+
+    def on(self, docs: DataFrame, name: str = "text_key") -> DataFrame:
+        """The documents with their text's key."""
+        return self._chosen(docs, *_hashes(), name)
+
+
+def _anchors(keyed: DataFrame) -> DataFrame:
     """anchor, text_key, place for every text of 50 words or more, once per task and text."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
@@ -123,7 +159,7 @@ def _anchors(docs: DataFrame) -> DataFrame:
                 [pa.array(h.view(np.int64)), pa.array(np.array(keys, np.int64)[owner]), pa.array(place.astype(np.int32))], ["anchor", "text_key", "place"]
             )
 
-    return common.arrow_stage(docs.select(F.xxhash64("text").alias("text_key"), "text"), run, "anchor long, text_key long, place int")
+    return common.arrow_stage(keyed.select("text_key", "text"), run, "anchor long, text_key long, place int")
 
 
 def _on_cover(n: int) -> int:
@@ -161,18 +197,17 @@ def identity() -> Column:
     return F.coalesce(F.col("doc_id").cast("long"), F.lit(_LAST))
 
 
-def duplicated_runs(docs: DataFrame, scratch: common.Scratch) -> tuple[DataFrame, DataFrame, DataFrame]:
-    """(firsts: text_key, first id), (found: id, text_key, text), (starts: id, text_key, starts of runs to remove)."""
-    keyed = docs.select(identity().alias("id"), "text", F.xxhash64("text").alias("text_key"), F.length("text").alias("size"))
-    firsts = scratch.keep(keyed.groupBy("text_key", "size").agg(F.min("id").alias("first")), "firsts")
-    anchors = _anchors(docs)
+def duplicated_runs(docs: DataFrame, keys: TextKeys, scratch: common.Scratch) -> tuple[DataFrame, DataFrame]:
+    """(found: id, text_key, text of texts with shared anchors), (starts: id, text_key, starts of runs to remove)."""
+    keyed = keys.on(docs.select(identity().alias("id"), "text"))
+    anchors = _anchors(keyed)
     shared = anchors.groupBy("anchor").agg(F.min("text_key").alias("a"), F.max("text_key").alias("b")).where("a <> b").select("anchor")
     shared = scratch.keep(shared, "shared")
     places = anchors.join(shared, "anchor").groupBy("text_key").agg(F.array_sort(F.collect_set("place")).alias("places"))
     places = scratch.keep(places, "places")
     scratch.drop("shared")
-    wanted = firsts.join(places, "text_key").select("text_key", "size", F.col("first").alias("id"), "places")
-    found = keyed.join(wanted, ["text_key", "size", "id"]).dropDuplicates(["id", "text_key", "size"]).select("id", "text_key", "text", "places")
+    wanted = keys.firsts.join(places, "text_key").select("text_key", F.col("first").alias("id"), "places")
+    found = keyed.join(wanted, ["text_key", "id"]).dropDuplicates(["id", "text_key"]).select("id", "text_key", "text", "places")
     found = scratch.keep(found, "found")
     scratch.drop("places")
     runs = _windows(found)
@@ -181,7 +216,7 @@ def duplicated_runs(docs: DataFrame, scratch: common.Scratch) -> tuple[DataFrame
     starts = runs.join(least, ["h1", "h2"]).where("id > least").groupBy("id", "text_key").agg(F.array_sort(F.collect_list("start")).alias("starts"))
     starts = scratch.keep(starts, "starts")
     scratch.drop("least")
-    return firsts, found, starts
+    return found, starts
 
 
 def removed_words(n: int, starts: list[int]) -> np.ndarray:
@@ -223,13 +258,16 @@ _EMPTY = hashlib.sha256(b"").hexdigest()
 
 def op3_substring_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
     scratch, docs = common.Scratch(spark, "substring"), common.documents(spark, sf_dir)
-    firsts, found, starts = duplicated_runs(docs, scratch)
+    keys = TextKeys(docs, scratch)
+    found, starts = duplicated_runs(docs, keys, scratch)
     changed = _digest(found.join(starts, ["id", "text_key"]).select("id", "text_key", "text", "starts"))
-    changed = scratch.keep(changed.select("id", "text_key", F.col("n_removed").alias("gone"), F.col("kept_sha256").alias("left")), "changed")
-    plain = _digest(docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.xxhash64("text").alias("text_key"), "text"))
-    # written, so that the join with the copies of one text can be split
-    sizes = scratch.keep(firsts.groupBy("text_key").agg(F.min("first").alias("first")), "sizes")
-    rows = plain.withColumn("id", identity()).join(sizes, "text_key").join(changed, ["id", "text_key"], "left")
+    changed = scratch.keep(changed.select("text_key", F.col("n_removed").alias("gone"), F.col("kept_sha256").alias("left")), "changed")
+    scratch.drop("found", "starts")
+    plain = _digest(keys.on(docs.select(F.col("doc_id").cast("long").alias("doc_id"), "text")).select("doc_id", "text_key", "text"))
+    # a row per text, written, so that the join with the copies of one text can be split
+    verdicts = scratch.keep(keys.firsts.join(changed, "text_key", "left"), "verdicts")
+    scratch.drop("changed", "texts")
+    rows = plain.withColumn("id", identity()).join(verdicts, "text_key")
     copy = (F.col("first") < F.col("id")) & (F.col("n_words") >= RUN)
     return rows.select(
         "doc_id", "n_words",
@@ -246,25 +284,29 @@ def kept_text(text: bytes, starts: list[int]) -> str:
     return b"\n".join(parts).decode("utf-8", "replace")
 
 
+@common.keeps_columns
 def without_repeats(docs: DataFrame) -> DataFrame:
     """Documents without repeated passages, with their columns; those left without a word go."""
     scratch = common.Scratch(docs.sparkSession, "substring-stage")
-    firsts, found, starts = duplicated_runs(docs, scratch)
+    keys = TextKeys(docs, scratch)
+    found, starts = duplicated_runs(docs, keys, scratch)
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in common.small_slices(batches, "text"):
-            texts = [kept_text(t, s) for t, s in zip(common.binary_values(batch, "text"), batch.column(3).to_pylist(), strict=True)]
-            yield pa.RecordBatch.from_arrays([batch.column(0), batch.column(1), pa.array(texts)], ["__id", "__key", "__left"])
+            texts = [kept_text(t, s) for t, s in zip(common.binary_values(batch, "text"), batch.column(1).to_pylist(), strict=True)]
+            yield pa.RecordBatch.from_arrays([batch.column(0), pa.array(texts)], ["text_key", "left"])
 
-    left = common.arrow_stage(found.join(starts, ["id", "text_key"]).select("id", "text_key", "text", "starts"), run, "__id long, __key long, __left string")
+    left = common.arrow_stage(found.join(starts, ["id", "text_key"]).select("text_key", "starts", "text"), run, "text_key long, left string")
     left = scratch.keep(left, "left")
+    scratch.drop("found", "starts")
     # one row per text: who has it first, and what is left of it there
-    verdicts = firsts.groupBy(F.col("text_key").alias("__key")).agg(F.min("first").alias("__first")).join(left.drop("__id"), "__key", "left")
+    verdicts = keys.firsts.join(left, "text_key", "left").select(F.col("text_key").alias("__key"), F.col("first").alias("__first"), F.col("left").alias("__left"))
     verdicts = scratch.keep(verdicts, "verdicts")
-    rows = docs.withColumns({"__id": identity(), "__key": F.xxhash64("text")}).join(verdicts, "__key")
+    scratch.drop("left", "texts")
+    rows = keys.on(docs.withColumn("__id", identity()), "__own").join(verdicts, F.col("__own") == F.col("__key"))
     copy = (F.col("__first") < F.col("__id")) & (F.size(F.expr(r"regexp_extract_all(text, '[^\\x20\\x09-\\x0D]+', 0)")) >= RUN)
     rows = rows.where(~F.coalesce(copy, F.lit(False)) & (F.col("__left").isNull() | (F.col("__left") != "") | (F.col("__first") < F.col("__id"))))
     changes = {"text": F.coalesce("__left", "text")}
     if "n_chars" in docs.columns:
         changes["n_chars"] = F.when(F.col("__left").isNotNull(), F.length("__left")).otherwise(F.col("n_chars")).cast(docs.schema["n_chars"].dataType)
-    return rows.withColumns(changes).select(*docs.columns)
+    return rows.withColumns(changes)
