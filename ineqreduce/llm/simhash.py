@@ -11,16 +11,16 @@ have at most one each - and if no two have at most one together, all three have
 linked pair meets in a key made of two segments: own against nearby in either segment for
 every two segments, nearby in both for the first two.  Each key's rows are compared with
 its own-key rows bit by bit; what leaves a task is a spanning forest of the links it
-found, so a dense group gives a row per fingerprint and not per pair.  Keys with very many
-own rows are split over several tasks.
+found, so a dense group gives a row per fingerprint and not per pair.  A key with very many
+own rows is split into a grid of tasks, a part of its own rows against a part of its others.
 
 Only different fingerprints take part: equal ones are one class from the start.  Classes
 are joined through connected components.
 
 Defined cases: texts without a word (null ones too) have fingerprint zero and link like any
 other; shorter texts are one shingle; repeated rows are kept; a null id never names a
-component unless nothing else does; other columns are ignored by the query and kept by
-:func:`first_of_each`.
+component unless nothing else does; other columns, whatever their names, are ignored by the
+query and kept by :func:`first_of_each`.
 """
 
 from __future__ import annotations
@@ -40,7 +40,7 @@ from .components import components, forest
 SEED = 42
 MAX_BITS = 3
 SHINGLE = 3
-#: Own rows of a key above which its rows go to several tasks.
+#: Own rows of a key above which its rows go to a grid of tasks.
 HEAVY_KEY = 20_000
 
 #: Fixed value: a generator polynomial of the [23, 12] Golay code.
@@ -247,6 +247,14 @@ def links(classes: DataFrame, heavy_key: int = HEAVY_KEY) -> DataFrame:
     heavy = {r["key"]: -(-r["n"] // heavy_key) for r in counted.where(F.col("n") > heavy_key).collect()}
     shared = spark.sparkContext.broadcast(heavy)
 
+    def grid(key: int, value: np.ndarray, mine: np.ndarray, n: int) -> Iterator[tuple[np.ndarray, ...]]:
+        """Rows of a heavy key in n x n cells: (p, q) compares own rows of part p with all rows of part q."""
+        part = (value % np.uint64(n)).astype(np.int64)
+        for p in range(n):
+            for q in range(n):
+                here = (part == q) | (mine & (part == p))
+                yield np.full(int(here.sum()), key | (1 + p * n + q) << 26), value[here], mine[here] & (part[here] == p)
+
     def expand(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         parts = shared.value
         big = np.array(sorted(parts), np.int64)
@@ -260,9 +268,7 @@ def links(classes: DataFrame, heavy_key: int = HEAVY_KEY) -> DataFrame:
                     extra = [(key[~hot], value[~hot], mine[~hot])]
                     for k in np.unique(key[hot]).tolist():
                         here = np.flatnonzero(key == k)
-                        for p in range(parts[k]):
-                            turn = mine[here] & (value[here] % np.uint64(parts[k]) == p)
-                            extra.append((np.full(len(here), k | (p + 1) << 26), value[here], turn))
+                        extra += grid(k, value[here], mine[here], parts[k])
                     key, value, mine = (np.concatenate(x) for x in zip(*extra, strict=True))
                 yield pa.RecordBatch.from_arrays([pa.array(key), pa.array(value.view(np.int64)), pa.array(mine)], ["key", "fp", "own"])
 
@@ -290,6 +296,7 @@ def op9_simhash_groups(spark: SparkSession, sf_dir: str) -> DataFrame:
     return got.select("doc_id", F.lower(F.lpad(F.hex("__fp"), 16, "0")).alias("fingerprint"), F.col("__component").alias("component_id"))
 
 
+@common.keeps_columns
 def first_of_each(docs: DataFrame) -> DataFrame:
     """One row of each component, with its columns: a row that carries the smallest doc_id and is itself of the component.
 
