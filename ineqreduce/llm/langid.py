@@ -8,7 +8,9 @@ sum of the matrix rows of its n-grams.
 
 Defined cases: null, empty or letterless text is ``und`` with score 0, as is every text
 when there is nothing to learn from; documents without a language are scored but never
-learned from; repeated rows are scored each; null ids are learned from and scored.
+learned from; values of ``lang`` with less than ``MIN_SHARE`` of the documents to learn from
+are not learned; repeated rows are scored each; null ids are learned from and scored; other
+columns, whatever their names, are carried by :func:`known_language`.
 """
 
 from __future__ import annotations
@@ -26,7 +28,9 @@ from pyspark.sql import types as T
 from . import common
 
 UNKNOWN = "und"
-SAMPLE_ROWS = 20_000  # documents to learn from, about; the only bound on learning
+# The bounds on learning: documents to learn from, about, and the least share of them that makes a language.
+SAMPLE_ROWS = 20_000
+MIN_SHARE = 0.002
 BITS = 16
 ORDERS = (1, 2, 3)
 ALPHA = 0.5
@@ -91,7 +95,7 @@ class Model:
         return total, grams
 
 
-def learnable(docs: DataFrame, text_only: bool = False) -> DataFrame:
+def learnable(docs: DataFrame) -> DataFrame:
     """Labelled documents outside the held-out quarter."""
     return docs.where(F.col("lang").isNotNull() & F.col("text").isNotNull() & (common.crc32_of_id() % 4 != 2))
 
@@ -99,7 +103,8 @@ def learnable(docs: DataFrame, text_only: bool = False) -> DataFrame:
 def train(docs: DataFrame, sample_rows: int = SAMPLE_ROWS) -> Model | None:
     spark = docs.sparkSession
     found = learnable(docs)
-    per = {r["lang"]: r["n"] for r in found.groupBy("lang").agg(F.count("*").alias("n")).collect()}  # a row per language
+    whole = found.count()
+    per = {r["lang"]: r["n"] for r in found.groupBy("lang").agg(F.count("*").alias("n")).where(F.col("n") >= MIN_SHARE * whole).collect()}  # 1 / MIN_SHARE rows
     if not per:
         return None
     languages = sorted(per)
@@ -132,7 +137,7 @@ def train(docs: DataFrame, sample_rows: int = SAMPLE_ROWS) -> Model | None:
 
 def predict(docs: DataFrame, model: Model | None, carry: list[str]) -> DataFrame:
     """``carry`` columns of every document with __lang and __score."""
-    shared = docs.sparkSession.sparkContext.broadcast(model)  # languages x 2**BITS floats
+    shared = docs.sparkSession.sparkContext.broadcast(model)  # 1 / MIN_SHARE languages x 2**BITS floats
     schema = T.StructType([docs.schema[c] for c in carry] + list(T.StructType.fromDDL("__lang string, __score double")))
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
@@ -161,12 +166,13 @@ def op10_language_id(spark: SparkSession, sf_dir: str) -> DataFrame:
     return got.select("doc_id", (common.crc32_of_id() % 4 == 2).alias("held_out"), F.col("__lang").alias("lang_pred"), F.col("__score").alias("score"))
 
 
+@common.keeps_columns
 def known_language(docs: DataFrame) -> DataFrame:
     """The documents with a recognised language, or just with a letter if there is nothing to learn from; with their columns."""
     model = train(docs)
     if model is None:
         return lettered(docs)
-    return predict(docs, model, docs.columns).where(F.col("__lang") != UNKNOWN).select(*docs.columns)
+    return predict(docs, model, docs.columns).where(F.col("__lang") != UNKNOWN)
 
 
 def lettered(docs: DataFrame) -> DataFrame:
