@@ -3,13 +3,13 @@
 Features of a text are which hashed words, word pairs and pairs with one word between
 occur in it.  The model learns one document at a time with its own learning rate per
 coordinate; the L1 term leaves few weights other than zero, which are broadcast as a
-dense table of fixed size.  It learns from a bounded sample of labelled documents, at an
-equal quota per label, in an order fixed by a hash; the intercept is then set back to the
-labels' true odds.
+dense table of fixed size.  It learns from a sample of labelled documents that is bounded
+in rows and in bytes, at an equal quota per label, in an order fixed by a hash; the intercept
+is then set back to the labels' true odds.
 
 Defined cases: null and empty texts get the intercept's score; labels without a document,
-null labels and held-out ids are never learned from; a label given twice counts as the
-larger; with nothing to learn from every score is 0; repeated documents are scored each.
+labels other than 0 and 1 (null ones too) and held-out ids are never learned from; a label
+given twice counts as the larger; with nothing to learn from every score is 0; repeated documents are scored each.
 """
 
 from __future__ import annotations
@@ -27,7 +27,8 @@ from pyspark.sql import functions as F
 from . import common
 from .decontaminate import words_of
 
-SAMPLE_ROWS = 16_000  # documents to learn from, about; the only bound on learning
+# The bounds on learning: documents to learn from, about, and MB of their features, which one task holds.
+SAMPLE_ROWS, SAMPLE_MB = 16_000, 192
 BITS = 20
 THRESHOLD = 0.3
 ALPHA, BETA, L1, L2 = 1.0, 1.0, 5.0, 0.1
@@ -85,7 +86,7 @@ class Ftrl:
 
 def _sample(labels: DataFrame, sample_rows: int) -> tuple[DataFrame, list[int]]:
     """Labelled ids by quota, and how many there are of each label in all."""
-    usable = labels.where(F.col("toxic").isNotNull() & F.col("doc_id").isNotNull() & (common.crc32_of_id() % 4 != 2))
+    usable = labels.where(F.col("toxic").isin(0, 1) & F.col("doc_id").isNotNull() & (common.crc32_of_id() % 4 != 2))
     usable = usable.groupBy("doc_id").agg(F.max("toxic").cast("int").alias("label"))
     per = {r["label"]: r["n"] for r in usable.groupBy("label").agg(F.count("*").alias("n")).collect()}  # two rows
     quota, full = sample_rows // 2, 1 << 30
@@ -93,7 +94,7 @@ def _sample(labels: DataFrame, sample_rows: int) -> tuple[DataFrame, list[int]]:
     return usable.where(F.pmod(F.xxhash64("doc_id", F.lit("toxic")), F.lit(full)) < rate * full), [per.get(0, 0), per.get(1, 0)]
 
 
-def train(docs: DataFrame, labels: DataFrame, sample_rows: int = SAMPLE_ROWS) -> dict[int, float] | None:
+def train(docs: DataFrame, labels: DataFrame, sample_rows: int = SAMPLE_ROWS, sample_mb: float = SAMPLE_MB) -> dict[int, float] | None:
     """Non-zero weights by slot."""
     ids, (no, yes) = _sample(labels, sample_rows)
     if not no or not yes:
@@ -107,26 +108,35 @@ def train(docs: DataFrame, labels: DataFrame, sample_rows: int = SAMPLE_ROWS) ->
             yield pa.RecordBatch.from_arrays([batch.column(0), batch.column(1), pa.array(rows, pa.binary())], ["label", "turn", "slots"])
 
     def fit(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        rows = [(np.frombuffer(s, np.uint32), y) for b in batches for y, s in zip(b.column(0).to_pylist(), b.column(2).to_pylist(), strict=True)]
-        model, seen, held = Ftrl(), [0, 0], np.zeros(1 << BITS, np.int32)
-        for at, _ in rows:
-            held[at] += 1
-        rows = [(at[held[at] >= MIN_DOCS], y) for at, y in rows]
-        for epoch in range(EPOCHS):
-            for at, label in rows if epoch % 2 == 0 else reversed(rows):
-                model.learn(at, label)
-        for _, label in rows:
-            seen[label] += 1
-        w = model.weights(np.arange(1 << BITS))
-        if all(seen):
-            w[INTERCEPT] += math.log(yes / no) - math.log(seen[1] / seen[0])
+        w = learned(((np.frombuffer(s, np.uint32), y) for b in batches for y, s in zip(b.column(0).to_pylist(), b.column(2).to_pylist(), strict=True)), no, yes)
         at = np.flatnonzero(w)
         yield pa.RecordBatch.from_arrays([pa.array(at), pa.array(w[at])], ["slot", "w"])
 
-    one = common.arrow_stage(chosen, extract, "label int, turn long, slots binary").repartition(1).sortWithinPartitions("turn", "label")
+    scratch = common.Scratch(docs.sparkSession, "toxicity")
+    rows = scratch.keep(common.arrow_stage(chosen, extract, "label int, turn long, slots binary"), "features")
+    size = rows.agg(F.coalesce(F.sum(F.length("slots")), F.lit(0)).alias("bytes")).first()["bytes"]
+    if size > sample_mb * 2**20:  # long documents: fewer of them, by a hash, alike for both labels
+        rows = rows.where(F.pmod(F.xxhash64("turn", F.lit("bytes")), F.lit(1 << 30)) < int((1 << 30) * sample_mb * 2**20 / size))
+    one = rows.repartition(1).sortWithinPartitions("turn", "label")
     return {r["slot"]: r["w"] for r in common.arrow_stage(one, fit, "slot long, w double").collect()}  # 2**BITS slots at most
 
 
+def learned(rows: Iterator[tuple[np.ndarray, int]], no: int, yes: int) -> np.ndarray:
+    """Weights of all slots from (features, label) in order; ``no`` and ``yes`` are the labels' numbers in the whole."""
+    rows, model, seen, held = list(rows), Ftrl(), [0, 0], np.zeros(1 << BITS, np.int32)
+    for at, label in rows:
+        held[at] += 1
+        seen[label] += 1
+    rows = [(at[held[at] >= MIN_DOCS], y) for at, y in rows]
+    for epoch in range(EPOCHS):
+        for at, label in rows if epoch % 2 == 0 else reversed(rows):
+            model.learn(at, label)
+    w = model.weights(np.arange(1 << BITS))
+    if all(seen):
+        w[INTERCEPT] += math.log(yes / no) - math.log(seen[1] / seen[0])
+    return w
+
+
 def score(docs: DataFrame, weights: dict[int, float] | None) -> DataFrame:
     """doc_id and score of every document."""
     dense = None
