@@ -31,7 +31,7 @@ FEATURES = ("word_length", "symbol_share", "repeat_share", "line_share", "variet
 #: Quantiles of good documents that serve as thresholds, and the cells' number per feature.
 QUANTILES = (0.002, 0.05, 0.5, 0.95, 0.998)
 BINS = len(QUANTILES) + 1
-MIN_PRECISION, MIN_COVER, MAX_RULES = 0.9, 10, 12
+MIN_PRECISION, MIN_COVER = 0.9, 10
 
 
 def statistics(docs: DataFrame) -> DataFrame:
@@ -135,9 +135,9 @@ def _prune(cells: Cells, rule: tuple[Condition, ...]) -> tuple[Condition, ...]:
 
 
 def learn(grow: Cells, prune: Cells) -> list[tuple[Condition, ...]]:
-    """Ordered rules, each a conjunction that marks bad documents."""
+    """Ordered rules, each a conjunction that marks bad documents, until none that holds up is left."""
     rules: list[tuple[Condition, ...]] = []
-    while len(rules) < MAX_RULES:
+    while True:
         rule = _prune(prune, _grow(grow))
         if not rule:
             break
