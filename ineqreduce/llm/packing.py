@@ -36,6 +36,8 @@ from . import common, tokens
 
 CAPACITY = 2048
 SEPARATOR_ID = 0
+#: Segments that are broadcast; there are a few per distinct size.
+BROADCAST_SEGMENTS = 100_000
 
 
 @dataclass
@@ -126,7 +128,7 @@ def lower_bound(counts: dict[int, int], capacity: int) -> int:
 
 
 def plan_packing(counts: dict[int, int], capacity: int = CAPACITY) -> Plan:
-    """Pack a histogram {size: pieces}; work and output depend on distinct sizes only."""
+    """Pack a histogram {size: pieces}; work and the number of segments depend on distinct sizes only."""
     plan, used = Plan(capacity, lower_bound=lower_bound(counts, capacity)), Counter()
 
     def put(size: int, pieces: int, first: int, per: int, offset: int) -> None:
@@ -135,34 +137,39 @@ def plan_packing(counts: dict[int, int], capacity: int = CAPACITY) -> Plan:
 
     left = _Counts(counts)
 
-    def fix(group: tuple[int, ...], times: int) -> None:
-        offset = 0
-        for size, per in Counter(group).items():
+    def fix(group: tuple[int, ...]) -> None:
+        """As often as its pieces last.
+
+        What dominates stays so while pieces go: fewer fit, no pair grows, and the pieces next above b only get
+        larger.  So every fixing ends a size, but for one odd piece of it.
+        """
+        offset, sizes = 0, Counter(group)
+        times = min(left.n[size] // per for size, per in sizes.items())
+        for size, per in sizes.items():
             put(size, times * per, plan.bins, per, offset)
             left.take(size, times * per)
             offset += size * per
         plan.bins += times
 
-    def dominant(w: int) -> tuple[tuple[int, ...], int] | None:
-        """A dominating set with largest piece w, and how many copies may be fixed at once."""
-        room, have = capacity - w, left.n[w]
+    def dominant(w: int) -> tuple[int, ...] | None:
+        """A dominating set that holds a piece w."""
+        room = capacity - w
         left.take(w, 1)
         try:
             fits = left.smallest_fitting(room)
             if not fits:
-                return (w,), have
+                return (w,)
             p = left.largest_at_most(room)
-            pairs = have // 2 if p == w else min(have, left.n[p])
             if fits == 1 or p == room:
-                return (w, p), max(1, pairs if p == room else 1 if p == w else pairs)
+                return (w, p)
             if fits == 2:
                 a, b = left.best_pair(room) or (0, 0)
                 if not a or p >= a + b:
-                    return (w, p), 1
+                    return (w, p)
                 above = left.two_above(b)
                 between = left.n[b] <= 1 and sum(left.n[s] for s in left.sizes if b < s < a) <= 1
                 if p == a and a > b and (between or len(above) < 2 or w + sum(above) > capacity):
-                    return (w, a, b), 1
+                    return (w, a, b)
             return None
         finally:
             if w not in left.n:
@@ -174,7 +181,7 @@ def plan_packing(counts: dict[int, int], capacity: int = CAPACITY) -> Plan:
         again = False
         for w in sorted(left.sizes, reverse=True):
             while w in left.n and (found := dominant(w)):
-                fix(*found)
+                fix(found)
                 again = True
     plan.fixed_bins = plan.bins
 
@@ -216,7 +223,6 @@ def plan_packing(counts: dict[int, int], capacity: int = CAPACITY) -> Plan:
 
 
 
-
 def cut_pieces(docs: DataFrame, tokenizer: str, capacity: int = CAPACITY, keep_ids: bool = False) -> DataFrame:
     """doc_id, piece, start, length, ids_crc32, task, nth (rank among the task's pieces of that length)[, ids]."""
 
@@ -260,7 +266,9 @@ def pack(docs: DataFrame, tokenizer: str | None = None, capacity: int = CAPACITY
     )
     within = (ranked["length"] == segments["length"]) & (F.col("rank") >= F.col("lo")) & (F.col("rank") < F.col("hi"))
     nth = F.col("rank") - F.col("lo")
-    placed = ranked.join(F.broadcast(segments), within).select(  # the plan has a few rows per distinct size
+    if len(plan.segments) <= BROADCAST_SEGMENTS:
+        segments = F.broadcast(segments)
+    placed = ranked.join(segments, within).select(
         "doc_id", "piece", "start", ranked["length"], "ids_crc32",
         (F.col("first_bin") + F.floor(nth / F.col("per"))).cast("long").alias("sequence_id"),
         (F.col("from_offset") + nth % F.col("per") * ranked["length"]).cast("long").alias("offset"),
