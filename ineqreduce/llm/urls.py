@@ -5,11 +5,15 @@ that fits decides.  URLs that no rule fits are judged by what rules or given lab
 similar ones.  Paths are cut into segments, and equal typed paths of a host are counted
 once.  Level by level, segments that vary freely under one parent become a wildcard, and
 branches whose labelled share of blocked pages does not differ from their siblings' by a
-two-proportion test are merged.  A template is rejected where its share of blocked
-labels, smoothed towards its host's and the host's towards the whole, is high.
+two-proportion test are merged.  A template is rejected where its purity, the smoothed share
+of blocked labels, is high.  The fewer labels a template has of its own, the more weight has
+what the same typed paths are on the other hosts of its domain, then what they are on all
+hosts, then its host's share and the share of the whole: ``/de/{n}`` of a host without any
+label is judged by the ``/de/{n}`` of its neighbours.
 
-Rows are counted per host, path and segment before each shuffle; the join of URLs with
-their templates can be split, so one host may hold most rows.
+Rows are counted per host, path and segment before each shuffle; the joins of URLs with
+their templates and of paths with their namesakes can be split, so one host or path may hold
+most rows.
 
 Defined cases: a null URL or one without ``://`` has an empty host and path and is judged
 like any other; a null page_id is kept; repeated rows are judged each; an empty table gives
@@ -31,8 +35,11 @@ MAX_DEPTH = 6
 #: Under one parent: more children than this vary freely, but for those with this share of its rows or other labels.
 MAX_CHILDREN, OWN_BRANCH = 40, 0.05
 SIMILAR_Z = 1.96
-PRIOR_WEIGHT = 10.0
+#: Labels that the next wider share counts as.
+PRIOR_WEIGHT = 4.0
 REJECT_AT = 0.8
+#: Labels of a host's name, from its end, that make up its domain.
+DOMAIN_LABELS = 2
 
 
 @dataclass(frozen=True)
@@ -138,6 +145,46 @@ def _split_off(rows: DataFrame, d: int, scratch: common.Scratch) -> tuple[DataFr
     return told.where("on").select(*rows.columns), told.where("not on").withColumn("template", whole).select(*rows.columns)
 
 
+def _smoothed(blocked: Column, labelled: Column, wider: Column) -> Column:
+    return (blocked + PRIOR_WEIGHT * wider) / (labelled + PRIOR_WEIGHT)
+
+
+def _purity(paths: DataFrame, assigned: DataFrame, scratch: common.Scratch) -> DataFrame:
+    """host, template, share: each template's share of blocked labels, smoothed from the whole inwards."""
+    whole = paths.agg(F.sum("labelled").alias("l"), F.sum("blocked").alias("b")).first()
+    overall = F.lit(((whole["b"] or 0) + 0.0) / whole["l"] if whole["l"] else 0.0)
+    domain = F.substring_index("host", ".", -DOMAIN_LABELS).alias("domain")
+    said = paths.where("labelled > 0")
+    hosts = paths.groupBy("host").agg(_smoothed(F.sum("blocked"), F.sum("labelled"), overall).alias("host_share"))
+    everywhere = said.groupBy("segments").agg(F.sum("labelled").alias("all_l"), F.sum("blocked").alias("all_b"))
+    near = said.groupBy(domain, "segments").agg(F.sum("labelled").alias("near_l"), F.sum("blocked").alias("near_b"))
+    near, everywhere = scratch.keep(near, "near"), scratch.keep(everywhere, "everywhere")
+    told = assigned.withColumn("domain", domain).join(near, ["domain", "segments"], "left").join(everywhere, "segments", "left").na.fill(0, ["all_l", "all_b", "near_l", "near_b"])
+    # a template's namesakes elsewhere: its own labels count once, in the narrowest share
+    sums = told.groupBy("host", "template").agg(
+        F.sum("labelled").alias("l"), F.sum("blocked").alias("b"),
+        F.sum(F.col("near_l") - F.col("labelled")).alias("nl"), F.sum(F.col("near_b") - F.col("blocked")).alias("nb"),
+        F.sum(F.col("all_l") - F.col("near_l")).alias("al"), F.sum(F.col("all_b") - F.col("near_b")).alias("ab"),
+    ).join(hosts, "host")
+    share = F.col("host_share")
+    for b, l in (("ab", "al"), ("nb", "nl"), ("b", "l")):
+        share = _smoothed(F.col(b), F.col(l), share)
+    return sums.select("host", "template", share.alias("share"))
+
+
+def report(pages: DataFrame, rules: tuple[Rule, ...] = RULES, every: int = 5) -> dict[str, int]:
+    """How verdicts without the rules' word compare with it, on the hosts (one in ``every``) that the tree is not told of."""
+    urls = with_rules(parts(pages), rules)
+    left_out = F.pmod(F.xxhash64("host", F.lit("left out")), F.lit(every)) == 0
+    told = urls.withColumn("blocked", F.when(F.col("__said") == "block", 1).when(F.col("__said") == "allow", 0))
+    labels = told.where(F.col("blocked").isNotNull() & ~left_out).select("page_id", "blocked")
+    got = judged(pages, (), labels).select("page_id", F.col("verdict").alias("got"))
+    both = told.where(F.col("blocked").isNotNull() & left_out).select("page_id", "blocked").join(got, "page_id")
+    block = F.col("got") == "block"
+    row = both.agg(F.count("*").alias("pages"), F.sum("blocked").alias("blocked"), F.count_if(block).alias("rejected"), F.count_if(block & (F.col("blocked") == 1)).alias("rightly")).first()
+    return {k: row[k] or 0 for k in ("pages", "blocked", "rejected", "rightly")}
+
+
 def judged(pages: DataFrame, rules: tuple[Rule, ...] = RULES, labels: DataFrame | None = None) -> DataFrame:
     """page_id, host, path, rule, verdict, template, share; ``labels`` (page_id, blocked) add to what rules say."""
     scratch = common.Scratch(pages.sparkSession, "urls")
@@ -151,11 +198,7 @@ def judged(pages: DataFrame, rules: tuple[Rule, ...] = RULES, labels: DataFrame
     paths = urls.groupBy("host", "segments").agg(F.count("*").alias("n"), F.count("__say").alias("labelled"), F.coalesce(F.sum("__say"), F.lit(0)).alias("blocked"))
     paths = scratch.keep(paths, "paths")
     assigned = _grow(paths, scratch)
-    whole = paths.agg(F.sum("labelled").alias("l"), F.sum("blocked").alias("b")).first()
-    overall = ((whole["b"] or 0) + 0.0) / whole["l"] if whole["l"] else 0.0
-    hosts = paths.groupBy("host").agg(((F.sum("blocked") + PRIOR_WEIGHT * overall) / (F.sum("labelled") + PRIOR_WEIGHT)).alias("host_share"))
-    templates = assigned.groupBy("host", "template").agg(F.sum("labelled").alias("l"), F.sum("blocked").alias("b")).join(hosts, "host")
-    templates = templates.select("host", "template", ((F.col("b") + PRIOR_WEIGHT * F.col("host_share")) / (F.col("l") + PRIOR_WEIGHT)).alias("share"))
+    templates = _purity(paths, assigned, scratch)
     verdicts = scratch.keep(assigned.join(templates, ["host", "template"]).select("host", "segments", "template", "share"), "verdicts")
     return urls.join(verdicts, ["host", "segments"]).select(
         "page_id", "host", "path", "rule",
