@@ -42,15 +42,15 @@ def judged(rows, items):
 ITEMS = "item_id long, text string"
 
 
-@pytest.mark.parametrize("block_bytes", [decontaminate.BLOCK_BYTES, 400])
-def test_contamination_against_enumeration(spark, tmp_path, monkeypatch, block_bytes):
+@pytest.mark.parametrize("block_windows", [decontaminate.BLOCK_WINDOWS, 200])
+def test_contamination_against_enumeration(spark, tmp_path, monkeypatch, block_windows):
     rng = random.Random(1)
     items = [(k, " ".join(words(rng, n, 12))) for k, n in enumerate((40, 13, 12, 1, 5, 20))] + [(6, None), (7, ""), (None, "w1 w2"), (3, "w3")]
     rows = odd_rows()
     for k, (_, text) in enumerate(items[:3]):
         rows += [(100 + k, " ".join(words(rng, 15)) + ". " + text.upper() + "! " + " ".join(words(rng, 10))), (110 + k, " ".join(words(rng, 2000)) + " " + text)]
     rows += [(120, " ".join(items[0][1].split()[3:30])), (120, " ".join(items[0][1].split()[3:30])), (121, " ".join(items[0][1].split()[:12]))]
-    monkeypatch.setattr(decontaminate.annotate, "__defaults__", (decontaminate.WINDOW, decontaminate.SHINGLE, block_bytes))
+    monkeypatch.setattr(decontaminate.annotate, "__defaults__", (decontaminate.WINDOW, decontaminate.SHINGLE, block_windows))
     root = table(tmp_path / "t", documents=documents(spark, rows, extra=True), benchmark=spark.createDataFrame(items, ITEMS))
     got = decontaminate.op2_decontaminate(spark, root).select("doc_id", "n_words", "n_hit", "n_items", "items_sha256", "contaminated")
     assert sorted((tuple(r) for r in got.collect()), key=str) == judged(rows, items)
@@ -235,3 +235,56 @@ def test_one_row_of_each_component_stays(spark):
     rows = [(5, a), (5, a), (9, a), (3, b), (5, b), (5, c), (None, a), (None, ""), (None, ""), (7, a)]
     got = simhash.first_of_each(documents(spark, rows, extra=True).repartition(4)).collect()
     assert sorted(((r.doc_id, r.text) for r in got), key=str) == sorted([(5, a), (3, b), (5, c), (None, "")], key=str)
+
+
+# ---- different texts under one key, odd names ----
+
+
+@pytest.mark.parametrize("block_windows", [decontaminate.BLOCK_WINDOWS, 200])
+def test_texts_under_one_id_are_judged_apart(spark, tmp_path, monkeypatch, block_windows):
+    rng = random.Random(8)
+    items = [(k, " ".join(words(rng, n, 12))) for k, n in enumerate((40, 13, 12, 1, 5, 60))]
+    rows = [(1, items[0][1] + " x y"), (1, "three plain words"), (None, items[1][1]), (None, "w1"), (None, None), (1, items[0][1] + " x y"), (2, " ".join(words(rng, 500, 12)))]
+    monkeypatch.setattr(decontaminate.annotate, "__defaults__", (decontaminate.WINDOW, decontaminate.SHINGLE, block_windows))
+    root = table(tmp_path / "t", documents=documents(spark, rows, extra=True), benchmark=spark.createDataFrame(items, ITEMS))
+    got = decontaminate.op2_decontaminate(spark, root).select("doc_id", "n_words", "n_hit", "n_items", "items_sha256", "contaminated")
+    want = judged(rows, items)
+    assert sorted((tuple(r) for r in got.collect()), key=str) == want
+    kept = decontaminate.clean(documents(spark, rows), spark.createDataFrame(items, ITEMS)).collect()
+    assert sorted((r.doc_id, len(ALNUM.findall(r.text or ""))) for r in kept if r.doc_id) == [(i, n) for i, n, *_, bad in want if i and not bad]
+
+
+def test_texts_that_share_a_hash_stay_apart(spark, tmp_path, monkeypatch):
+    from pyspark.sql import functions as F
+
+    # every text of the same first letter gets the same first hash
+    monkeypatch.setattr(substring, "_hashes", lambda: (F.xxhash64(F.coalesce(F.substring("text", 1, 1), F.lit(""))), F.xxhash64(F.lit("second"), "text")))
+    rows = repeated_passages(4)
+    docs = documents(spark, rows, extra=True).repartition(3)
+    root = table(tmp_path / "t", documents=docs)
+    want = without_runs(rows)
+    assert sorted((tuple(r) for r in substring.op3_substring_dedup(spark, root).collect()), key=str) == want
+    assert substring.without_repeats(docs).count() == sum(n == 0 or gone < n for _, n, gone, _ in want)
+
+
+INTERNAL = ("__n_words", "__spans", "__items", "__text", "__row", "__lang", "__score", "__left", "__first", "__key", "__id", "__own", "__clash", "__fp", "__root", "__component", "__n", "other1", "a.b", "text_key", "h1")
+
+
+def test_stages_give_back_columns_of_any_name(spark):
+    from pyspark.sql import functions as F
+
+    from ineqreduce.llm import langid
+
+    rows = repeated_passages(5)
+    docs = documents(spark, rows)
+    for name in INTERNAL:
+        docs = docs.withColumn(name, F.concat(F.lit(f"{name}="), F.coalesce(F.col("doc_id").cast("string"), F.lit("none"))))
+    bench = spark.createDataFrame([(1, "one two three")], ITEMS)
+    for stage in (langid.known_language, simhash.first_of_each, substring.without_repeats, lambda d: decontaminate.clean(d, bench)):
+        got = stage(docs)
+        assert got.columns == docs.columns
+        out = got.collect()
+        assert out
+        for r in out:
+            for name in INTERNAL:
+                assert r[name] == f"{name}={'none' if r.doc_id is None else r.doc_id}"

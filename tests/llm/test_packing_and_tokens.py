@@ -164,3 +164,46 @@ def test_token_files_of_odd_documents(spark, reference, tmp_path):
         at += len(ids)
     want = Counter((i, tuple(reference.encode(t or "", add_special_tokens=False).ids)) for i, t in rows)
     assert want == Counter((r.doc_id, tuple(np.frombuffer(bytes(r.ids), "<u4")[:-1].tolist())) for r in got)
+
+
+# ---- large histograms ----
+
+
+def fewest_bins(sizes, capacity):
+    """By trying every bin for every piece."""
+    sizes, best = sorted(sizes, reverse=True), [len(sizes)]
+
+    def place(k, rooms):
+        if len(rooms) >= best[0]:
+            return
+        if k == len(sizes):
+            best[0] = len(rooms)
+            return
+        for j, room in enumerate(rooms):
+            if room >= sizes[k] and room not in rooms[:j]:
+                place(k + 1, [*rooms[:j], room - sizes[k], *rooms[j + 1 :]])
+        place(k + 1, [*rooms, capacity - sizes[k]])
+
+    place(0, [])
+    return best[0]
+
+
+def test_fixed_sets_keep_the_optimum():
+    rng = random.Random(11)
+    for _ in range(1500):
+        capacity = rng.choice([10, 13, 20])
+        counts = Counter(rng.randint(2, capacity) for _ in range(rng.randint(1, 9)))
+        plan = packing.plan_packing(counts, capacity)
+        left = Counter(counts)
+        for s in plan.segments:
+            if s.first_bin < plan.fixed_bins:
+                left[s.size] -= s.hi - s.lo
+        assert plan.fixed_bins + fewest_bins(list(left.elements()), capacity) == fewest_bins(list(counts.elements()), capacity)
+
+
+def test_segments_follow_sizes_not_pieces():
+    for counts in ({900: 1_000_000, 600: 5_000}, {1024: 1_000_001, 600: 5_000, 1: 3}, {900: 400_000, 700: 5_000, 420: 100_000}, {s: 1_000_000 + s for s in range(1, 2049)}):
+        plan = packing.plan_packing(counts)
+        assert len(plan.segments) <= 8 * len(counts)
+        assert Counter({s: n for s, n in counts.items()}) == sum((Counter({s.size: s.hi - s.lo}) for s in plan.segments), Counter())
+        assert plan.lower_bound <= plan.bins

@@ -418,3 +418,143 @@ def test_branches_differ_below_the_sixth_segment(spark):
     assert len(got) == 800
     assert all(got[k].verdict == "allow" and got[1000 + k].verdict == "block" for k in range(200))
     assert {r.template for i, r in got.items() if i >= 10_000} == {"/a/b/c/d/e/f/{rest}"}
+
+
+# ---- what the methods decide ----
+
+
+def test_labels_other_than_no_and_yes_are_not_learnt(spark, tmp_path):
+    root, rows = toxic_table(spark, tmp_path / "t")
+    docs, labels = spark.read.parquet(f"{root}/documents.parquet"), spark.read.parquet(f"{root}/labels.parquet")
+    odd = spark.createDataFrame([(k, 1, t) for k, t in ((20, 2), (21, -1), (22, 7), (2000, -3))], labels.schema)
+    assert toxicity.train(docs, labels.unionByName(odd)) == toxicity.train(docs, labels)
+    assert toxicity.train(docs, odd) is None
+
+
+def test_the_sample_is_bounded_in_bytes(spark, tmp_path):
+    root, _ = toxic_table(spark, tmp_path / "t")
+    docs, labels = spark.read.parquet(f"{root}/documents.parquet"), spark.read.parquet(f"{root}/labels.parquet")
+    few, all_of_it = toxicity.train(docs, labels, sample_mb=0.1), toxicity.train(docs, labels)
+    assert 0 < len(few) < len(all_of_it)
+
+
+def test_weights_against_a_plain_recursion(spark, tmp_path):
+    """FTRL-proximal written out one coordinate at a time."""
+    root, _ = toxic_table(spark, tmp_path / "t")
+    docs, labels = spark.read.parquet(f"{root}/documents.parquet"), spark.read.parquet(f"{root}/labels.parquet")
+    given = {}
+    for r in labels.collect():
+        if r.doc_id is not None and r.toxic is not None and not held_out(r.doc_id, 4):
+            given[r.doc_id] = max(given.get(r.doc_id, 0), r.toxic)
+    from pyspark.sql import functions as F
+
+    rows = docs.select("doc_id", "text", F.xxhash64("doc_id", "text").alias("turn")).where("doc_id is not null").collect()
+    rows = sorted((r.turn, given[r.doc_id], toxicity.features((r.text or "").encode()).tolist()) for r in rows if r.doc_id in given)
+    seen = Counter(f for *_, fs in rows for f in fs)
+    rows = [(y, [f for f in fs if seen[f] >= toxicity.MIN_DOCS]) for _, y, fs in rows]
+    z, n = Counter(), Counter()
+
+    def weight(f):
+        l1 = 0.0 if f == toxicity.INTERCEPT else toxicity.L1
+        if abs(z[f]) <= l1:
+            return 0.0
+        return -(z[f] - math.copysign(l1, z[f])) / ((toxicity.BETA + math.sqrt(n[f])) / toxicity.ALPHA + toxicity.L2)
+
+    for epoch in range(toxicity.EPOCHS):
+        for y, fs in rows if epoch % 2 == 0 else rows[::-1]:
+            w = {f: weight(f) for f in fs}
+            g = 1 / (1 + math.exp(-max(-35.0, min(35.0, sum(w.values()))))) - y
+            for f in fs:
+                z[f] += g - (math.sqrt(n[f] + g * g) - math.sqrt(n[f])) / toxicity.ALPHA * w[f]
+                n[f] += g * g
+    yes, total = sum(given.values()), len(given)
+    in_sample = sum(y for y, _ in rows)
+    want = {f: weight(f) for f in z}
+    want[toxicity.INTERCEPT] += math.log(yes / (total - yes)) - math.log(in_sample / (len(rows) - in_sample))
+    got = toxicity.train(docs, labels)
+    assert {f for f, w in want.items() if w} == set(got)
+    assert all(math.isclose(got[f], want[f], rel_tol=1e-6) for f in got)
+
+
+def test_rare_language_values_are_not_learnt(spark):
+    rows = [(k, "abc abd" if k % 2 else "xyz xyw", "ab" if k % 2 else "xy", "s", 7) for k in range(3000)] + [(10_000 + k, "abc", f"dirt{k}", "s", 3) for k in range(40)]
+    model = langid.train(spark.createDataFrame(rows, "doc_id long, text string, lang string, source string, n_chars long"))
+    assert model.languages == ["ab", "xy"]
+
+
+def test_matrix_against_plain_counts(spark):
+    rows = [(k, t, lang, "s", 1) for k, (t, lang) in enumerate([("abc", "x"), ("bcd e", "y"), ("ABC", "x"), ("zz", "y")] * 5)]
+    model = langid.train(spark.createDataFrame(rows, "doc_id long, text string, lang string, source string, n_chars long"))
+    learnt = [(t, lang) for k, t, lang, *_ in rows if not held_out(k, 4)]
+    for j, lang in enumerate(["x", "y"]):
+        seen = Counter()
+        for t, own in learnt:
+            if own == lang:
+                points = np.array([ord(c) for c in t.lower()], np.uint32)
+                for order in langid.ORDERS:
+                    seen.update(langid.buckets(points, order).tolist())
+        total = sum(seen.values()) + langid.ALPHA * (1 << langid.BITS)
+        for b in (*seen, 17):
+            assert math.isclose(model.table[j, b], math.log((seen[b] + langid.ALPHA) / total), rel_tol=1e-5)
+        assert math.isclose(model.prior[j], math.log(sum(own == lang for _, own in learnt) / len(learnt)))
+
+
+def test_more_rules_than_a_dozen():
+    bad = [tuple(5 if j == k % 6 else 1 + k // 6 if j == (k + 1) % 6 else 0 for j in range(6)) for k in range(18)]
+    cells = sorted([(c, 40, 0) for c in bad] + [((0,) * 6, 0, 900), ((1, 1, 1, 1, 1, 1), 0, 900)])
+    rules = quality.learn(cells, cells)
+    assert all(any(all(c.holds(b) for c in r) for r in rules) for b in bad)
+    assert not any(all(c.holds(g) for c in r) for r in rules for g in ((0,) * 6, (1,) * 6))
+
+
+def test_hosts_without_labels_follow_their_neighbours(spark):
+    """What a rule blocks on some hosts of a domain is found again on the one that is left out."""
+    rows, given = [], []
+    for h in range(6):
+        for k in range(40):
+            for j, name in enumerate(("ads", "news")):
+                i = 10_000 * h + 1000 * j + k
+                rows.append((i, f"https://h{h}.shop.net/{name}/{k}"))
+                if h < 5:
+                    given.append((i, name == "ads"))
+    rows += [(900_000 + k, f"https://other.example/{'ads' if k % 2 else 'blog'}/{k}") for k in range(40)]
+    got = {r.page_id: r for r in urls.judged(spark.createDataFrame(rows, "page_id long, url string"), labels=spark.createDataFrame(given, "page_id long, blocked boolean")).collect()}
+    assert all((got[50_000 + k].verdict, got[51_000 + k].verdict) == ("block", "allow") for k in range(40))
+    assert {got[900_000 + k].verdict for k in range(0, 40, 2)} == {"allow"}
+    assert {got[900_000 + k].verdict for k in range(1, 40, 2)} == {"block"}  # namesakes on another domain
+
+
+def test_verdicts_of_left_out_hosts(spark):
+    pages = spark.read.parquet("/root/testdata/sf0.1/pages.parquet")
+    got = urls.report(pages)
+    assert got["rightly"] / got["rejected"] >= 0.95
+    assert got["rightly"] / got["blocked"] >= 0.5
+    unlisted = urls.op5_url_templates(spark, "/root/testdata/sf0.1").where("rule is null").groupBy("verdict").count().collect()
+    assert {r.verdict for r in unlisted} == {"allow", "block"}
+
+
+def test_shares_against_plain_sums(spark):
+    """Each template's share from the labels of its paths, their namesakes, its host and the whole."""
+    rng = random.Random(3)
+    rows, given = [], []
+    for i in range(600):
+        rows.append((i, f"https://{rng.choice(['a.x.net', 'b.x.net', 'c.y.net', 'd.y.net'])}/{rng.choice(['p', 'q', 'r'])}/{i}"))
+        if rng.random() < 0.5:
+            given.append((i, rng.random() < (0.9 if "/p/" in rows[-1][1] else 0.1)))
+    got = urls.judged(spark.createDataFrame(rows, "page_id long, url string"), rules=(), labels=spark.createDataFrame(given, "page_id long, blocked boolean")).collect()
+    label = dict(given)
+    place = {r.page_id: (r.host, r.host.split(".", 1)[1], r.path.split("/")[1]) for r in got}
+    template = {r.page_id: (r.host, r.template) for r in got}
+
+    def smooth(ids, wider):
+        return (sum(label[i] for i in ids) + urls.PRIOR_WEIGHT * wider) / (len(ids) + urls.PRIOR_WEIGHT)
+
+    for r in got:
+        names = {place[i][2] for i in place if template[i] == template[r.page_id]}
+        host, domain, _ = place[r.page_id]
+        share = smooth([i for i in label if place[i][0] == host], sum(label.values()) / len(label))
+        share = smooth([i for i in label if place[i][1] != domain and place[i][2] in names], share)
+        share = smooth([i for i in label if place[i][1] == domain and place[i][0] != host and place[i][2] in names], share)
+        share = smooth([i for i in label if template[i] == template[r.page_id]], share)
+        assert math.isclose(r.share, share, rel_tol=1e-9)
+        assert r.verdict == ("block" if share >= urls.REJECT_AT else "allow")
