@@ -1,20 +1,25 @@
 """Language-model scoring by context-tree weighting over bytes.
 
 A byte is eight binary decisions, each coded given the decisions before it and a context
-of up to three preceding bytes.  Every node of the binary context tree has a
-Krichevsky-Trofimov estimate from its own counts; weighting mixes them over all depths:
-the weight of a node against its children is the usual ratio of what each would have paid
-for the training text.  All counts come from four-byte windows of every training text (a
-text starts after three zero bytes and ends with a byte that UTF-8 never has), summed
-over the corpus.
-
-The tree that is broadcast has a bounded number of nodes: the deepest contexts with most
-text get nodes of their own, and for every shorter context what is left shares one more
-node, so that the leaves still cover every context and the code stays a proper one.  The
-result is a table of log probabilities (leaf x byte) and a map from three bytes to leaf.
-
-The unigram base score needs every training token's count.  The most frequent tokens are
-broadcast; counts of the others meet their documents in a join by token.
+of up to ``DEPTH`` preceding bytes.  Every node of the binary context trees has a
+Krichevsky-Trofimov estimate from its own counts; weighting mixes them over all depths: the
+weight of a node against its children is the usual ratio of what each would have paid for
+the training text.  A text starts after ``DEPTH`` zero bytes and ends with a byte that UTF-8
+never has.
+
+The tree is exact and grows with the corpus: every context that occurs has its nodes.
+
+1. *Windows*: each byte with its context is one number; tasks add up equal ones before the
+   shuffle.  Windows of texts that are only scored take part with a count of zero.
+2. *Subtrees*: windows are dealt out by the three bytes nearest to the coded one.  Each such
+   subtree is weighted by itself, from its deepest contexts up; its windows keep what it
+   predicts for their eight decisions, and its nodes' code lengths are added up per two bytes.
+3. *Top*: what is above, 65,536 contexts of 255 nodes at most, is weighted on the driver and
+   broadcast, and gives every window its log probability.
+
+Scoring looks windows up.  The most used ones are broadcast as a hash table of fixed size;
+the others meet their documents in a join, as tokens outside the most frequent ones do for
+the unigram base score.  Both sizes bear on speed alone.
 
 Defined cases: null text is empty and is one end token; a null id trains as crc32 of the
 empty text says; with no training rows the base and model scores are those of no counts;
@@ -26,7 +31,7 @@ from __future__ import annotations
 import math
 from collections import Counter
 from collections.abc import Iterator
-from itertools import chain
+from itertools import repeat
 
 import numpy as np
 import pyarrow as pa
@@ -35,14 +40,15 @@ from pyspark.sql import functions as F
 
 from . import common
 
-DEPTH = 3
+DEPTH = 5
+#: Bytes nearest to the coded one that make a subtree.
+SUBTREE = 3
 END = b"\xff"
-PAD = b"\0\0\0"
-#: Nodes of their own: contexts of three bytes and of two.
-DEEP_NODES, MIDDLE_NODES = 40_960, 12_288
-#: Most frequent tokens whose counts are broadcast; the rest is joined.
-BROADCAST_TOKENS = 50_000
+#: Most frequent tokens, and most used windows, that are broadcast; the rest is joined.
+BROADCAST_TOKENS, BROADCAST_WINDOWS = 50_000, 1 << 20
 _FLUSH = 400_000
+#: Windows that a task adds up, or weighs, at a time.
+_HELD = 4_000_000
 
 
 def lowered(text: bytes | None) -> bytes:
@@ -50,56 +56,87 @@ def lowered(text: bytes | None) -> bytes:
 
 
 def windows(texts: list[bytes]) -> tuple[np.ndarray, np.ndarray]:
-    """Each byte with the three before it as one number (the byte lowest), and where texts begin and end."""
-    joined = np.frombuffer(b"".join(chain.from_iterable((PAD, t, END) for t in texts)), np.uint8).astype(np.uint32)
-    sizes = np.array([len(t) + 4 for t in texts], np.int64)
-    ends = np.cumsum(sizes)
-    if not len(joined):
-        return joined, np.zeros(1, np.int64)
+    """Each byte (lowest) with the bytes before it (the nearest one highest) as a number; where texts begin and end."""
+    pad = bytes(DEPTH)
+    joined = np.frombuffer(b"".join(pad + t + END for t in texts), np.uint8).astype(np.int64)
+    sizes = np.array([len(t) + DEPTH + 1 for t in texts], np.int64)
+    firsts = np.cumsum(sizes) - sizes
     code = joined.copy()
     for k in range(1, DEPTH + 1):
-        code[k:] |= joined[:-k] << np.uint32(8 * k)
+        code[k:] |= joined[:-k] << (8 * (DEPTH + 1 - k))
     own = np.ones(len(code), bool)
-    for k in range(len(PAD)):
-        own[ends - sizes + k] = False
-    return code[own], np.concatenate([[0], np.cumsum(sizes - 3)])
+    for k in range(DEPTH):
+        own[firsts + k] = False
+    return code[own], np.concatenate([[0], np.cumsum(sizes - DEPTH)])
 
 
 # ---- counting ----
 
 
+class Tally:
+    """Distinct windows with how often each was learnt from and used."""
+
+    def __init__(self):
+        self.parts: list[tuple[np.ndarray, ...]] = []
+        self.held = 0
+
+    def add(self, code: np.ndarray, learn: bool) -> None:
+        key, n = np.unique(code, return_counts=True)
+        self.parts.append((key, n if learn else np.zeros_like(n), n))
+        self.held += len(key)
+        if self.held > _HELD:
+            self.merge()
+
+    def merge(self) -> None:
+        if len(self.parts) > 1:
+            key, at = np.unique(np.concatenate([p[0] for p in self.parts]), return_inverse=True)
+            n, uses = (np.bincount(at, np.concatenate([p[k] for p in self.parts]), len(key)).astype(np.int64) for k in (1, 2))
+            self.parts = [(key, n, uses)]
+        self.held = sum(len(p[0]) for p in self.parts)
+
+
 def _counts(docs: DataFrame) -> DataFrame:
-    """kind (0: token hash, 1: window), key, n, pre-added by task."""
+    """kind (0: hash of a training token, 1: window), key, n in training texts, uses in all texts."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         from xxhash import xxh64_intdigest
 
-        tokens: Counter = Counter()
-        codes: list[np.ndarray] = []
-        held = 0
+        tokens, tally = Counter(), Tally()
 
         def flush() -> Iterator[pa.RecordBatch]:
+            tally.merge()
+            for key, n, uses in tally.parts:
+                yield pa.RecordBatch.from_arrays([pa.array(np.ones(len(key), np.int8)), pa.array(key), pa.array(n), pa.array(uses)], names)
             if tokens:
                 key = np.fromiter(map(xxh64_intdigest, tokens), np.uint64, len(tokens)).view(np.int64)
-                n = np.fromiter(tokens.values(), np.int64, len(tokens))
-                yield pa.RecordBatch.from_arrays([pa.array(np.zeros(len(key), np.int8)), pa.array(key), pa.array(n)], ["kind", "key", "n"])
-            if codes:
-                key, n = np.unique(np.concatenate(codes), return_counts=True)
-                yield pa.RecordBatch.from_arrays([pa.array(np.ones(len(key), np.int8)), pa.array(key.astype(np.int64)), pa.array(n)], ["kind", "key", "n"])
+                n = pa.array(np.fromiter(tokens.values(), np.int64, len(tokens)))
+                yield pa.RecordBatch.from_arrays([pa.array(np.zeros(len(key), np.int8)), pa.array(key), n, n], names)
 
         for batch in common.small_slices(batches, "text"):
+            held_out = np.asarray(batch.column(0).to_numpy(zero_copy_only=False), bool)
             texts = [lowered(t) for t in common.binary_values(batch, "text")]
-            for t in texts:
-                tokens.update(t.split())
-            tokens[END] += len(texts)
-            codes.append(windows(texts)[0])
-            held += len(codes[-1])
-            if len(tokens) > _FLUSH or held > 40_000_000:
-                yield from flush()
-                tokens, codes, held = Counter(), [], 0
+            for learn in (True, False):
+                some = [t for t, out in zip(texts, held_out.tolist(), strict=True) if out != learn]
+                if some:
+                    tally.add(windows(some)[0], learn)
+                if learn and some:
+                    for t in some:
+                        tokens.update(t.split())
+                    tokens[END] += len(some)
+            if len(tokens) > _FLUSH or tally.held > _HELD // 2:
+                tally.merge()
+                if len(tokens) > _FLUSH or tally.held > _HELD // 2:
+                    yield from flush()
+                    tokens, tally = Counter(), Tally()
         yield from flush()
 
-    return common.arrow_stage(docs.select("text"), run, "kind tinyint, key long, n long").groupBy("kind", "key").agg(F.sum("n").alias("n"))
+    names = ["kind", "key", "n", "uses"]
+    rows = common.arrow_stage(docs.select(held_out(), "text"), run, "kind tinyint, key long, n long, uses long")
+    return rows.groupBy("kind", "key").agg(F.sum("n").alias("n"), F.sum("uses").alias("uses"))
+
+
+def held_out():
+    return (common.crc32_of_id() % 7 == 2).alias("held_out")
 
 
 # ---- the weighted tree ----
@@ -114,154 +151,213 @@ def _lgamma(x: np.ndarray) -> np.ndarray:
     return (y - 0.5) * np.log(y) - y + 0.5 * math.log(2 * math.pi) + 1 / (12 * y) - 1 / (360 * y**3) + 1 / (1260 * y**5) - shift
 
 
-def _bits(counts: np.ndarray) -> np.ndarray:
-    """(rows, 255, 2): zeros and ones at each inner node of the byte's binary tree."""
-    rows = len(counts)
-    return np.concatenate([counts.reshape(rows, 1 << d, 2, 128 >> d).sum(3) for d in range(8)], axis=1)
+def _log_kt(zeros: np.ndarray, ones: np.ndarray) -> np.ndarray:
+    """Log probability that the Krichevsky-Trofimov estimator gives to so many zeros and ones."""
+    return _lgamma(zeros + 0.5) + _lgamma(ones + 0.5) - _lgamma(zeros + ones + 1) - math.log(math.pi)
 
 
-def _log_kt(ab: np.ndarray) -> np.ndarray:
-    """Log probability that the Krichevsky-Trofimov estimator gives to a zeros and b ones."""
-    a, b = ab[..., 0], ab[..., 1]
-    return _lgamma(a + 0.5) + _lgamma(b + 0.5) - _lgamma(a + b + 1) - math.log(math.pi)
+def _kt_one(zeros: np.ndarray, ones: np.ndarray) -> np.ndarray:
+    """Probability of a one next."""
+    return (ones + 0.5) / (zeros + ones + 1)
+
+
+def _weigh(own: np.ndarray, below: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+    """Log of the half-half mixture of a node's own estimate and its children's, and the own one's share in it."""
+    pay = np.logaddexp(own, below) + _HALF
+    return pay, np.exp(own + _HALF - pay)
+
+
+class Levels:
+    """Windows of whole subtrees, sorted, and the contexts above them down to ``top`` bytes."""
+
+    def __init__(self, key: np.ndarray, n: np.ndarray, top: int):
+        context, byte, count = key >> 8, key & 255, n.astype(np.float64)
+        self.rows = [(context, byte, count)]  # deepest first
+        self.up: list[np.ndarray] = []
+        for _ in range(DEPTH - top):
+            gram, up = np.unique((context >> 8) << 8 | byte, return_inverse=True)
+            context, byte, count = gram >> 8, gram & 255, np.bincount(up, count)
+            self.rows.append((context, byte, count))
+            self.up.append(up)
+
+    def weigh(self, decision: int) -> tuple[np.ndarray, tuple[np.ndarray, ...]]:
+        """What the subtrees predict for a one at this decision of each window; of their roots: context, node, zeros, ones, pay."""
+        nodes, first, zeros, ones = [], [], [], []
+        for context, byte, count in self.rows:
+            prefix, bit = byte >> (8 - decision), (byte >> (7 - decision)) & 1
+            new = np.ones(len(byte), bool)
+            new[1:] = (context[1:] != context[:-1]) | (prefix[1:] != prefix[:-1])
+            nodes.append(np.cumsum(new) - 1)
+            first.append(np.flatnonzero(new))
+            ones.append(np.bincount(nodes[-1], count * bit, len(first[-1])))
+            zeros.append(np.bincount(nodes[-1], count * (1 - bit), len(first[-1])))
+        pay, stay, parent = _log_kt(zeros[0], ones[0]), [np.ones(len(first[0]))], []
+        for k in range(1, len(self.rows)):
+            parent.append(nodes[k][self.up[k - 1][first[k - 1]]])
+            pay, share = _weigh(_log_kt(zeros[k], ones[k]), np.bincount(parent[-1], pay, len(first[k])))
+            stay.append(share)
+        said, rest = stay[-1] * _kt_one(zeros[-1], ones[-1]), 1 - stay[-1]
+        for k in range(len(self.rows) - 2, -1, -1):
+            said = said[parent[k]] + rest[parent[k]] * stay[k] * _kt_one(zeros[k], ones[k])
+            rest = rest[parent[k]] * (1 - stay[k])
+        context, byte, _ = self.rows[-1]
+        node = (1 << decision) - 1 + (byte[first[-1]] >> (8 - decision))
+        return said[nodes[0]], (context[first[-1]], node, zeros[-1], ones[-1], pay)
+
+
+def _weighed(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+    """Sorted windows of whole subtrees to windows with predictions, and sums per node of the contexts one byte shorter."""
+
+    def solve(key: np.ndarray, n: np.ndarray, uses: np.ndarray) -> Iterator[pa.RecordBatch]:
+        levels = Levels(key, n, SUBTREE)
+        said, roots = zip(*(levels.weigh(j) for j in range(8)), strict=True)
+        size, none = len(key), pa.nulls(len(key), pa.float64())
+        flat = pa.array(np.stack(said, axis=1).astype(np.float32).reshape(-1))
+        lists = pa.ListArray.from_arrays(pa.array(np.arange(0, 8 * size + 1, 8, dtype=np.int32)), flat)
+        yield pa.RecordBatch.from_arrays([pa.array(np.ones(size, bool)), pa.array(key), pa.array(uses), lists, none, none, none], names)
+        context, node, *sums = (np.concatenate(x) for x in zip(*roots, strict=True))
+        above, at = np.unique((context >> 8) << 8 | node, return_inverse=True)
+        sums = [pa.array(np.bincount(at, x)) for x in sums]
+        yield pa.RecordBatch.from_arrays([pa.array(np.zeros(len(above), bool)), pa.array(above), pa.nulls(len(above), pa.int64()), pa.nulls(len(above), lists.type), *sums], names)
+
+    names = ["window", "key", "uses", "said", "zeros", "ones", "below"]
+    held: list[tuple[np.ndarray, ...]] = []
+    many, root = 0, 8 * (DEPTH + 1 - SUBTREE)
+    for batch in batches:
+        if not batch.num_rows:
+            continue
+        held.append(tuple(np.asarray(c) for c in batch.columns))
+        many += batch.num_rows
+        if many >= _HELD // 8:
+            key, n, uses = (np.concatenate(x) for x in zip(*held, strict=True))
+            cut = int(np.searchsorted(key, key[-1] >> root << root))  # the last subtree may go on
+            if cut:
+                yield from solve(key[:cut], n[:cut], uses[:cut])
+            held, many = [(key[cut:], n[cut:], uses[cut:])], len(key) - cut
+    if held:
+        yield from solve(*(np.concatenate(x) for x in zip(*held, strict=True)))
+
+
+class Top:
+    """Contexts shorter than a subtree's root: what they say at each node, and the share left to what is below."""
+
+    def __init__(self, key: np.ndarray, zeros: np.ndarray, ones: np.ndarray, below: np.ndarray):
+        """Nodes (context << 8 | node) one byte above the subtrees, with the sum of what is paid below."""
+        order = np.argsort(key)
+        key, zeros, ones, below = key[order], zeros[order], ones[order], below[order]
+        steps = []
+        for depth in range(SUBTREE - 1, -1, -1):
+            pay, stay = _weigh(_log_kt(zeros, ones), below)
+            above, at = np.unique((key >> 16) << 8 | (key & 255), return_inverse=True)
+            steps.append((key, stay, _kt_one(zeros, ones), at))
+            key, (zeros, ones, below) = above, (np.bincount(at, x, len(above)) for x in (zeros, ones, pay))
+        said, rest = np.zeros(len(key)), np.ones(len(key))
+        for own, stay, one, at in reversed(steps):
+            said, rest = said[at] + rest[at] * stay * one, rest[at] * (1 - stay)
+            self.key = own
+        self.said, self.rest = said, rest
+
+    def logs(self, key: np.ndarray, said: np.ndarray) -> np.ndarray:
+        """log10 probability of each window's byte from what its subtree says of the eight decisions."""
+        context, byte, out = key >> (8 * (DEPTH + 2 - SUBTREE)), key & 255, np.zeros(len(key))
+        for j in range(8):
+            at = np.searchsorted(self.key, context << 8 | ((1 << j) - 1 + (byte >> (8 - j))))
+            one = self.said[at] + self.rest[at] * said[:, j]
+            out += np.log10(np.where((byte >> (7 - j)) & 1, one, 1 - one))
+        return out
+
+
+def fit(counts: DataFrame, scratch: common.Scratch) -> DataFrame:
+    """key, uses, log (log10 probability) of every window."""
+    sorted_windows = counts.where("kind = 1").select("key", "n", "uses").repartition(F.shiftright("key", 8 * (DEPTH + 1 - SUBTREE))).sortWithinPartitions("key")
+    schema = "window boolean, key long, uses long, said array<float>, zeros double, ones double, below double"
+    weighed = scratch.keep(common.arrow_stage(sorted_windows, _weighed, schema), "weighed")
+    sums = weighed.where("not window").groupBy("key").agg(*[F.sum(c).alias(c) for c in ("zeros", "ones", "below")]).toArrow()  # 65,536 contexts of 255 nodes at most
+    shared = counts.sparkSession.sparkContext.broadcast(Top(*(np.asarray(sums[c]) for c in ("key", "zeros", "ones", "below"))))
 
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        top = shared.value
+        for batch in batches:
+            if batch.num_rows:
+                key = np.asarray(batch.column(0))
+                said = np.asarray(batch.column(2).flatten()).reshape(-1, 8).astype(np.float64)
+                yield pa.RecordBatch.from_arrays([batch.column(0), batch.column(1), pa.array(top.logs(key, said))], ["key", "uses", "log"])
 
-def _kt_one(ab: np.ndarray) -> np.ndarray:
-    """Probability of a one next."""
-    return (ab[..., 1] + 0.5) / (ab[..., 0] + ab[..., 1] + 1)
-
-
-_NODE = np.array([[(1 << d) - 1 + (byte >> (8 - d)) for d in range(8)] for byte in range(256)])
-_BIT = np.array([[(byte >> (7 - d)) & 1 for d in range(8)] for byte in range(256)], bool)
-
-
-def _byte_logs(one: np.ndarray) -> np.ndarray:
-    """(rows, 256) log10 probabilities of bytes from the nodes' probabilities of a one."""
-    picked = one[:, _NODE]
-    return np.log10(np.where(_BIT, picked, 1 - picked)).sum(2).astype(np.float32)
-
-
-class Tree:
-    """Leaves' log10 probabilities and the leaf of each context.
-
-    Contexts are numbers with the nearest byte lowest.  Leaf order: contexts of three
-    bytes with a node, then the rest of each two-byte context, then the rest of each byte.
-    """
-
-    def __init__(self, deep: np.ndarray, deep_counts: np.ndarray, middle: np.ndarray, middle_counts: np.ndarray, byte_counts: np.ndarray):
-        """Sorted contexts with (rows, 256) next-byte counts; every deep context's two-byte suffix is in ``middle``."""
-        self.deep, self.middle = deep, middle
-        parent = np.searchsorted(middle, deep & 0xFFFF)
-        rest2 = middle_counts.copy()
-        np.subtract.at(rest2, parent, deep_counts)
-        rest1 = byte_counts.copy()
-        np.subtract.at(rest1, middle & 0xFF, middle_counts)
-        # upwards: what each subtree pays for its training text
-        below = np.zeros((len(middle), 255))
-        for at in range(0, len(deep), 4096):
-            part = slice(at, at + 4096)
-            np.add.at(below, parent[part], _log_kt(_bits(deep_counts[part]).astype(np.float64)))
-        below += self._by_part(rest2, _log_kt)
-        own2 = self._by_part(middle_counts, _log_kt)
-        pay2, stay2 = self._weigh(own2, below)
-        below1 = np.zeros((256, 255))
-        np.add.at(below1, middle & 0xFF, pay2)
-        below1 += _log_kt(_bits(rest1).astype(np.float64))
-        pay1, stay1 = self._weigh(_log_kt(_bits(byte_counts).astype(np.float64)), below1)
-        root_counts = byte_counts.sum(0, keepdims=True)
-        _, stay0 = self._weigh(_log_kt(_bits(root_counts).astype(np.float64)), pay1.sum(0, keepdims=True))
-        # downwards: mix each leaf's estimate with those of its suffixes
-        at0 = stay0 * _kt_one(_bits(root_counts))
-        at1 = stay1 * _kt_one(_bits(byte_counts))
-        self.logs = np.empty((len(deep) + len(middle) + 256, 256), np.float32)
-
-        def fill(first: int, leaf: np.ndarray, two: np.ndarray | None, one: np.ndarray) -> None:
-            for at in range(0, len(leaf), 4096):
-                p = _kt_one(_bits(leaf[at : at + 4096]))
-                if two is not None:
-                    m = two[at : at + 4096]
-                    p = stay2[m] * _kt_one(_bits(middle_counts[m])) + (1 - stay2[m]) * p
-                b = one[at : at + 4096]
-                p = at0 + (1 - stay0) * (at1[b] + (1 - stay1[b]) * p)
-                self.logs[first + at : first + at + len(p)] = _byte_logs(p)
-
-        fill(0, deep_counts, parent, deep & 0xFF)
-        fill(len(deep), rest2, np.arange(len(middle)), middle & 0xFF)
-        fill(len(deep) + len(middle), rest1, None, np.arange(256))
-
-    @staticmethod
-    def _by_part(counts: np.ndarray, f) -> np.ndarray:
-        return np.concatenate([np.zeros((0, 255)), *(f(_bits(counts[at : at + 4096]).astype(np.float64)) for at in range(0, len(counts), 4096))])
-
-    @staticmethod
-    def _weigh(own: np.ndarray, below: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
-        """Log of the half-half mixture, and the share of the node's own estimate in it."""
-        pay = np.logaddexp(own, below) + _HALF
-        return pay, np.exp(own + _HALF - pay)
-
-    def leaf_map(self) -> np.ndarray:
-        """Three bytes to leaf, two bytes a context."""
-        leaf = np.arange(256, dtype=np.uint16) + np.uint16(len(self.deep) + len(self.middle))
-        two = np.tile(leaf, 256)
-        two[self.middle] = np.arange(len(self.middle)) + len(self.deep)
-        three = np.tile(two, 256)
-        three[self.deep] = np.arange(len(self.deep))
-        return three
-
-
-_maps: dict[int, np.ndarray] = {}
-
-
-def tree_scores(tree: Tree, texts: list[bytes], tag: int) -> np.ndarray:
-    if tag not in _maps:
-        _maps.clear()
-        _maps[tag] = tree.leaf_map()
-    code, starts = windows(texts)
-    leaf = _maps[tag][code >> np.uint32(8)].astype(np.int64)
-    logs = tree.logs.reshape(-1)[(leaf << 8) | (code & np.uint32(255))]
-    return np.add.reduceat(logs, starts[:-1], dtype=np.float64) if len(texts) else np.zeros(0)
-
-
-def _by_context(rows: pa.Table) -> tuple[np.ndarray, np.ndarray]:
-    """Sorted contexts and their (rows, 256) counts of next bytes from (context, byte, n)."""
-    context, at = np.unique(np.asarray(rows["context"]), return_inverse=True)
-    counts = np.zeros((len(context), 256))
-    counts[at, np.asarray(rows["byte"])] = np.asarray(rows["n"])
-    return context, counts
-
-
-def fit(counts: DataFrame) -> Tree:
-    """The tree from summed windows; as many contexts as there are nodes reach the driver."""
-    grams = counts.where("kind = 1").select((F.col("key") % 256).cast("int").alias("byte"), F.shiftrightunsigned("key", 8).alias("context"), "n")
-
-    def level(width: int) -> DataFrame:
-        return grams.groupBy((F.col("context") % (1 << width)).alias("context"), "byte").agg(F.sum("n").alias("n"))
-
-    def top(table: DataFrame, nodes: int) -> pa.Table:
-        best = table.groupBy("context").agg(F.sum("n").alias("all")).orderBy(F.desc("all"), "context").limit(nodes)
-        return table.join(F.broadcast(best.select("context")), "context").select("context", "byte", "n").toArrow()
-
-    middle, middle_counts = _by_context(top(level(16), MIDDLE_NODES))
-    deep, deep_counts = _by_context(top(level(24), DEEP_NODES))
-    inside = np.isin(deep & 0xFFFF, middle)
-    one, one_counts = _by_context(level(8).toArrow())
-    byte_counts = np.zeros((256, 256))
-    byte_counts[one] = one_counts
-    return Tree(deep[inside], deep_counts[inside], middle, middle_counts, byte_counts)
+    logs = scratch.keep(common.arrow_stage(weighed.where("window").select("key", "uses", "said"), run, "key long, uses long, log double"), "logs")
+    scratch.drop("weighed")
+    return logs
 
 
 # ---- scoring ----
 
 
-def _score(docs: DataFrame, tree: Tree, frequent: dict[bytes, int], tag: int) -> DataFrame:
-    """row, doc_id, held_out, n_tokens, score, sums over frequent tokens, and the other tokens' hashes."""
-    shared = docs.sparkSession.sparkContext.broadcast((tree, frequent))
+class Lookup:
+    """Open addressing for whole numbers (none below zero) with a value each."""
+
+    def __init__(self, key: np.ndarray, value: np.ndarray):
+        self.bits = max(4, int(3 * len(key)).bit_length())
+        self.key, self.value = np.full(1 << self.bits, -1, np.int64), np.zeros(1 << self.bits, np.float32)
+        self.steps, slot = 0, self._slot(key)
+        while len(key):
+            slot &= (1 << self.bits) - 1
+            free = np.flatnonzero(self.key[slot] < 0)
+            _, one = np.unique(slot[free], return_index=True)  # one for each free slot
+            taken = free[one]
+            self.key[slot[taken]], self.value[slot[taken]] = key[taken], value[taken]
+            left = np.ones(len(key), bool)
+            left[taken] = False
+            key, value, slot = key[left], value[left], slot[left] + 1
+            self.steps += 1
+
+    def _slot(self, key: np.ndarray) -> np.ndarray:
+        return ((key.view(np.uint64) * np.uint64(0x9E3779B97F4A7C15)) >> np.uint64(64 - self.bits)).astype(np.int64)
+
+    def find(self, key: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+        """Values, zero where a key is not here, and the places of those that are not."""
+        slot = self._slot(key)
+        hit = self.key[slot] == key
+        out = np.where(hit, self.value[slot], np.float32(0))
+        left = np.flatnonzero(~hit)
+        for _ in range(self.steps - 1):
+            if not len(left):
+                break
+            slot = (slot if len(slot) == len(left) else slot[left]) + 1 & (1 << self.bits) - 1
+            hit = self.key[slot] == key[left]
+            out[left[hit]] = self.value[slot[hit]]
+            left, slot = left[~hit], slot[~hit]
+        return out, left
+
+
+_lookups: dict[str, Lookup] = {}
+
+
+def _lookup(tag: str, key: np.ndarray, value: np.ndarray) -> Lookup:
+    """One table per worker process and run."""
+    if tag not in _lookups:
+        _lookups.clear()
+        _lookups[tag] = Lookup(key, value)
+    return _lookups[tag]
+
+
+def _most(table: DataFrame, by: str, many: int) -> tuple[pa.Table, DataFrame]:
+    """The ``many`` rows of largest ``by``, and the other rows."""
+    best = table.orderBy(F.desc(by), "key").limit(many).toArrow()
+    if best.num_rows < many:
+        return best, table.where("false")
+    last, key = best[by][-1].as_py(), best["key"][-1].as_py()
+    return best, table.where((F.col(by) < last) | ((F.col(by) == last) & (F.col("key") > key)))
+
+
+def _score(docs: DataFrame, tag: str, frequent: dict[int, int], key: np.ndarray, value: np.ndarray) -> DataFrame:
+    """row, doc_id, held_out, n_tokens, sums over frequent tokens and windows, and the other tokens' hashes and windows."""
+    shared = docs.sparkSession.sparkContext.broadcast((frequent, key, value))  # BROADCAST_TOKENS and BROADCAST_WINDOWS
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         from pyspark import TaskContext
         from xxhash import xxh64_intdigest
 
-        own, known = shared.value
+        known, *arrays = shared.value
+        table = _lookup(tag, *arrays)
         row = TaskContext.get().partitionId() << 33
         for batch in common.small_slices(batches, "text"):
             texts = [lowered(t) for t in common.binary_values(batch, "text")]
@@ -269,24 +365,25 @@ def _score(docs: DataFrame, tree: Tree, frequent: dict[bytes, int], tag: int) ->
             for t in texts:
                 words = t.split()
                 words.append(END)
-                n = np.fromiter(map(known.get, map(xxh64_intdigest, words), _zeros), np.int64, len(words))
+                n = np.fromiter(map(known.get, map(xxh64_intdigest, words), repeat(0)), np.int64, len(words))
                 seen = n > 0
                 total.append(len(words))
                 many.append(int(seen.sum()))
                 logs.append(float(np.log10(n[seen] + 1.0).sum()))
                 rare.append(np.fromiter((xxh64_intdigest(words[k]) for k in np.flatnonzero(~seen).tolist()), np.uint64, len(words) - many[-1]).view(np.int64))
+            code, starts = windows(texts)
+            found, missing = table.find(code)
+            edges = np.searchsorted(missing, starts).astype(np.int32)
             offsets = np.cumsum([0] + [len(r) for r in rare]).astype(np.int32)
             yield pa.RecordBatch.from_arrays(
-                [pa.array(np.arange(row, row + len(texts))), batch.column(0), batch.column(1), pa.array(total, pa.int64()), pa.array(tree_scores(own, texts, tag)), pa.array(many, pa.int64()), pa.array(logs), pa.ListArray.from_arrays(pa.array(offsets), pa.array(np.concatenate([np.zeros(0, np.int64), *rare])))],
-                ["row", "doc_id", "held_out", "n_tokens", "score", "known", "logs", "rare"],
+                [pa.array(np.arange(row, row + len(texts))), batch.column(0), batch.column(1), pa.array(total, pa.int64()), pa.array(np.add.reduceat(found, starts[:-1], dtype=np.float64)), pa.array(many, pa.int64()), pa.array(logs),
+                 pa.ListArray.from_arrays(pa.array(offsets), pa.array(np.concatenate([np.zeros(0, np.int64), *rare]))), pa.ListArray.from_arrays(pa.array(edges), pa.array(code[missing]))],
+                ["row", "doc_id", "held_out", "n_tokens", "score", "known", "logs", "rare", "others"],
             )
             row += len(texts)
 
-    from itertools import repeat
-
-    _zeros = repeat(0)
-    schema = "row long, doc_id long, held_out boolean, n_tokens long, score double, known long, logs double, rare array<long>"
-    return common.arrow_stage(docs.select(F.col("doc_id").cast("long"), (common.crc32_of_id() % 7 == 2).alias("held_out"), "text"), run, schema)
+    schema = "row long, doc_id long, held_out boolean, n_tokens long, score double, known long, logs double, rare array<long>, others array<long>"
+    return common.arrow_stage(docs.select(F.col("doc_id").cast("long"), held_out(), "text"), run, schema)
 
 
 def op6_context_tree_scores(spark: SparkSession, sf_dir: str) -> DataFrame:
@@ -296,19 +393,20 @@ def op6_context_tree_scores(spark: SparkSession, sf_dir: str) -> DataFrame:
 def score(docs: DataFrame) -> DataFrame:
     spark = docs.sparkSession
     scratch = common.Scratch(spark, "lm")
-    counts = scratch.keep(_counts(docs.where(common.crc32_of_id() % 7 != 2)), "counts")
+    counts = scratch.keep(_counts(docs), "counts")
     tokens = counts.where("kind = 0").select("key", "n")
     total, distinct = tokens.agg(F.coalesce(F.sum("n"), F.lit(0)), F.count("*")).first()
-    frequent = tokens.orderBy(F.desc("n"), "key").limit(BROADCAST_TOKENS).toArrow()
+    frequent, rare = _most(tokens, "n", BROADCAST_TOKENS)
     known = dict(zip((k & (2**64 - 1) for k in frequent["key"].to_pylist()), frequent["n"].to_pylist(), strict=True))
-    tree = fit(counts)
-    rows = scratch.keep(_score(docs, tree, known, hash(scratch.root)), "rows")
-    tail = tokens.join(F.broadcast(spark.createDataFrame(frequent.select(["key"]))), "key", "left_anti") if len(frequent) else tokens
-    met = rows.select("row", F.explode("rare").alias("key")).join(tail, "key")  # unknown tokens add log10(1)
-    found = met.groupBy("row").agg(F.count("*").alias("k"), F.sum(F.log10(F.col("n") + 1.0)).alias("l"))
+    used, others = _most(fit(counts, scratch), "uses", BROADCAST_WINDOWS)
+    rows = scratch.keep(_score(docs, scratch.root, known, np.asarray(used["key"]), np.asarray(used["log"]).astype(np.float32)), "rows")
+    tail = rare.select(F.lit(0).alias("kind"), "key", F.log10(F.col("n") + 1.0).alias("log")).unionByName(others.select(F.lit(1).alias("kind"), "key", "log"))
+    asked = rows.select("row", F.lit(0).alias("kind"), F.explode("rare").alias("key")).unionByName(rows.select("row", F.lit(1).alias("kind"), F.explode("others").alias("key")))
+    met = asked.join(tail, ["kind", "key"])  # unknown tokens add log10(1); every window is in the table
+    found = met.groupBy("row").agg(F.count_if(F.col("kind") == 0).alias("k"), *[F.sum(F.when(F.col("kind") == k, F.col("log")).otherwise(0.0)).alias(n) for k, n in enumerate(("l", "w"))])
     per_token = math.log10(total + distinct + 1)
     return rows.join(found, "row", "left").select(
         "doc_id", "held_out", "n_tokens", (F.col("known") + F.coalesce("k", F.lit(0))).cast("long").alias("n_known"),
         F.lit(total).cast("long").alias("train_tokens"),
-        (F.col("logs") + F.coalesce("l", F.lit(0.0)) - F.col("n_tokens") * F.lit(per_token)).alias("base_score"), "score",
+        (F.col("logs") + F.coalesce("l", F.lit(0.0)) - F.col("n_tokens") * F.lit(per_token)).alias("base_score"), (F.col("score") + F.coalesce("w", F.lit(0.0))).alias("score"),
     )

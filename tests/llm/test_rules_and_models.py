@@ -4,6 +4,7 @@ import re
 import sys
 import zlib
 from collections import Counter
+from functools import cache
 from pathlib import Path
 
 import numpy as np
@@ -174,57 +175,118 @@ def test_tail_tokens_meet_their_counts(spark, tmp_path, monkeypatch):
     test_unigram_base_and_counts(spark, tmp_path)
 
 
-def small_tree(text=b"abracadabra " * 30):
-    code, _ = lm.windows([text])
-    deep = {}
-    for c in code.tolist():
-        deep.setdefault(c >> 8, Counter())[c & 255] += 1
-    contexts = np.array(sorted(deep))
-    counts = np.zeros((len(contexts), 256))
-    for k, c in enumerate(contexts.tolist()):
-        for b, n in deep[c].items():
-            counts[k, b] = n
-    middle = np.unique(contexts & 0xFFFF)
-    counts2 = np.zeros((len(middle), 256))
-    np.add.at(counts2, np.searchsorted(middle, contexts & 0xFFFF), counts)
-    counts1 = np.zeros((256, 256))
-    np.add.at(counts1, contexts & 0xFF, counts)
-    return lm.Tree(contexts, counts, middle, counts2, counts1), contexts, counts
-
-
-def test_tree_is_a_proper_code():
-    tree, *_ = small_tree()
-    assert np.allclose((10.0 ** tree.logs.astype(float)).sum(1), 1, atol=1e-4)
-
-
-def test_tree_mixes_as_the_recursion_says():
-    """Root's weighted probability of one node's bits, by plain recursion over all contexts."""
-    tree, contexts, counts = small_tree()
-
-    def kt(a, b):
+def plain_tree(learnt):
+    """log10 probability of a byte after a context, by plain recursion over all contexts of the learnt texts."""
+    counts = {}
+    for text in learnt:
+        padded = bytes(lm.DEPTH) + text + lm.END
+        for k in range(lm.DEPTH, len(padded)):
+            for d in range(lm.DEPTH + 1):
+                for j in range(8):
+                    at = counts.setdefault((padded[k - d : k], j, padded[k] >> (8 - j)), [0, 0])
+                    at[padded[k] >> (7 - j) & 1] += 1
+    longer = {}
+    for context, j, prefix in counts:
+        if context:
+            longer.setdefault((context[1:], j, prefix), []).append((context, j, prefix))
+
+    def kt(node):
+        a, b = counts.get(node, (0, 0))
         return math.lgamma(a + 0.5) + math.lgamma(b + 0.5) - math.lgamma(a + b + 1) - math.log(math.pi)
 
-    first_bit = np.array([[counts[k, :128].sum(), counts[k, 128:].sum()] for k in range(len(contexts))])
-    got = lm._log_kt(lm._bits(counts))[:, 0]
-    assert np.allclose(got, [kt(a, b) for a, b in first_bit], atol=1e-9)
-    stay = tree._weigh(np.array([kt(3, 1)]), np.array([kt(2, 0) + kt(1, 1)]))
-    own, below = math.exp(kt(3, 1)), math.exp(kt(2, 0) + kt(1, 1))
-    assert math.isclose(math.exp(stay[0][0]), 0.5 * own + 0.5 * below)
-    assert math.isclose(stay[1][0], own / (own + below))
-
-
-def test_scores_are_sums_of_byte_logs():
-    tree, *_ = small_tree()
-    texts = [b"abra", b"", b"zzz \xc3\xa9"]
-    got = lm.tree_scores(tree, texts, 1)
-    places = tree.leaf_map()
-    for text, score in zip(texts, got, strict=True):
-        padded, total = lm.PAD + text + lm.END, 0.0
-        for k in range(3, len(padded)):
-            context = padded[k - 1] | padded[k - 2] << 8 | padded[k - 3] << 16
-            total += float(tree.logs[places[context], padded[k]])
-        assert math.isclose(score, total, rel_tol=1e-6)
-    assert got[0] > lm.tree_scores(tree, [b"qxzw"], 1)[0]
+    @cache
+    def pay(node):
+        if len(node[0]) == lm.DEPTH:
+            return kt(node)
+        own, below = kt(node), sum(pay(c) for c in longer.get(node, ()))
+        return max(own, below) + math.log1p(math.exp(-abs(own - below))) + math.log(0.5)
+
+    def one(context, j, prefix, depth=0):
+        node = (context[len(context) - depth :], j, prefix)
+        a, b = counts.get(node, (0, 0))
+        own = (b + 0.5) / (a + b + 1)
+        if depth == lm.DEPTH:
+            return own
+        stay = math.exp(kt(node) + math.log(0.5) - pay(node))
+        return stay * own + (1 - stay) * one(context, j, prefix, depth + 1)
+
+    def log(context, byte):
+        out = 0.0
+        for j in range(8):
+            p = one(context, j, byte >> (8 - j))
+            out += math.log10(p if byte >> (7 - j) & 1 else 1 - p)
+        return out
+
+    return log
+
+
+MODEL_TEXTS = ["abracadabra abra", "ABRACADABRA", "É été", "", None, "zz top", "abra cad \x00\x01", "a" * 40]
+
+
+def model_rows():
+    return [(k, MODEL_TEXTS[k % len(MODEL_TEXTS)] if k % 3 else f"new {k * k} words {k}") for k in range(60)]
+
+
+def test_scores_against_plain_recursion(spark, tmp_path):
+    rows = model_rows()
+    root = table(tmp_path / "t", documents=documents(spark, rows, extra=True).repartition(4))
+    texts = {i: (t or "").translate(LOWER).encode() for i, t in rows}
+    log = plain_tree([t for i, t in texts.items() if not held_out(i, 7)])
+    for r in lm.op6_context_tree_scores(spark, root).collect():
+        padded = bytes(lm.DEPTH) + texts[r.doc_id] + lm.END
+        want = sum(log(padded[k - lm.DEPTH : k], padded[k]) for k in range(lm.DEPTH, len(padded)))
+        assert math.isclose(r.score, want, rel_tol=1e-5)
+
+
+@pytest.mark.parametrize("limit", [1, 40])
+def test_joined_windows_score_as_broadcast_ones(spark, tmp_path, monkeypatch, limit):
+    root = table(tmp_path / "t", documents=documents(spark, model_rows()).repartition(4))
+    want = {r.doc_id: r.score for r in lm.op6_context_tree_scores(spark, root).collect()}
+    monkeypatch.setattr(lm, "BROADCAST_WINDOWS", limit)
+    monkeypatch.setattr(lm, "_HELD", 60)  # several rounds per task
+    got = {r.doc_id: r.score for r in lm.op6_context_tree_scores(spark, root).collect()}
+    assert set(got) == set(want)
+    assert all(math.isclose(got[i], want[i], rel_tol=1e-5) for i in want)
+
+
+def test_tree_is_a_proper_code(spark, scratch):
+    """The bytes after any context, met or not, have probabilities that sum to one."""
+    learnt, _ = lm.windows([b"abracadabra " * 30, b"other text"])
+    key, n = np.unique(learnt, return_counts=True)
+    contexts = np.unique(np.concatenate([key >> 8, np.array([int.from_bytes(b"zzabr"), int.from_bytes(b"q\xc3\xa9  ")])]))
+    every = (contexts[:, None] << 8 | np.arange(256)).reshape(-1)
+    count = np.zeros(len(every), np.int64)
+    count[np.searchsorted(every, key)] = n
+    rows = [(1, int(k), int(c), 1) for k, c in zip(every, count, strict=True)]
+    frame = spark.createDataFrame(rows, "kind int, key long, n long, uses long")
+    got = lm.fit(frame, scratch).toArrow()
+    total = np.bincount(np.searchsorted(contexts, np.asarray(got["key"]) >> 8), 10.0 ** np.asarray(got["log"]))
+    assert len(got) == len(every)
+    assert np.allclose(total, 1, atol=1e-5)
+
+
+def test_held_out_texts_teach_nothing(spark, tmp_path):
+    rows = model_rows()
+    more = rows + [(k, "something else entirely") for k in range(1000, 1100) if held_out(k, 7)]
+    a = table(tmp_path / "a", documents=documents(spark, rows))
+    b = table(tmp_path / "b", documents=documents(spark, more))
+    want = {r.doc_id: r.score for r in lm.op6_context_tree_scores(spark, a).collect()}
+    got = {r.doc_id: r.score for r in lm.op6_context_tree_scores(spark, b).collect()}
+    assert all(math.isclose(got[i], want[i], rel_tol=1e-9) for i in want)
+
+
+def test_lookup_finds_what_is_there():
+    rng = np.random.default_rng(3)
+    key = np.unique(rng.integers(0, 1 << 48, 50_000))
+    value = rng.random(len(key)).astype(np.float32)
+    asked = rng.integers(0, 1 << 48, 20_000)
+    mixed = np.concatenate([key[::3], asked, key[1::7]])
+    got, missing = lm.Lookup(key, value).find(mixed)
+    here = np.isin(mixed, key)
+    assert missing.tolist() == np.flatnonzero(~here).tolist()
+    assert (got[here] == value[np.searchsorted(key, mixed[here])]).all()
+    none = lm.Lookup(np.zeros(0, np.int64), np.zeros(0, np.float32)).find(key[:5])
+    assert none[1].tolist() == [0, 1, 2, 3, 4]
 
 
 def test_scores_without_training_rows(spark, tmp_path):
