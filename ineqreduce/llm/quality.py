@@ -179,12 +179,15 @@ def train(stats: DataFrame, labels: DataFrame) -> tuple[list[tuple[Condition, ..
     return learn(*(sorted(f) for f in folds)), cuts
 
 
+def base_failed() -> Column:
+    return (F.col("n_words") < MIN_WORDS) | (100 * F.col("n_repeat_words") > MAX_REPEAT_PERCENT * F.col("n_words"))
+
+
 def op4_quality_rules(spark: SparkSession, sf_dir: str) -> DataFrame:
     scratch = common.Scratch(spark, "quality")
     stats = scratch.keep(statistics(common.documents(spark, sf_dir)), "statistics")
     rules, cuts = train(stats, spark.read.parquet(f"{sf_dir}/labels.parquet"))
-    failed = (F.col("n_words") < MIN_WORDS) | (100 * F.col("n_repeat_words") > MAX_REPEAT_PERCENT * F.col("n_words"))
-    rule = as_column(rules, cuts)
+    failed, rule = base_failed(), as_column(rules, cuts)
     return stats.select(
         "doc_id", "n_words", "word_chars", "n_symbols", "n_dup_lines", "n_repeat_words", failed.alias("base_failed"), (~failed & (rule == 0)).alias("kept"), rule.alias("rule"),
     )
