@@ -15,7 +15,7 @@ import random
 from collections.abc import Callable, Iterable
 from dataclasses import dataclass, field
 
-from pyspark.sql import DataFrame
+from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 from ..plans import joingraph, qualgraph
@@ -23,8 +23,8 @@ from ..plans.qualgraph import QualGraph, QueryClass
 from ..plans.query import Clause, InequalityQuery, QueryError
 from ..sources.workspace import Scratch
 from .projection import direction_of
-from .semijoin import Carry, On, compacted, generalized_semi_join, row_bytes, semi_join, source_qual
-from .sweep import no_nulls
+from .semijoin import Carry, On, compacted, generalized_semi_join, one_each, row_bytes, semi_join, source_qual
+from .sweep import expected_bytes, no_nulls
 
 
 def column(relation: str, attr: str) -> str:
@@ -60,10 +60,12 @@ class Reduction:
     records: list[StepRecord] = field(default_factory=list)
     rounds: int = 0
     empty: bool = False
+    #: Solutions that a program has made of the relations themselves.
+    direct: dict[str, DataFrame] = field(default_factory=dict)
 
     def solution(self, relation: str) -> DataFrame:
         """Rows of the relation that take part in an answer, duplicates and all columns kept."""
-        return self._against(relation, "left_semi")
+        return self.direct[relation] if relation in self.direct else self._against(relation, "left_semi")
 
     def dangling(self, relation: str) -> DataFrame:
         """Rows of the relation that take part in no answer."""
@@ -88,23 +90,27 @@ class Reduction:
 
 
 class Workspace:
-    """State of a running program: cores by alias, written after each step."""
+    """State of a running program: cores by alias, written after each step.
 
-    def __init__(self, query: InequalityQuery, label: str, metrics: bool = False):
-        self.query, self.metrics = query.bind(), metrics
+    A ``lazy`` one leaves steps to Catalyst, for programs that read each core once.
+    """
+
+    def __init__(self, query: InequalityQuery, label: str, metrics: bool = False, lazy: bool = False):
+        self.query, self.metrics, self.lazy = query.bind(), metrics, lazy and not metrics
         first = next(iter(query.relations.values()))
         self.scratch = Scratch(first.sparkSession, label)
         self.records: list[StepRecord] = []
         self.steps: list[tuple[str, str]] = []
         kinds = {n: query.common_type(part) for part in joingraph.weak_components(joingraph.build_join_graph(query.clauses)) for n in part}
         self.cores: dict[str, DataFrame] = {}
+        self.attributes: dict[str, list[Column]] = {}
         for r, df in query.relations.items():
-            attrs = query.attributes(r)
-            if attrs:
-                core = no_nulls(df.select(*[F.col(a).cast(kinds[r, a]).alias(column(r, a)) for a in attrs])).distinct()
-            else:
-                core = df.select(F.lit(1).alias(column(r, "_any"))).limit(1)
-            self.cores[r] = self.scratch.keep(core, f"core-{r}")
+            attrs = self.attributes[r] = [F.col(a).cast(kinds[r, a]).alias(column(r, a)) for a in query.attributes(r)]
+            core = no_nulls(df.select(*attrs)).distinct() if attrs else df.select(F.lit(1).alias(column(r, "_any"))).limit(1)
+            self.cores[r] = self.keep(core, f"core-{r}")
+
+    def keep(self, df: DataFrame, name: str) -> DataFrame:
+        return df if self.lazy else self.scratch.keep(df, name)
 
     def core_columns(self, relation: str) -> list[str]:
         return [c for c in self.cores[relation].columns if c.startswith(f"{relation}__")]
@@ -126,7 +132,7 @@ class Workspace:
         on, name = on_clauses(clauses, target), f"step{len(self.steps)}-{target}"
         out = semi_join(self.cores[target], self.cores[source], on, self.scratch, via=via, name=name)
         source_core = self.cores[source]
-        self.cores[target] = self.scratch.keep(out, name)
+        self.cores[target] = self.keep(out, name)
         self._record(target, source, "semi-join", on, [], lambda: inequality_projection(source_core, source_qual(on), self.scratch, name=f"{name}-measured"))
 
     def generalized(self, target: str, source: str, carry: list[Carry], keep: list[str], directions: dict[str, int], compact: bool = True) -> None:
@@ -136,10 +142,12 @@ class Workspace:
         on, name = on_clauses(self.query.between(target, source), target), f"step{len(self.steps)}-{target}"
         own = self.core_columns(target)
         out = generalized_semi_join(self.cores[target], self.cores[source], on, carry, self.scratch, compact, [*own, *keep], name)
-        if compact:
-            out = compacted(self.scratch.keep(out, f"{name}-joined"), own, directions, self.scratch, f"{name}-compact")
+        if compact and not (one_each(on, carry) and set(keep) <= {c.name for c in carry}):
+            if any(directions[c] for c in keep):
+                out = self.scratch.keep(out, f"{name}-joined")
+            out = compacted(out, own, directions, self.scratch, f"{name}-compact")
         source_core = self.cores[source]
-        self.cores[target] = self.scratch.keep(out, name)
+        self.cores[target] = self.keep(out, name)
         parts = source_qual(on).parts + tuple((c.source, {-1: "<=", 1: ">=", 0: "="}[c.direction]) for c in carry)
         self._record(target, source, "generalized", on, carry, lambda: inequality_projection(source_core, ProjectionQual(parts), self.scratch, name=f"{name}-measured"))
 
@@ -179,18 +187,38 @@ def up_down(query: InequalityQuery, edge: str = "multi", root: str | None = None
     return work.finish(f"up_down_{edge}")
 
 
-def reduce_to_fixpoint(query: InequalityQuery, mode: str = "multi", via: str = "frontier", metrics: bool = False, max_rounds: int = 1_000) -> Reduction:
-    """Semi-joins both ways over all edges until no row count changes.
+def up_only(query: InequalityQuery, relation: str, edge: str = "multi", metrics: bool = False) -> Reduction:
+    """The partial solution of one relation of a tree or multi-doublet query: UP alone, with it as the root.
+
+    In a tree every core is read once, so the whole program is one plan for Catalyst, and the root is reduced itself.
+    """
+    graph = qualgraph.build_qual_graph(query)
+    down = qualgraph.orient(graph, relation)
+    if down is None or down[0][0] != relation:
+        return up_down(query, edge, metrics=metrics)
+    tree = len({b for _, b in down}) == len(down)
+    work = Workspace(query, "up", metrics, lazy=tree)
+    whole = query.relations[relation]
+    direct = work.lazy and not set(whole.columns) & set(work.core_columns(relation))
+    if direct:
+        work.cores[relation] = whole.select("*", *work.attributes[relation])
+    run_program(work, list(reversed(down)), single=edge == "single")
+    done = work.finish("up", [relation])
+    if direct:
+        done.direct[relation] = done.cores[relation].select(*whole.columns)
+        done.cores[relation] = done.cores[relation].select(*work.core_columns(relation)).distinct()
+    return done
+
+
+def reduce_to_fixpoint(query: InequalityQuery, mode: str = "multi", via: str = "frontier", metrics: bool = False) -> Reduction:
+    """Semi-joins both ways over all edges until no row count changes; rows only go, so that comes to an end.
 
     Keeps every row of the partial solutions; exact only for trees and multi-doublet queries.
     """
     work = Workspace(query, f"fixpoint-{mode}", metrics)
     edges = qualgraph.build_qual_graph(query).edges
     before, rounds = None, 0
-    while rounds < max_rounds:
-        now = {r: c.count() for r, c in work.cores.items()}
-        if now == before:
-            break
+    while (now := {r: c.count() for r, c in work.cores.items()}) != before:
         before, rounds = now, rounds + 1
         for a, b in edges:
             for target, source in ((a, b), (b, a)):
@@ -239,13 +267,16 @@ class Embedded:
 
 
 def run_embedded(query: InequalityQuery, tree: dict[str, str], embedded: list[Embedded], steps: list[tuple[str, str]], label: str, metrics: bool = False, compact: bool = True) -> Workspace:
-    """Generalized semi-joins along tree edges; a value is tested where its counterpart has arrived."""
+    """Generalized semi-joins along tree edges; a value is tested where its counterpart has arrived.
+
+    Where every core is read by one step only, the steps make one plan.
+    """
     edges = {frozenset(e) for e in tree.items()}
     real = [c for c in query.clauses if c.pair in edges]
     closing = [e.clause for e in embedded]
     if sorted(real + closing) != sorted(query.clauses):
         raise QueryError("tree and embedded clauses do not make up the query")
-    work = Workspace(query, label, metrics)
+    work = Workspace(query, label, metrics, lazy=len({source for _, source in steps}) == len(steps) and len({frozenset(s) for s in steps}) == len(steps))
     work.query = query.with_clauses(real)
     directions = {c: d for e in embedded for c, d in e.directions.items()}
     have: dict[str, set[str]] = {r: set() for r in query.aliases}
@@ -280,7 +311,7 @@ def run_embedded(query: InequalityQuery, tree: dict[str, str], embedded: list[Em
     for r in query.aliases:
         own = work.core_columns(r)
         if set(work.cores[r].columns) != set(own):
-            work.cores[r] = work.scratch.keep(work.cores[r].select(*own).distinct(), f"end-{r}")
+            work.cores[r] = work.keep(work.cores[r].select(*own).distinct(), f"end-{r}")
     return work
 
 
@@ -313,28 +344,39 @@ def crossing_width(query: InequalityQuery, tree: dict[str, str]) -> int:
     return max(count.values(), default=0)
 
 
+def expected_sizes(query: InequalityQuery) -> dict[str, int]:
+    """Bytes of every relation's join attributes, as Catalyst expects them."""
+    return {r: expected_bytes(df.select(*query.attributes(r))) if query.attributes(r) else 1 for r, df in query.relations.items()}
+
+
 def choose_root(query: InequalityQuery, sizes: dict[str, int] | None = None) -> str:
-    """The largest relation, which is then rewritten at the turn only; without sizes the best connected."""
-    graph = qualgraph.build_qual_graph(query)
-    return max(query.aliases, key=lambda r: (sizes.get(r, 0) if sizes else len(graph.neighbours(r)), -query.aliases.index(r)))
+    """The largest relation, which is then rewritten at the turn only; of equal ones the best connected."""
+    graph, sizes = qualgraph.build_qual_graph(query), sizes or expected_sizes(query)
+    return max(query.aliases, key=lambda r: (sizes.get(r, 0), len(graph.neighbours(r)), -query.aliases.index(r)))
 
 
-def choose_tree(query: InequalityQuery, root: str) -> dict[str, str]:
-    """Of trees that prefer equality edges, the one with the least crossing width."""
-    graph = qualgraph.build_qual_graph(query)
+def choose_tree(query: InequalityQuery, root: str, sizes: dict[str, int] | None = None) -> dict[str, str]:
+    """Of trees that prefer equality edges, the one with the least crossing width, then the fewest bytes of extended relations."""
+    graph, sizes = qualgraph.build_qual_graph(query), sizes or expected_sizes(query)
     weight = {p: 0.0 if any(c.op == "=" for c in v) else 1.0 for p, v in graph.labels.items()}
     found = [qualgraph.spanning_tree(graph, root, weight)]
     for pair in graph.labels:
         found.append(qualgraph.spanning_tree(graph, root, weight | {pair: weight[pair] + 2}))
-    return min(found, key=lambda t: (crossing_width(query, t), sum(weight[frozenset(e)] for e in t.items())))
+    extended = lambda t: sum(sizes.get(r, 0) for e in embed(query, t) for r in e.path)
+    return min(found, key=lambda t: (crossing_width(query, t), sum(weight[frozenset(e)] for e in t.items()), extended(t)))
+
 
+def spanning_tree_reduce(query: InequalityQuery, tree: dict[str, str] | None = None, root: str | None = None, sizes: dict[str, int] | None = None, metrics: bool = False, compact: bool = True, only_root: bool = False) -> Reduction:
+    """All partial solutions of any connected query: embed what is outside a tree, then up and down it.
 
-def spanning_tree_reduce(query: InequalityQuery, tree: dict[str, str] | None = None, root: str | None = None, sizes: dict[str, int] | None = None, metrics: bool = False, compact: bool = True) -> Reduction:
-    """All partial solutions of any connected query: embed what is outside a tree, then up and down it."""
+    ``only_root`` stops at the turn, where the root's solution is exact.
+    """
+    sizes = sizes or expected_sizes(query)
     root = root or choose_root(query, sizes)
-    tree = tree or choose_tree(query, root)
-    work = run_embedded(query, tree, embed(query, tree), _tree_steps(tree, root, query.aliases), "spanning-tree", metrics, compact)
-    return work.finish("spanning_tree")
+    tree = tree or choose_tree(query, root, sizes)
+    steps = _tree_steps(tree, root, query.aliases)
+    work = run_embedded(query, tree, embed(query, tree), steps[: len(tree)] if only_root else steps, "spanning-tree", metrics, compact)
+    return work.finish("spanning_tree", [root] if only_root else None)
 
 
 def _cycle_of(query: InequalityQuery, closing: tuple[str, str] | None) -> list[str]:
@@ -530,9 +572,10 @@ def answer(query: InequalityQuery, target: list[str] | None = None, reduction: R
     return _joined(query, frames).select(*[F.col(t.replace(".", "__")).alias(t.split(".")[1]) for t in target])
 
 
-def reduce(query: InequalityQuery, strategy: str = "auto", metrics: bool = False, sizes: dict[str, int] | None = None, strict_product: bool = True, allow_non_natural: bool = True, **options) -> Reduction:
+def reduce(query: InequalityQuery, strategy: str = "auto", metrics: bool = False, sizes: dict[str, int] | None = None, strict_product: bool = True, allow_non_natural: bool = True, target: str | None = None, **options) -> Reduction:
     """Partial solutions of all relations of any query, by the procedure that its class calls for.
 
+    With a ``target`` only that relation's is found, which takes half the steps or fewer.
     Parts that are not connected are reduced one by one; with ``strict_product`` an empty
     part empties the others too.
     """
@@ -546,22 +589,30 @@ def reduce(query: InequalityQuery, strategy: str = "auto", metrics: bool = False
         parts, cores, steps, records = [], {}, [], []
         for aliases in norm.parts:
             some = InequalityQuery({a: whole.relations[a] for a in aliases}, [c for c in whole.clauses if c.left in aliases])
-            parts.append(_reduce_connected(some, strategy, metrics, sizes, **options))
+            parts.append(_reduce_connected(some, strategy, metrics, sizes, target if target in aliases else None, **options))
             cores |= parts[-1].cores
             steps += parts[-1].steps
             records += parts[-1].records
         empty = strict_product and any(p.cores[p.exact[0]].isEmpty() for p in parts)
-        return Reduction(whole, cores, "+".join(p.method for p in parts), list(query.aliases), steps, records, empty=empty)
-    return _reduce_connected(whole, strategy, metrics, sizes, **options)
+        exact = [r for p in parts for r in p.exact]
+        direct = {} if empty else {r: df for p in parts for r, df in p.direct.items()}
+        return Reduction(whole, cores, "+".join(p.method for p in parts), [r for r in query.aliases if r in exact], steps, records, empty=empty, direct=direct)
+    return _reduce_connected(whole, strategy, metrics, sizes, target, **options)
 
 
-def _reduce_connected(query: InequalityQuery, strategy: str, metrics: bool, sizes: dict[str, int] | None, **options) -> Reduction:
+def _reduce_connected(query: InequalityQuery, strategy: str, metrics: bool, sizes: dict[str, int] | None, target: str | None = None, **options) -> Reduction:
     if len(query.aliases) == 1:
         return Workspace(query, "single", metrics).finish("scan")
     if strategy == "auto":
         found = qualgraph.classify(qualgraph.build_qual_graph(query))
         query = query.with_clauses([c for v in found.graph.labels.values() for c in v])
         strategy = strategy_for(found)
+        if target:
+            if strategy in ("up_down", "up_down_single"):
+                return up_only(query, target, "single" if strategy == "up_down_single" else "multi", metrics)
+            if strategy in ("cycle_adjacent", "one_doublet"):
+                return cycle_target(query, target, metrics=metrics)
+            return spanning_tree_reduce(query, root=target, sizes=sizes, metrics=metrics, only_root=True)
     plans: dict[str, Callable[..., Reduction]] = {
         "up_down": lambda: up_down(query, metrics=metrics, **options),
         "up_down_single": lambda: up_down(query, "single", metrics=metrics, **options),

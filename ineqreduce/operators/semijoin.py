@@ -175,7 +175,7 @@ def generalized_semi_join(target: DataFrame, source: DataFrame, on: On, carry: l
     equal, unequal = _split(on)
     if not carry:
         return semi_join(target, source, on, scratch, name=name).select(*kept)
-    if compact and len(carry) == 1 and carry[0].direction and len(unequal) <= 1:
+    if compact and one_each(on, carry):
         return _carry_one(target, source, equal, unequal, carry[0], kept, wanted, scratch, name)
     columns = list(dict.fromkeys([s for *_, s in on] + [k.source for k in carry]))
     parts = [(s, MIRROR[op]) for _, op, s in on]
@@ -193,6 +193,11 @@ def generalized_semi_join(target: DataFrame, source: DataFrame, on: On, carry: l
     return out.distinct()
 
 
+def one_each(on: On, carry: list[Carry]) -> bool:
+    """Whether the carried value is one extreme per target row."""
+    return len(carry) == 1 and bool(carry[0].direction) and len(_split(on)[1]) <= 1
+
+
 def _carry_one(target: DataFrame, source: DataFrame, equal: On, unequal: On, carry: Carry, kept: list[str], wanted: list[str], scratch: Scratch, name: str) -> DataFrame:
     """One extreme per target row: a grouped extreme or a sweep, so no row is multiplied."""
     rows = no_nulls(source.select(*dict.fromkeys([s for *_, s in equal + unequal] + [carry.source])))

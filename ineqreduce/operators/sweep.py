@@ -16,6 +16,8 @@ from ..sources.workspace import Scratch
 
 #: Rows of one equality group (all rows, without equalities) up to which a plain window is used: one task's work.
 GROUP_LIMIT = 1_000_000
+#: Bytes that Catalyst expects at most up to which rows are not counted first: a row per value cannot be many then.
+SURE_BYTES = 1 << 20
 
 
 def no_nulls(df: DataFrame, columns: list[str] | None = None) -> DataFrame:
@@ -30,6 +32,11 @@ def best(column: str, direction: int):
     return F.max(column) if direction > 0 else F.min(column)
 
 
+def expected_bytes(df: DataFrame) -> int:
+    """Catalyst's own estimate, from file sizes upwards; no job runs."""
+    return int(str(df._jdf.queryExecution().optimizedPlan().stats().sizeInBytes()))
+
+
 def _largest_group(df: DataFrame, keys: list[str]) -> int:
     if not keys:
         return df.count()
@@ -43,10 +50,11 @@ def running_best(df: DataFrame, keys: list[str], order: str, ascending: bool, va
     row itself, without it rows of equal ``order`` are left out.
     """
     first = F.col(order).asc() if ascending else F.col(order).desc()
-    if _largest_group(df, keys) <= group_limit:
-        inner, rows = keys or [F.lit(0)], df
-        before = None
-    else:
+    before, rows, inner = None, df, keys or [F.lit(0)]
+    sure = group_limit == GROUP_LIMIT and expected_bytes(df) <= SURE_BYTES
+    if not sure:
+        rows = df = scratch.keep(df, f"{name}-swept")  # read twice: counted here, swept below
+    if not sure and _largest_group(df, keys) > group_limit:
         ranged = df.repartitionByRange(first).withColumn("__range", F.spark_partition_id())
         rows = scratch.keep(ranged, f"{name}-ranged")
         inner = [*keys, "__range"]

@@ -38,7 +38,10 @@ AUTO = {
 }
 for _w, _relations in AUTO.items():
     for _r in _relations:
-        _add(f"{_w}_{_r}", _solution(_w, _r, programs.reduce), oracles.partial_solution_sql(_w, _r))
+        _add(f"{_w}_{_r}", _solution(_w, _r, lambda q, r=_r: programs.reduce(q, target=r)), oracles.partial_solution_sql(_w, _r))
+# whole programs, for all relations at once, read at one that their second half has reached
+for _w, _r in (("w01", "r"), ("w02", "c"), ("w03", "s"), ("w04", "s"), ("w05", "a"), ("w06", "l"), ("w07", "l"), ("w09", "s"), ("w10", "s"), ("w11", "o"), ("w12", "o"), ("w17", "p"), ("w18", "p"), ("w23", "n")):
+    _add(f"{_w}_{_r}_whole_program", _solution(_w, _r, programs.reduce), oracles.partial_solution_sql(_w, _r))
 
 _METHODS: dict[str, Callable] = {
     "adjacent": programs.cycle_adjacent,
