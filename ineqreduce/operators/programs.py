@@ -382,7 +382,7 @@ def spanning_tree_reduce(query: InequalityQuery, tree: dict[str, str] | None = N
 def _cycle_of(query: InequalityQuery, closing: tuple[str, str] | None) -> list[str]:
     """Relations of a simple cycle so that the closing edge joins the last to the first."""
     graph = qualgraph.build_qual_graph(query)
-    found = qualgraph.cycles(graph)
+    found = qualgraph.cycles(graph) or []
     if len(found) != 1 or len(found[0]) != len(query.aliases):
         raise QueryError("the query's graph is not one cycle")
     cycle = found[0]
@@ -514,7 +514,7 @@ def cycle_single_relation(query: InequalityQuery, compare: str = "extreme", clos
 def one_doublet_reduce(query: InequalityQuery, metrics: bool = False) -> Reduction:
     """A simple cycle of simple edges with one doublet: semi-joins solve every relation but the doublet's own."""
     graph = qualgraph.build_qual_graph(query)
-    found = qualgraph.cycles(graph)
+    found = qualgraph.cycles(graph) or []
     where = qualgraph.doublets(graph, found[0]) if len(found) == 1 else []
     if len(found) != 1 or len(found[0]) != len(query.aliases) or graph.has_multiple or len(where) != 1:
         raise QueryError("the query's graph is not one cycle of simple edges with one doublet")

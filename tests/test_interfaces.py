@@ -160,3 +160,13 @@ def test_registered_streams_merge_the_files_of_a_folder(spark, tmp_path):
     for name in ("w25_stream_state", "w25_stream_table"):
         assert sorted((r.user_id, str(r.ts), r.value) for r in QUERIES[name](spark, str(tmp_path)).collect()) == want
     assert sorted((r.user_id, r.value) for r in QUERIES["w25_stream_extreme"](spark, str(tmp_path)).collect()) == [(1, 5.0), (2, 9.0), (3, 1.0)]
+
+
+def test_conditions_are_cut_at_outer_ands(spark):
+    assert sqlapi.conditions("a.x BETWEEN 1 AND 5 and a.y < b.z AND c.n = 'x and y.z' and (a.q = 1 or a.r = 2 and a.s = 3)") == ["a.x BETWEEN 1 AND 5", "a.y < b.z", "c.n = 'x and y.z'", "(a.q = 1 or a.r = 2 and a.s = 3)"]
+    spark.createDataFrame([(1, "p and q"), (7, "r")], "x int, n string").createOrReplaceTempView("cond_a")
+    spark.createDataFrame([(3,), (5,)], "y int").createOrReplaceTempView("cond_b")
+    q = sqlapi.parse_select(spark, "SELECT a.x FROM cond_a a, cond_b b WHERE a.x BETWEEN 1 AND 5 AND a.n = 'p and q' AND b.y > 1.5 AND a.x < b.y")
+    assert len(q.clauses) == 1
+    assert q.relations["a"].count() == 1
+    assert q.relations["b"].count() == 2

@@ -1,3 +1,5 @@
+import random
+
 import pytest
 
 from ineqreduce.plans import joingraph as J
@@ -116,3 +118,64 @@ def test_tree_paths_and_components():
     assert Q.tree_path(parent, "c", "a") == ["c", "b", "a"]
     q = InequalityQuery({k: None for k in "abcd"}, parse_where("a.x < b.x, c.y = d.y"))
     assert J.components(q) == [["a", "b"], ["c", "d"]]
+
+
+# ---- graphs with very many cycles ----
+
+
+def test_bound_of_walks_is_never_above_the_cycles():
+    rng = random.Random(0)
+    for _ in range(300):
+        names = [f"r{k}" for k in range(rng.randint(3, 6))]
+        edges = [(a, b) for k, a in enumerate(names) for b in names[k + 1 :] if rng.random() < 0.7]
+        if len(edges) < len(names):
+            continue
+        g = graph(", ".join(f"{a}.{rng.choice('xy')} {rng.choice('<>')} {b}.{rng.choice('xy')}" for a, b in edges))
+        least = Q.graph_doublets(g)
+        if least is not None:
+            assert Q.least_doublets_of_walks(g) <= least
+
+
+def test_a_complete_graph_is_classified_soundly(monkeypatch):
+    rng = random.Random(1)
+    names = [f"r{k}" for k in range(12)]
+    text = ", ".join(f"{a}.p{j} {rng.choice('<>')} {b}.q{k}" for k, a in enumerate(names) for j, b in enumerate(names) if k < j)
+    found = Q.classify(graph(text))
+    assert found.kind == "weak-1-doublet"
+    assert "cycles" in found.caution
+    # a limit never turns a weak query into a tractable one
+    small = graph(", ".join(f"{a}.p{j} < {b}.q{k}" for k, a in enumerate(names[:5]) for j, b in enumerate(names[:5]) if k < j))
+    exact = Q.classify(small)
+    monkeypatch.setattr(Q, "MAX_CYCLES", 3)
+    assert exact.kind == Q.classify(small).kind == "weak-1-doublet"
+
+
+def test_orientation_of_long_cycles():
+    rng = random.Random(2)
+    for n in (8, 12, 16):
+        order = list(range(n))
+        rng.shuffle(order)
+        g = graph(", ".join(f"r{order[k]}.a {'<' if k % 2 else '>'} r{order[(k + 1) % n]}.a" for k in range(n)))
+        steps = Q.orient(g)
+        assert len(steps) == n
+        into = {}
+        for a, b in steps:
+            into.setdefault(b, []).append(a)
+        assert all(len(v) == 1 or Q._is_doublet(g, v[0], b, v[1]) for b, v in into.items())
+        assert len(into) == n - 1
+
+
+def test_closure_against_plain_chains():
+    rng = random.Random(5)
+    for _ in range(100):
+        clauses = parse_where(", ".join(f"r{a}.x {rng.choice(['<', '<=', '=', '>', '>='])} r{b}.x" for a, b in (rng.sample(range(5), 2) for _ in range(rng.randint(1, 6)))))
+        joined = J.build_join_graph(clauses)
+        if J.find_contradictions(joined):
+            continue
+        reach = dict(joined.edges)
+        for _ in range(6):
+            for (a, b), s in list(reach.items()):
+                for (c, d), t in list(reach.items()):
+                    if b == c and a != d:
+                        reach[a, d] = reach.get((a, d), False) or s or t
+        assert J.closure(joined) == reach
