@@ -22,10 +22,11 @@ from pyspark.sql import functions as F
 
 from ..plans.query import CLOSED, MIRROR, OPERATORS, Clause, QueryError
 from ..sources.workspace import Scratch, ship
+from .blocks import codes, dominated, pareto, with_partner
 from .sweep import best, no_nulls, running_best
 
-#: Candidate rows that one task holds at a time when frontiers of three or more dimensions are compared.
-BLOCK_ROWS = 100_000
+
+__all__ = ["ProjectionQual", "direction_of", "dominance_covers", "dominated", "inequality_projection", "pareto"]
 
 
 def direction_of(op: str) -> int:
@@ -70,113 +71,37 @@ class ProjectionQual:
         return [a for a, op in ops.items() if op == "="], [(a, op) for a, op in ops.items() if op != "="]
 
 
-def dominated(block: np.ndarray, others: np.ndarray, strict: np.ndarray) -> np.ndarray:
-    """Which rows of ``block`` some row of ``others`` beats; smaller is better in every column.
-
-    With no strict column the better row must also differ.
-    """
-    out = np.zeros(len(block), bool)
-    for at in range(0, len(others), 2048):
-        some = others[at : at + 2048]
-        for lo in range(0, len(block), 512):
-            mine = block[lo : lo + 512]
-            beats = np.ones((len(mine), len(some)), bool)
-            differs = np.zeros((len(mine), len(some)), bool) if not strict.any() else None
-            for k in range(block.shape[1]):
-                a, b = mine[:, k][:, None], some[:, k][None, :]
-                beats &= (b < a) if strict[k] else (b <= a)
-                if differs is not None:
-                    differs |= a != b
-            out[lo : lo + 512] |= (beats if differs is None else beats & differs).any(1)
-    return out
-
-
-def pareto(points: np.ndarray, strict: np.ndarray) -> np.ndarray:
-    """Places of the minimal rows among ``points``."""
-    order = np.lexsort(points.T[::-1])
-    kept = np.zeros((0, points.shape[1]))
-    places: list[np.ndarray] = []
-    for at in range(0, len(order), 1024):
-        block = order[at : at + 1024]
-        mine = points[block]
-        left = ~dominated(mine, kept, strict) if len(kept) else np.ones(len(mine), bool)
-        left[left] = ~dominated(mine[left], mine[left], strict)
-        kept = np.concatenate([kept, mine[left]])
-        places.append(block[left])
-    return np.concatenate(places) if places else np.zeros(0, np.int64)
-
-
-def _ranks(df: DataFrame, ineqs: list[tuple[str, str]]) -> DataFrame:
-    """Doubles in which smaller is better, one per compared column."""
-    for k, (a, op) in enumerate(ineqs):
-        kind = df.schema[a].dataType.typeName()
-        value = F.col(a)
-        if kind in ("date", "timestamp", "timestamp_ntz"):
-            value = F.unix_micros(value.cast("timestamp"))  # below 2**53: exact as a double
-        elif kind == "string":
-            raise QueryError(f"{a}: three or more inequalities take numbers and times, not strings")
-        value = value.cast("double")
-        # Spark puts NaN above every number; infinity has the same place unless both occur, so it moves down
-        value = F.when(F.isnan(value), float("inf")).when(value == float("inf"), 1.7976931348623157e308).otherwise(value)
-        df = df.withColumn(f"__r{k}", value if direction_of(op) < 0 else -value)
-    return df
-
-
-def _local(df: DataFrame, eq: list[str], many: int, strict: np.ndarray) -> DataFrame:
+def _local(df: DataFrame, eq: list[str], ineqs: list[tuple[str, str]], strict: np.ndarray) -> DataFrame:
     """Rows that are minimal within each batch of their task."""
-    schema = df.schema
-    names = [f"__r{k}" for k in range(many)]
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
             if not batch.num_rows:
                 continue
-            points = np.stack([np.asarray(batch.column(batch.schema.get_field_index(n))) for n in names], axis=1)
+            sides = [(codes(batch.column(a))[0], direction_of(op)) for a, op in ineqs]
+            points = np.stack([c if d < 0 else ~c for c, d in sides], axis=1)
             group = np.zeros(batch.num_rows, np.int64)
             for column in eq:
-                codes = batch.column(batch.schema.get_field_index(column)).dictionary_encode()
-                group = np.unique(group * (len(codes.dictionary) + 1) + np.asarray(codes.indices.fill_null(len(codes.dictionary))), return_inverse=True)[1]
+                own = np.unique(codes(batch.column(column))[0], return_inverse=True)[1]
+                group = np.unique(group * (int(own.max()) + 1) + own, return_inverse=True)[1]
             order = np.argsort(group, kind="stable")
             edges = np.flatnonzero(np.diff(group[order])) + 1
             keep = [part[pareto(points[part], strict)] for part in np.split(order, edges)]
             yield batch.take(pa.array(np.sort(np.concatenate(keep))))
 
     ship(df.sparkSession)
-    return df.mapInArrow(run, schema)
-
-
-def _many_dimensions(df: DataFrame, eq: list[str], ineqs: list[tuple[str, str]], strict: np.ndarray, scratch: Scratch, name: str) -> DataFrame:
-    """Local frontiers, then every block of them against all rows left: exact with bounded memory."""
-    columns = df.columns
-    left = scratch.keep(_local(_ranks(df, ineqs), eq, len(ineqs), strict), f"{name}-local")
-    names = [f"__r{k}" for k in range(len(ineqs))]
-    blocks = max(1, -(-left.count() // BLOCK_ROWS))
-    key = F.xxhash64(*eq) if eq else F.lit(0).cast("long")
-    for b in range(blocks):
-        block = left if blocks == 1 else left.where(F.pmod(F.xxhash64(*columns), F.lit(blocks)) == b)
-        held = block.select(key.alias("__key"), *names).toArrow()  # BLOCK_ROWS rows, about
-        keys = np.asarray(held["__key"])
-        order = np.argsort(keys, kind="stable")
-        points = np.stack([np.asarray(held[n]) for n in names], axis=1)[order]
-        shared = df.sparkSession.sparkContext.broadcast((keys[order], points))
-
-        def run(batches: Iterator[pa.RecordBatch], shared=shared) -> Iterator[pa.RecordBatch]:
-            keys, points = shared.value
-            for batch in batches:
-                own = np.stack([np.asarray(batch.column(batch.schema.get_field_index(n))) for n in names], axis=1)
-                mine = np.asarray(batch.column(batch.schema.get_field_index("__key")))
-                bad = np.zeros(batch.num_rows, bool)
-                for k in np.unique(mine):
-                    lo, hi = np.searchsorted(keys, k, "left"), np.searchsorted(keys, k, "right")
-                    at = np.flatnonzero(mine == k)
-                    bad[at] = dominated(own[at], points[lo:hi], strict)
-                yield batch.filter(pa.array(~bad))
-
-        keyed = left.withColumn("__key", key)
-        left = keyed.mapInArrow(run, keyed.schema).drop("__key")
-        if blocks > 1:
-            left = scratch.keep(left, f"{name}-block{b}")
-    return left.select(*columns)
+    return df.mapInArrow(run, df.schema)
+
+
+def _many_dimensions(df: DataFrame, eq: list[str], ineqs: list[tuple[str, str]], ops: list[str], scratch: Scratch, name: str) -> DataFrame:
+    """Minimal rows of each batch, less those that some row of another batch beats."""
+    strict = np.array([op in ("<", ">") for op in ops])
+    left = scratch.keep(_local(df, eq, ineqs, strict), f"{name}-local")
+    # `o op t` says that o beats t: of t's side the mirrored comparison
+    on = [(a, "=", a) for a in eq] + [(a, MIRROR[op], a) for (a, _), op in zip(ineqs, ops, strict=True)]
+    worse = with_partner(left, left, on, scratch, f"{name}-beaten", differ=not strict.any())
+    worse = scratch.keep(worse, f"{name}-worse")
+    return left.join(worse, left.columns, "left_anti").select(*df.columns)
 
 
 def inequality_projection(df: DataFrame, qual: ProjectionQual | list[tuple[str, str]], scratch: Scratch, mode: str = "tight", name: str = "frontier") -> DataFrame:
@@ -198,7 +123,7 @@ def inequality_projection(df: DataFrame, qual: ProjectionQual | list[tuple[str,
         swept = running_best(steps, eq, a, direction_of(op_a) < 0, b, direction_of(op_b), None, "__before", scratch, name)
         better = F.col(b) > F.col("__before") if direction_of(op_b) > 0 else F.col(b) < F.col("__before")
         return swept.where(F.col("__before").isNull() | better).select(*qual.columns)
-    return _many_dimensions(rows.distinct(), eq, ineqs, strict, scratch, name)
+    return _many_dimensions(rows.distinct(), eq, ineqs, ops, scratch, name)
 
 
 def dominance_covers(df: DataFrame, qual: ProjectionQual | list[tuple[str, str]]) -> DataFrame:

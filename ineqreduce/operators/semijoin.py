@@ -12,6 +12,7 @@ from pyspark.sql import functions as F
 
 from ..plans.query import MIRROR
 from ..sources.workspace import Scratch
+from .blocks import joined, with_partner
 from .projection import ProjectionQual, direction_of, inequality_projection
 from .sweep import best, lookup_best, no_nulls
 
@@ -19,8 +20,6 @@ On = list[tuple[str, str, str]]
 
 #: Bytes of shipped rows up to which they may be broadcast for a nested-loop comparison.
 BROADCAST_BYTES = 16 << 20
-#: Ranges of the dyadic join; each side has a row per level.
-DYADIC_RANGES = 256
 
 
 def compare(a: Column, op: str, b: Column) -> Column:
@@ -105,41 +104,11 @@ def _probe(target: DataFrame, shipped: DataFrame, equal: On, unequal: On, scratc
     on = equal + unequal
     if equal or shipped.count() * row_bytes(shipped) <= BROADCAST_BYTES:
         return theta_join(target, shipped if equal else F.broadcast(shipped), on, "left_semi")  # measured just above
-    tagged = scratch.keep(target.withColumn("__row", F.monotonically_increasing_id()), f"{name}-rows")
-    hits = dyadic_join(tagged, shipped, unequal, scratch, name).select("__row").distinct()
-    return tagged.join(hits, "__row", "left_semi").drop("__row")
-
-
-def dyadic_join(target: DataFrame, source: DataFrame, unequal: On, scratch: Scratch, name: str) -> DataFrame:
-    """Inner join on inequalities alone, by equal ranges instead of nested loops.
-
-    Values of the first comparison are cut into ranges at quantiles.  All ranges on one
-    side of a target's range form a few dyadic blocks; each source row belongs to one
-    block per level.  Blocks meet by equality, where the first comparison holds already;
-    rows of the same range are compared themselves.
-    """
-    t, op, s = unequal[0]
-    levels = DYADIC_RANGES.bit_length() - 1
-    times = dict(source.dtypes)[s] in ("date", "timestamp", "timestamp_ntz")
-    number = lambda c: (F.unix_micros(c.cast("timestamp")) if times else c).cast("double")
-    cuts = source.select(number(F.col(s)).alias("v")).approxQuantile("v", [k / DYADIC_RANGES for k in range(1, DYADIC_RANGES)], 0.001)
-    cuts = sorted(set(cuts))
-    if not cuts:
-        return theta_join(target, source, unequal)
-    at = lambda c: F.expr(f"size(filter(array({', '.join(map(repr, cuts))}), c -> c < {c}))")
-    tagged = target.withColumn("__v", number(F.col(t))).withColumn("__range", at("__v")).drop("__v")
-    given = source.withColumn("__v", number(F.col(s))).withColumn("__range", at("__v")).drop("__v")
-    below = op in (">", ">=")  # partners lie in smaller ranges
-    node = lambda level, place: F.concat(F.lit(f"{level}:"), place.cast("string"))
-    blocks = [
-        F.when((F.shiftright("__range", level) % 2) == (1 if below else 0), node(level, F.shiftright("__range", level) + (-1 if below else 1)))
-        for level in range(levels + 1)
-    ]
-    asks = tagged.withColumn("__node", F.explode(F.array_compact(F.array(*blocks, F.concat(F.lit("="), F.col("__range").cast("string"))))))
-    owns = given.withColumn("__node", F.explode(F.array(*[node(level, F.shiftright("__range", level)) for level in range(levels + 1)], F.concat(F.lit("="), F.col("__range").cast("string")))))
-    asks, owns = asks.drop("__range"), owns.drop("__range")
-    owns = owns.withColumnRenamed("__node", "__own")
-    return asks.join(owns, (F.col("__node") == F.col("__own")) & _all(unequal)).drop("__node", "__own")
+    hits = scratch.keep(with_partner(target, shipped, on, scratch, name), f"{name}-hits")
+    test = F.lit(True)
+    for c in hits.columns:
+        test = test & (target[c] == hits[c].cast(target.schema[c].dataType))
+    return target.join(hits, test, "left_semi")
 
 
 def _all(on: On) -> Column:
@@ -184,12 +153,12 @@ def generalized_semi_join(target: DataFrame, source: DataFrame, on: On, carry: l
     shipped = shipped.select(*[F.col(c).alias(f"__s_{c}") for c in columns])
     full = [(t, op, f"__s_{s}") for t, op, s in on] + [(k.test[0], k.test[1], f"__s_{k.source}") for k in carry if k.test]
     if equal:
-        joined = target.join(shipped, _all(full))
+        met = target.join(shipped, _all(full))
     else:
         shipped = scratch.keep(shipped, f"{name}-shipped")
         small = shipped.count() * row_bytes(shipped) <= BROADCAST_BYTES
-        joined = target.join(F.broadcast(shipped), _all(full)) if small else dyadic_join(target, shipped, [c for c in full if c[1] != "="], scratch, name).where(_all(full))
-    out = joined.select(*kept, *[F.col(f"__s_{k.source}").alias(k.name) for k in carry if k.name in wanted])
+        met = target.join(F.broadcast(shipped), _all(full)) if small else joined(target, shipped, full, scratch, name)
+    out = met.select(*kept, *[F.col(f"__s_{k.source}").alias(k.name) for k in carry if k.name in wanted])
     return out.distinct()
 
 

@@ -16,7 +16,8 @@ from pyspark.sql import functions as F
 from pyspark.sql.streaming import StreamingQuery
 from pyspark.sql.streaming.state import GroupState, GroupStateTimeout
 
-from ..operators.projection import ProjectionQual, direction_of, inequality_projection, pareto
+from ..operators.blocks import codes, pareto
+from ..operators.projection import ProjectionQual, direction_of, inequality_projection
 from ..operators.semijoin import On, semi_join
 from ..operators.sweep import best
 from ..sources.workspace import Scratch, ship

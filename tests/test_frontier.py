@@ -5,6 +5,7 @@ import numpy as np
 import pytest
 
 from brute import OPS
+from ineqreduce.operators import blocks
 from ineqreduce.operators.projection import ProjectionQual, dominance_covers, dominated, inequality_projection, pareto
 from ineqreduce.plans.query import CLOSED, parse_where
 
@@ -98,11 +99,29 @@ def test_pareto_in_numpy():
 
 
 def test_many_blocks(spark, scratch, monkeypatch):
-    from ineqreduce.operators import projection
-
-    monkeypatch.setattr(projection, "BLOCK_ROWS", 20)
+    monkeypatch.setattr(blocks, "HELD_ROWS", 0)
+    monkeypatch.setattr(blocks, "BLOCK_ROWS", 20)
     rng = random.Random(5)
     rows = [tuple(rng.randint(0, 30) for _ in range(3)) for _ in range(200)]
     df = spark.createDataFrame(rows, "a int, b int, c int").repartition(5)
     got = rows_of(inequality_projection(df, [("a", "<="), ("b", "<="), ("c", ">=")], scratch))
     assert got == brute(rows, ("<=", "<=", ">="), "tight")
+
+
+@pytest.mark.parametrize("parts", [(("g", "="), ("x", "<="), ("y", ">="), ("z", "<=")), (("x", "<"), ("y", "<="), ("z", ">"))])
+@pytest.mark.parametrize("mode", ["tight", "literal"])
+def test_frontiers_by_blocks_against_enumeration(spark, scratch, monkeypatch, parts, mode):
+    monkeypatch.setattr(blocks, "HELD_ROWS", 0)
+    monkeypatch.setattr(blocks, "FIRST_ROWS", 4)
+    monkeypatch.setattr(blocks, "BLOCK_ROWS", 30)
+    rng = random.Random(str(parts))
+    rows = [tuple(rng.randint(0, 12) for _ in range(4)) for _ in range(400)]
+    df = spark.createDataFrame(rows, "g int, x int, y int, z int").repartition(5)
+    got = inequality_projection(df, list(parts), scratch, mode, f"many{len(parts)}{mode}")
+    names = [a for a, _ in parts]
+    seen = {tuple(r["gxyz".index(a)] for a in names) for r in rows}
+    ops = [op if mode == "literal" else {"<": "<=", ">": ">="}.get(op, op) for _, op in parts]
+    test = {"=": lambda o, t: o == t, "<": lambda o, t: o < t, ">": lambda o, t: o > t, "<=": lambda o, t: o <= t, ">=": lambda o, t: o >= t}
+    strict = any(op in ("<", ">") for op in ops)
+    want = [t for t in seen if not any((strict or o != t) and all(test[op](x, y) for op, x, y in zip(ops, o, t, strict=True)) for o in seen)]
+    assert sorted(tuple(r) for r in got.collect()) == sorted(want)

@@ -3,6 +3,7 @@ import random
 import pytest
 
 from brute import OPS
+from ineqreduce.operators import blocks
 from ineqreduce.operators import semijoin as S
 from ineqreduce.operators.sweep import lookup_best, running_best
 
@@ -64,12 +65,13 @@ def test_nothing_passes_an_empty_source(spark, scratch):
 
 
 @pytest.mark.parametrize("op", ["<", "<=", ">", ">="])
-def test_dyadic_join(spark, scratch, op):
+def test_join_of_blocks(spark, scratch, monkeypatch, op):
+    monkeypatch.setattr(blocks, "JOIN_BLOCK_ROWS", 7)
     rng = random.Random(op)
     left = [(k, rng.randint(0, 50), rng.randint(0, 9)) for k in range(60)]
     right = [(k, rng.randint(0, 50), rng.randint(0, 9)) for k in range(60)]
     ldf, rdf = spark.createDataFrame(left, "i int, x int, u int"), spark.createDataFrame(right, "j int, y int, v int")
-    got = sorted((r.i, r.j) for r in S.dyadic_join(ldf, rdf, [("x", op, "y"), ("u", "<=", "v")], scratch, "d").collect())
+    got = sorted((r.i, r.j) for r in blocks.joined(ldf, rdf, [("x", op, "y"), ("u", "<=", "v")], scratch, "d").collect())
     assert got == sorted((i, j) for i, x, u in left for j, y, v in right if OPS[op](x, y) and u <= v)
 
 
@@ -122,3 +124,83 @@ def test_plans_have_no_product_and_no_single_task_window(spark, scratch):
     one = S.semi_join(left, right, [("a", "=", "p"), ("b", "<", "q")], scratch, name="k")
     plan = one._jdf.queryExecution().executedPlan().toString()
     assert "CartesianProduct" not in plan and "NestedLoop" not in plan and "Window" not in plan
+
+
+def _forced(monkeypatch, rows=40):
+    """Nothing is held or broadcast: everything goes through pairs of blocks."""
+    monkeypatch.setattr(S, "BROADCAST_BYTES", 0)
+    monkeypatch.setattr(blocks, "HELD_ROWS", 0)
+    monkeypatch.setattr(blocks, "FIRST_ROWS", 5)
+    monkeypatch.setattr(blocks, "BLOCK_ROWS", rows)
+    monkeypatch.setattr(blocks, "JOIN_BLOCK_ROWS", rows)
+
+
+@pytest.mark.parametrize("ops", ["<,<=,>", ">=,<,<=", "<=,<=,<=,>"])
+def test_semi_joins_by_blocks_against_enumeration(spark, scratch, monkeypatch, ops):
+    _forced(monkeypatch)
+    rng, ops = random.Random(ops), ops.split(",")
+    left = [tuple(rng.randint(0, 40) for _ in ops) for _ in range(300)] + [(None,) * len(ops)]
+    right = [tuple(rng.randint(0, 40) for _ in ops) for _ in range(300)]
+    names, others = [f"a{k}" for k in range(len(ops))], [f"b{k}" for k in range(len(ops))]
+    ldf = spark.createDataFrame(left, ", ".join(f"{n} int" for n in names))
+    rdf = spark.createDataFrame(right, ", ".join(f"{n} int" for n in others))
+    got = S.semi_join(ldf, rdf, list(zip(names, ops, others, strict=True)), scratch, name=f"f{len(ops)}{ops[0]}")
+    want = [a for a in left if a[0] is not None and any(all(OPS[op](x, y) for x, op, y in zip(a, ops, b, strict=True)) for b in right)]
+    assert sorted(tuple(r) for r in got.collect()) == sorted(want)
+    assert 0 < len(want) < 300
+
+
+def test_neighbouring_integers_stay_apart(spark, scratch):
+    big = 2**53
+    left = spark.createDataFrame([(big, 1, 1), (big + 1, 2, 2), (big - 1, 0, 5)], "a long, b int, c int")
+    right = spark.createDataFrame([(big + 1, 1, 1), (big, 2, 2)], "p long, q int, r int")
+    on = [("a", "<", "p"), ("b", "<=", "q"), ("c", "<=", "r")]
+    want = sorted(tuple(r) for r in S.theta_join(left, right, on, "left_semi").collect())
+    assert (big, 1, 1) in want
+    assert sorted(tuple(r) for r in S.semi_join(left, right, on, scratch, name="big").collect()) == want
+
+
+@pytest.mark.parametrize("kind", ["decimal(30,4)", "string", "timestamp_ntz", "double", "date", "boolean"])
+def test_blocks_compare_as_spark_does(spark, scratch, monkeypatch, kind):
+    _forced(monkeypatch, 6)
+    spark.conf.set("spark.sql.session.timeZone", "America/New_York")
+    try:
+        value = {
+            "decimal(30,4)": "cast(concat('1234567890123456789012', id % 9, '.000', id % 7) as decimal(30,4))", "string": "concat('é', char(65 + id % 7), id % 3)",
+            "timestamp_ntz": "timestamp_ntz'2024-03-10 01:50:00' + make_interval(0, 0, 0, 0, 0, id % 9 * 10)", "double": "case id % 6 when 0 then double('NaN') when 1 then double('Infinity') when 2 then -0.0 else id - 9.5 end",
+            "date": "date_add(date'1969-12-28', cast(id % 9 as int))", "boolean": "id % 2 = 0",
+        }[kind]
+        left = spark.range(40).selectExpr(f"{value} AS a", "cast(id % 5 as int) AS b", "cast(id * 7 % 11 as int) AS c")
+        right = spark.range(100, 140).selectExpr(f"{value} AS p", "cast(id % 6 as int) AS q", "cast(id * 3 % 11 as int) AS r")
+        on = [("a", "<", "p"), ("b", ">=", "q"), ("c", "<=", "r")]
+        want = sorted(str(r) for r in S.theta_join(left, right, on, "left_semi").collect())
+        assert sorted(str(r) for r in S.semi_join(left, right, on, scratch, name=f"k{kind[:4]}").collect()) == want
+        assert len(want) > 2
+    finally:
+        spark.conf.set("spark.sql.session.timeZone", "UTC")
+
+
+def test_few_blocks_meet(spark, scratch, monkeypatch):
+    """Pairs of blocks that are compared grow far slower than all pairs."""
+    _forced(monkeypatch, 50)
+    rng = random.Random(4)
+    # neither side dominates: an antichain against another one just below it
+    left = [(x, 4000 - x + rng.randint(0, 3), rng.randint(0, 9)) for x in range(4000)]
+    right = [(x, 4000 - x + rng.randint(0, 3), rng.randint(0, 9)) for x in range(4000)]
+    ldf, rdf = spark.createDataFrame(left, "`__l0` int, `__l1` int, `__l2` int"), spark.createDataFrame(right, "`__r0` int, `__r1` int, `__r2` int")
+    a = blocks._blocks(ldf, ldf.columns, 50, scratch, "few-a")
+    b = blocks._blocks(rdf, rdf.columns, 50, scratch, "few-b")
+    met = blocks._meeting(a, b, ["<=", "<=", "<="], scratch, "few")
+    assert met.count() < 0.05 * 80 * 80 + 10 * 80
+
+
+def test_generalized_by_blocks(spark, scratch, monkeypatch):
+    rng = random.Random(9)
+    left = [(rng.randint(0, 30), rng.randint(0, 30)) for _ in range(120)]
+    right = [(rng.randint(0, 30), rng.randint(0, 30), rng.randint(0, 30)) for _ in range(120)]
+    ldf, rdf = spark.createDataFrame(left, "a int, b int").distinct(), spark.createDataFrame(right, "p int, q int, v int")
+    carry = [S.Carry("v", "got", -1)]
+    on = [("a", "<", "p"), ("b", ">=", "q")]
+    want = sorted(tuple(r) for r in S.generalized_semi_join(ldf, rdf, on, carry, scratch, name="g1").collect())
+    _forced(monkeypatch, 20)
+    assert sorted(tuple(r) for r in S.generalized_semi_join(ldf, rdf, on, carry, scratch, name="g2").collect()) == want
