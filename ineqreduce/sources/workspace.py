@@ -32,13 +32,22 @@ def ship(spark: SparkSession) -> None:
         spark.conf.set(*_BATCH_ROWS)
 
 
+#: Folders made for local sessions, by application.
+_LOCAL: dict[str, str] = {}
+
+
 def shared_dir(spark: SparkSession) -> str:
-    """The cluster's shared scratch folder; a fresh local one only where none is configured."""
+    """The cluster's shared scratch folder; where none is configured a fresh local one, in local mode only."""
     base = spark.conf.get("spark.checkpoint.dir", None) or spark.sparkContext.getConf().get("spark.checkpoint.dir")
-    if not base:
-        base = tempfile.mkdtemp(prefix="ineqreduce-")
-        spark.conf.set("spark.checkpoint.dir", base)
-    return base.rstrip("/")
+    if base:
+        return base.rstrip("/")
+    master = spark.sparkContext.master
+    if not master.startswith("local") or master.startswith("local-cluster"):
+        raise ValueError("spark.checkpoint.dir must name a folder that the driver and all executors share")
+    app = spark.sparkContext.applicationId
+    if app not in _LOCAL:
+        _LOCAL[app] = tempfile.mkdtemp(prefix="ineqreduce-")
+    return _LOCAL[app]
 
 
 def local_frame(spark: SparkSession, rows: list[tuple], ddl: str) -> DataFrame:
@@ -85,6 +94,11 @@ class Scratch:
             self._on_exit = True
         return self.spark.read.schema(df.schema).parquet(path)
 
+    def clear(self) -> None:
+        """All of this folder, before the driver ends."""
+        fs, hpath = self._fs(self.root)
+        fs.delete(hpath, True)
+
     def drop(self, *names: str) -> None:
         for name in names:
             fs, hpath = self._fs(f"{self.root}/{name}")

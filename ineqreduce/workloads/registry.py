@@ -262,7 +262,7 @@ def _stream(kind: str) -> Query:
             out.writeStream.format("memory").queryName(name).outputMode("complete").option("checkpointLocation", at).trigger(availableNow=True).start().awaitTermination()
             return spark.table(name)
         latest = LatestGroups(scratch, qual.split()[0])
-        streaming_frontier(stream, qual).writeStream.foreachBatch(latest.merge).outputMode("update").option("checkpointLocation", at).trigger(availableNow=True).start().awaitTermination()
+        latest.start(streaming_frontier(stream, qual), at, "update").awaitTermination()
         return latest.state.select("user_id", "ts", "value")
 
     return run

@@ -170,3 +170,140 @@ def test_conditions_are_cut_at_outer_ands(spark):
     assert len(q.clauses) == 1
     assert q.relations["a"].count() == 1
     assert q.relations["b"].count() == 2
+
+
+# ---- streams that stop and go on ----
+
+
+def _more(spark, tmp_path, rows, schema="u int, t int, v int", name="in"):
+    spark.createDataFrame(rows, schema).coalesce(1).write.mode("append").parquet(f"{tmp_path}/{name}")
+
+
+def test_frontier_table_goes_on_after_a_restart(spark, tmp_path):
+    from ineqreduce.sources.workspace import Scratch
+
+    qual = ProjectionQual((("u", "="), ("t", ">"), ("v", ">")))
+    stream = _stream(spark, tmp_path, BATCHES[:2])
+    F.FrontierTable(Scratch(spark, "first"), qual, f"{tmp_path}/state").start(stream, f"{tmp_path}/cp").awaitTermination()
+    _more(spark, tmp_path, BATCHES[2])
+    later = F.FrontierTable(Scratch(spark, "second"), qual, f"{tmp_path}/state")  # another driver
+    later.start(stream, f"{tmp_path}/cp").awaitTermination()
+    assert later.batches == 1
+    assert sorted(map(tuple, later.state.collect())) == [(1, 0, 7), (1, 2, 6), (2, 3, 9)]
+
+
+def test_repeated_batches_change_nothing(spark, tmp_path, scratch):
+    qual = ProjectionQual((("u", "="), ("t", ">"), ("v", ">")))
+    table, out = F.FrontierTable(scratch, qual), []
+    reduced = F.ReducedStream(spark.createDataFrame([(5,)], "w int"), [("v", "<", "w")], scratch, lambda df, k: out.append((k, sorted(r.v for r in df.collect()))))
+    frames = [spark.createDataFrame(rows, "u int, t int, v int") for rows in BATCHES]
+    for k in (0, 1, 1, 2, 2):
+        table.merge(frames[k], k)
+        reduced.process(frames[k], k)
+    assert sorted(map(tuple, table.state.collect())) == [(1, 0, 7), (1, 2, 6), (2, 3, 9)]
+    assert out == [(0, []), (1, [4]), (1, [4]), (2, []), (2, [])]
+    assert sorted(r.v for r in reduced.waiting.collect()) == [5, 6, 7, 9, 9]
+
+
+def test_waiting_rows_outlive_the_driver(spark, tmp_path):
+    from ineqreduce.sources.workspace import Scratch
+
+    out, static = [], spark.createDataFrame([(5,)], "w int")
+    stream = _stream(spark, tmp_path, BATCHES[:2])
+
+    def sink(df, k):
+        out.extend(r.v for r in df.collect())
+
+    F.ReducedStream(static, [("v", "<", "w")], Scratch(spark, "one"), sink, f"{tmp_path}/state").start(stream, f"{tmp_path}/cp").awaitTermination()
+    assert out == [4]
+    later = F.ReducedStream(static, [("v", "<", "w")], Scratch(spark, "two"), sink, f"{tmp_path}/state")
+    later.grow(spark.createDataFrame([(8,)], "w int"))
+    _more(spark, tmp_path, BATCHES[2])
+    later.start(stream, f"{tmp_path}/cp").awaitTermination()
+    assert sorted(out) == [4, 5, 6, 7]
+    assert sorted(r.v for r in later.waiting.collect()) == [9, 9]
+
+
+def test_latest_groups_goes_on(spark, tmp_path):
+    from ineqreduce.sources.workspace import Scratch
+
+    for k, rows in enumerate(([(1, 1), (2, 2)], [(2, 3), (None, 4)], [(1, 5)])):
+        F.LatestGroups(Scratch(spark, "groups"), ["u"], f"{tmp_path}/state").merge(spark.createDataFrame(rows, "u int, v int"), k)
+    got = F.LatestGroups(Scratch(spark, "groups"), ["u"], f"{tmp_path}/state").state
+    assert sorted(map(tuple, got.collect()), key=str) == [(1, 5), (2, 3), (None, 4)]
+
+
+def test_not_a_number_is_the_greatest_in_a_stream(spark, tmp_path, scratch):
+    nan = float("nan")
+    rows = [(1, 1.0, 5.0), (1, nan, 1.0), (1, None, 9.0), (1, 0.5, 2.0), (2, 3.0, nan)]
+    _more(spark, tmp_path, rows[:2], "u int, t double, v double")
+    _more(spark, tmp_path, rows[2:], "u int, t double, v double")
+    stream = spark.readStream.schema("u int, t double, v double").option("maxFilesPerTrigger", 1).parquet(f"{tmp_path}/in")
+    qual = ProjectionQual((("u", "="), ("t", ">"), ("v", ">")))
+    latest = F.LatestGroups(scratch, ["u"])
+    latest.start(F.streaming_frontier(stream, qual), f"{tmp_path}/cp", "update").awaitTermination()
+    batch = inequality_projection(spark.read.parquet(f"{tmp_path}/in"), qual, scratch, name="nan")
+    assert sorted(str(r) for r in latest.state.select("u", "t", "v").collect()) == sorted(str(r) for r in batch.collect())
+    assert batch.count() == 3
+
+
+TIMED = "u int, ts timestamp, v int"
+
+
+def _timed(spark, tmp_path, batches, name="in"):
+    from datetime import datetime
+
+    for rows in batches:
+        _more(spark, tmp_path, [(u, datetime(2024, 1, 1, *at), v) for u, at, v in rows], TIMED, name)
+    return spark.readStream.schema(TIMED).option("maxFilesPerTrigger", 1).parquet(f"{tmp_path}/{name}")
+
+
+def _run(df, tmp_path, name):
+    query = df.writeStream.format("memory").queryName(name).outputMode("append").option("checkpointLocation", f"{tmp_path}/cp-{name}").trigger(availableNow=True).start()
+    query.awaitTermination()
+    return query, df.sparkSession.table(name)
+
+
+EVENTS = [[(1, (10, 0), 5), (1, (10, 30), 7), (2, (10, 40), 1)], [(1, (13, 0), 9)], [(2, (13, 1), 4)], [(1, (10, 5), 99)], [(2, (20, 0), 3)], [(2, (23, 0), 1)]]
+
+
+def test_windows_and_late_rows(spark, tmp_path):
+    query, table = _run(F.windowed_frontier(_timed(spark, tmp_path, EVENTS), "ts", "1 hour", ["u"], "v", ">", "10 minutes"), tmp_path, "windows")
+    assert sorted((r.window.start.hour, r.u, r.v) for r in table.collect()) == [(10, 1, 7), (10, 2, 1), (13, 1, 9), (13, 2, 4), (20, 2, 3)]
+    assert F.late_rows(query) == 1
+    _, table = _run(F.windowed_frontier(_timed(spark, tmp_path, [], "in"), "ts", "1 hour", ["u"], "v", "<", "10 minutes", "30 minutes"), tmp_path, "slides")
+    assert (9, 30, 1, 5) in {(r.window.start.hour, r.window.start.minute, r.u, r.v) for r in table.collect()}
+
+
+def test_sessions(spark, tmp_path):
+    rows = [[(1, (10, 0), 5), (1, (10, 4), 3), (2, (10, 1), 8)], [(1, (10, 20), 4)], [(1, (12, 0), 1)], [(2, (20, 0), 3)]]
+    _, table = _run(F.session_frontier(_timed(spark, tmp_path, rows), "ts", "10 minutes", ["u"], "v", "<", "10 minutes"), tmp_path, "sessions")
+    got = sorted((r.u, r.session.start.hour, r.session.start.minute, r.session.end.minute, r.v) for r in table.collect())
+    assert got == [(1, 10, 0, 14, 3), (1, 10, 20, 30, 4), (1, 12, 0, 10, 1), (2, 10, 1, 11, 8)]
+
+
+def test_bands_against_a_batch_join(spark, tmp_path):
+    left = [(1, (10, 0), 1), (1, (11, 0), 2), (2, (10, 0), 3)]
+    right = [(1, (10, 30), 10), (1, (11, 0), 20), (1, (12, 1), 30), (2, (9, 0), 40), (2, (10, 59), 50)]
+    a, b = _timed(spark, tmp_path, [left], "a"), _timed(spark, tmp_path, [right[:2], right[2:]], "b")
+    _, table = _run(F.band_join(a, b, ["u"], "ts", "1 hour", "3 hours").selectExpr("a.v AS x", "b.v AS y"), tmp_path, "bands")
+    minutes = lambda at: 60 * at[0] + at[1]
+    want = sorted((x, y) for u, s, x in left for w, t, y in right if u == w and 0 < minutes(t) - minutes(s) < 60)
+    assert sorted((r.x, r.y) for r in table.collect()) == want
+
+
+def test_a_cluster_needs_a_shared_folder(monkeypatch):
+    from types import SimpleNamespace
+
+    from ineqreduce.sources import workspace
+
+    conf = SimpleNamespace(get=lambda *a: None)
+
+    def session(master):
+        return SimpleNamespace(conf=conf, sparkContext=SimpleNamespace(master=master, applicationId=f"app-{master}", getConf=lambda: conf))
+
+    with pytest.raises(ValueError):
+        workspace.shared_dir(session("spark://host:7077"))
+    with pytest.raises(ValueError):
+        workspace.shared_dir(session("local-cluster[2,1,1024]"))
+    assert workspace.shared_dir(session("local[4]")) == workspace.shared_dir(session("local[4]"))
