@@ -438,6 +438,13 @@ def cycle_target(query: InequalityQuery, relation: str, reduce: bool = True, clo
     return work.finish("cycle_target" + ("" if reduce else "_full"), [relation])
 
 
+def each_target(query: InequalityQuery, metrics: bool = False) -> Reduction:
+    """Baseline: all partial solutions of a simple cycle by one single-target program per relation."""
+    runs = {r: cycle_target(query, r, metrics=metrics) for r in query.aliases}
+    steps = [s for done in runs.values() for s in done.steps]
+    return Reduction(query, {r: done.cores[r] for r, done in runs.items()}, "each_target", query.aliases, steps, [x for done in runs.values() for x in done.records])
+
+
 #: From the closing operator (first relation's side) to the test of the two carried copies of the last relation's value.
 EXTREME_LABEL = {"=": "=", "<=": ">=", "<": ">=", ">=": "<=", ">": "<="}
 

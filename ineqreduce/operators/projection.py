@@ -17,7 +17,7 @@ from dataclasses import dataclass
 
 import numpy as np
 import pyarrow as pa
-from pyspark.sql import DataFrame
+from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
 from ..plans.query import CLOSED, MIRROR, OPERATORS, Clause, QueryError
@@ -26,7 +26,7 @@ from .blocks import codes, dominated, pareto, with_partner
 from .sweep import best, no_nulls, running_best
 
 
-__all__ = ["ProjectionQual", "direction_of", "dominance_covers", "dominated", "inequality_projection", "pareto"]
+__all__ = ["ProjectionQual", "direction_of", "dominance_covers", "dominated", "frontier_agg", "frontier_levels", "inequality_projection", "pareto", "staircase"]
 
 
 def direction_of(op: str) -> int:
@@ -146,3 +146,27 @@ def dominance_covers(df: DataFrame, qual: ProjectionQual | list[tuple[str, str]]
         pairs.alias("p").join(pairs.alias("q"), F.col("p.upper") == F.col("q.lower")).select(F.col("p.lower").alias("lower"), F.col("q.upper").alias("upper")),
         ["lower", "upper"], "left_anti",
     )
+
+
+def frontier_agg(df: DataFrame, qual: ProjectionQual, scratch: Scratch, out: str = "frontier", name: str = "agg") -> DataFrame:
+    """An aggregate: per equality group its frontier as a sorted array of structs, merged from the tasks' own frontiers."""
+    eq, ineqs = qual.split()
+    front = inequality_projection(df, qual, scratch, name=name)
+    return front.groupBy(*eq).agg(F.array_sort(F.collect_list(F.struct(*[a for a, _ in ineqs]))).alias(out))
+
+
+def frontier_levels(df: DataFrame, qual: ProjectionQual, levels: int, scratch: Scratch, name: str = "levels") -> DataFrame:
+    """Rows with their ``level``: 1 on the frontier, 2 on the frontier of what is left, and so on up to ``levels``."""
+    left, out = scratch.keep(no_nulls(df.select(*qual.columns)).distinct(), f"{name}-0"), None
+    for k in range(1, levels + 1):
+        front = scratch.keep(inequality_projection(left, qual, scratch, name=f"{name}-{k}").withColumn("level", F.lit(k)), f"{name}-{k}-front")
+        out = front if out is None else out.unionByName(front)
+        left = scratch.keep(left.join(front, qual.columns, "left_anti"), f"{name}-{k}-left")
+    return out
+
+
+def staircase(front: DataFrame, qual: ProjectionQual) -> DataFrame:
+    """A two-sided frontier as steps: per group in order the place of each point and how much both sides change to the next one."""
+    eq, ((x, op), (y, _)) = qual.split()
+    order = Window.partitionBy(*eq).orderBy(F.col(x).asc() if direction_of(op) < 0 else F.col(x).desc())  # a group's frontier
+    return front.select(*eq, x, y, F.row_number().over(order).cast("long").alias("place"), (F.lead(x).over(order) - F.col(x)).alias("step"), (F.lead(y).over(order) - F.col(y)).alias("rise"))

@@ -26,8 +26,11 @@ def compare(a: Column, op: str, b: Column) -> Column:
     return {"=": a == b, "<": a < b, ">": a > b, "<=": a <= b, ">=": a >= b}[op]
 
 
-def theta_join(left: DataFrame, right: DataFrame, on: On, how: str = "inner") -> DataFrame:
-    """Plain join on a conjunction; Spark picks hash, merge or nested loops."""
+def theta_join(left: DataFrame, right: DataFrame, on: On, how: str = "inner", hint: str | None = None) -> DataFrame:
+    """Plain join on a conjunction (a cross join without one), of any kind; Spark picks the strategy unless ``hint`` names one for the right side."""
+    right = right.hint(hint) if hint else right
+    if not on and how in ("inner", "cross"):
+        return left.crossJoin(right)
     test = F.lit(True)
     for a, op, b in on:
         test = test & compare(left[a], op, right[b])

@@ -140,6 +140,9 @@ WORKLOADS: dict[str, Workload] = {
             "r": _s("region", "r_regionkey", "r_name"), "n": _s("nation", "n_nationkey", "n_regionkey"),
             "d": _s("documents", "doc_id", "lang"), "b": _s("labels", "doc_id", "quality", "toxic"),
         }, "r.r_regionkey = n.n_regionkey, d.doc_id = b.doc_id"),
+        Workload("w26", "two inequalities that few rows satisfy: a plain plan compares nearly all pairs", {
+            "o": _s("orders", "o_orderkey", "o_custkey", "o_totalprice"), "c": _s("customer", "c_custkey", "10 * c_acctbal AS reach"),
+        }, "o.o_totalprice <= c.reach, o.o_custkey >= c.c_custkey"),
     ]
 }
 

@@ -7,7 +7,8 @@ middle value, and membership is read from those.
 
 from __future__ import annotations
 
-from ..plans.query import CLOSED
+from ..plans.qualgraph import qual_graph_of
+from ..plans.query import CLOSED, Clause, parse_where
 from .definitions import FRONTIERS, WORKLOADS
 
 _BEST = {
@@ -89,3 +90,56 @@ def frontier_sql(name: str, mode: str = "tight") -> str:
 def answer_sql(workload: str, target: list[str]) -> str:
     w = WORKLOADS[workload]
     return f"{w.with_sql()} SELECT {', '.join(target)} FROM {', '.join(w.sources)} WHERE {w.where.replace(',', ' AND ')}"
+
+
+def _reached(c: Clause, other: str) -> str:
+    """A clause against a set of rows, one clause alone: by membership or by the best value."""
+    if c.op == "=":
+        return f"{c.left_attr} IN (SELECT {c.right_attr} FROM {other})"
+    return f"{c.left_attr} {c.op} (SELECT {'max' if c.op[0] == '<' else 'min'}({c.right_attr}) FROM {other})"
+
+
+def fixpoint_with(workload: str, rounds: int) -> tuple[str, list[dict[str, str]]]:
+    """Rounds of single-clause semi-joins written out, and the name of each relation's table after each round."""
+    w, now = WORKLOADS[workload], {}
+    clauses = parse_where(w.where)
+    graph = qual_graph_of(list(w.sources), clauses)
+    text, after = w.with_sql(), []
+    now = {a: a for a in w.sources}
+    after.append(dict(now))
+    for k in range(rounds):
+        for a, b in graph.edges:
+            for target, source in ((a, b), (b, a)):
+                for c in graph.label(target, source):
+                    name = f"{target}_{k}_{len(text)}"
+                    text += f", {name} AS MATERIALIZED (SELECT * FROM {now[target]} WHERE {_reached(c, now[source])})"
+                    now[target] = name
+        after.append(dict(now))
+    return text, after
+
+
+def excess_sql(workload: str, rounds: int = 6) -> str:
+    """relation, kept_rows, excess, missed of the fixpoint of semi-joins."""
+    text, after = fixpoint_with(workload, rounds)
+    each = [f"SELECT '{r}' AS relation, (SELECT count(*) FROM {t}) AS kept_rows, (SELECT count(*) FROM {t}) - (SELECT count(*) FROM ({partial_solution_sql(workload, r)})) AS excess, CAST(0 AS BIGINT) AS missed" for r, t in after[-1].items()]
+    return f"{text} {' UNION ALL '.join(each)}"
+
+
+def rounds_sql(workload: str, mode: str, rounds: int = 6) -> str:
+    """Rounds until no count changes, the one that shows it included."""
+    text, after = fixpoint_with(workload, rounds)
+    # distinct join-attribute rows are what a program works on
+    attrs = {r: sorted({c.attr(r) for c in parse_where(WORKLOADS[workload].where) if r in c.pair}) for r in WORKLOADS[workload].sources}
+    count = lambda r, t: f"(SELECT count(*) FROM (SELECT DISTINCT {', '.join(attrs[r])} FROM {t}))"
+    changed = [" OR ".join(f"{count(r, x[r])} <> {count(r, y[r])}" for r in x) for x, y in zip(after, after[1:], strict=False)]
+    return f"{text} SELECT '{workload}' AS workload, '{mode}' AS mode, CAST(1 + {' + '.join(f'CASE WHEN {c} THEN 1 ELSE 0 END' for c in changed)} AS BIGINT) AS rounds"
+
+
+def levels_sql(name: str, levels: int) -> str:
+    table, columns, parts = FRONTIERS[name]
+    names = ", ".join(a for a, _ in parts)
+    better = " AND ".join(f"o.{a} {CLOSED[op]} t.{a}" for a, op in parts) + " AND (" + " OR ".join(f"o.{a} <> t.{a}" for a, _ in parts) + ")"
+    text = f"WITH t0 AS (SELECT DISTINCT {', '.join(columns)} FROM {table})"
+    for k in range(1, levels + 1):
+        text += f", f{k} AS MATERIALIZED (SELECT t.* FROM t{k - 1} t WHERE NOT EXISTS (SELECT 1 FROM t{k - 1} o WHERE {better})), t{k} AS MATERIALIZED (SELECT {names} FROM t{k - 1} ANTI JOIN f{k} USING ({names}))"
+    return text + " " + " UNION ALL ".join(f"SELECT {names}, {k} AS level FROM f{k}" for k in range(1, levels + 1))

@@ -9,8 +9,11 @@ from pyspark.sql import functions as F
 
 from ..functions import sqlapi
 from ..operators import metrics, programs
-from ..operators.projection import ProjectionQual, dominance_covers, inequality_projection
+from ..operators.projection import ProjectionQual, dominance_covers, frontier_agg, frontier_levels, inequality_projection, staircase
+from ..operators.semijoin import theta_join
+from ..operators.sweep import lookup_best
 from ..plans.explain import explain_query
+from ..plans.query import parse_where
 from ..sources.tables import load
 from ..sources.workspace import Scratch, local_frame
 from ..streaming.frontier import FrontierTable, LatestGroups, streaming_extreme, streaming_frontier
@@ -34,7 +37,7 @@ def _solution(workload: str, relation: str, method: Callable) -> Query:
 
 AUTO = {
     "w01": "rncol", "w02": "col", "w03": "cs", "w04": "cs", "w05": "ua", "w06": "scpl", "w07": "scpl", "w08": "scp", "w08_eq": "cp", "w08_le": "p", "w08_lt": "s", "w08_ge": "p", "w08_gt": "sc",
-    "w09": "colps", "w10": "cols", "w11": "colsp", "w12": "cols", "w13": "ncs", "w17": "vcp", "w18": "vcp", "w19": "db", "w20": "gb", "w21": "pl", "w22": "scp", "w23": "rndb",
+    "w09": "colps", "w10": "cols", "w11": "colsp", "w12": "cols", "w13": "ncs", "w17": "vcp", "w18": "vcp", "w19": "db", "w20": "gb", "w21": "pl", "w22": "scp", "w23": "rndb", "w26": "oc",
 }
 for _w, _relations in AUTO.items():
     for _r in _relations:
@@ -87,6 +90,9 @@ def _plain_exists(workload: str, relation: str) -> Query:
 
 
 _add("w02_l_plain_exists", _plain_exists("w02", "l"), oracles.partial_solution_sql("w02", "l"))
+_add("w26_o_plain_exists", _plain_exists("w26", "o"), oracles.partial_solution_sql("w26", "o"))
+for _r in "scp":
+    _add(f"w08_{_r}_each_target", _solution("w08", _r, programs.each_target), oracles.partial_solution_sql("w08", _r))
 _add("w03_c_plain_exists", _plain_exists("w03", "c"), oracles.partial_solution_sql("w03", "c"))
 
 
@@ -132,6 +138,56 @@ _add(
 )
 
 
+_LEVELS = 3
+_add("w15_levels", lambda spark, sf_dir: frontier_levels(*frontier_input(spark, sf_dir, "w15_frontier"), _LEVELS, Scratch(spark, "levels")), oracles.levels_sql("w15_frontier", _LEVELS))
+
+
+def _frontier_agg(spark: SparkSession, sf_dir: str) -> DataFrame:
+    got = frontier_agg(*frontier_input(spark, sf_dir, "w15_frontier"), Scratch(spark, "agg"))
+    points = F.transform("frontier", lambda p: F.concat_ws("/", p["l_quantity"].cast("long").cast("string"), F.round(100 * p["l_extendedprice"]).cast("long").cast("string")))
+    return got.select("l_suppkey", F.size("frontier").cast("long").alias("n"), F.array_join(points, " ").alias("points"))
+
+
+_add("w15_frontier_agg", _frontier_agg, f"SELECT l_suppkey, count(*) AS n, string_agg(CAST(l_quantity AS BIGINT) || '/' || CAST(round(100 * l_extendedprice) AS BIGINT), ' ' ORDER BY l_quantity, l_extendedprice) AS points FROM ({oracles.frontier_sql('w15_frontier')}) GROUP BY l_suppkey")
+
+
+def _staircase(spark: SparkSession, sf_dir: str) -> DataFrame:
+    rows, qual = frontier_input(spark, sf_dir, "w15_frontier")
+    return staircase(inequality_projection(rows, qual, Scratch(spark, "stairs")), qual)
+
+
+_add("w15_staircase", _staircase, f"SELECT *, row_number() OVER o AS place, lead(l_quantity) OVER o - l_quantity AS step, lead(l_extendedprice) OVER o - l_extendedprice AS rise FROM ({oracles.frontier_sql('w15_frontier')}) WINDOW o AS (PARTITION BY l_suppkey ORDER BY l_quantity DESC)")
+
+
+# ---- joins of other kinds, and reports by threshold ----
+
+
+def _join(how: str, hint: str | None = None) -> Query:
+    def run(spark: SparkSession, sf_dir: str) -> DataFrame:
+        q = WORKLOADS["w05"].query(spark, sf_dir)
+        u, a = (q.relations[r].select(*[F.col(c).alias(f"{r}_{c}") for c in ("conv_id", "turn", "size")]) for r in "ua")
+        return theta_join(u, a, [("u_conv_id", "=", "a_conv_id"), ("u_turn", "<", "a_turn"), ("u_size", ">", "a_size")], how, hint)
+
+    return run
+
+
+for _how in ("left", "right", "full"):
+    _add(f"w05_{_how}_outer", _join(f"{_how}_outer", {"left": "broadcast", "right": "shuffle_hash"}.get(_how)),
+        f"{WORKLOADS['w05'].with_sql()} SELECT u.conv_id AS u_conv_id, u.turn AS u_turn, u.size AS u_size, a.conv_id AS a_conv_id, a.turn AS a_turn, a.size AS a_size FROM u {_how} OUTER JOIN a ON u.conv_id = a.conv_id AND u.turn < a.turn AND u.size > a.size")
+_add("cross_join", lambda spark, sf_dir: theta_join(load(spark, sf_dir, "region").select("r_regionkey"), load(spark, sf_dir, "nation").select("n_nationkey"), []), "SELECT r_regionkey, n_nationkey FROM region, nation")
+
+
+def _tightest(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """The customers of W03 whose balance comes closest to the largest one within reach."""
+    q, scratch = WORKLOADS["w03"].query(spark, sf_dir), Scratch(spark, "tightest")
+    best = lookup_best(q.relations["c"], q.relations["s"], [], "c_nationkey", "<=", "s_nationkey", "s_acctbal", 1, "bound", scratch, "tightest")
+    slack = q.relations["c"].join(best, "c_nationkey").where("c_acctbal <= bound").select("c_custkey", (F.col("bound") - F.col("c_acctbal")).alias("slack"))
+    return slack.orderBy("slack", "c_custkey").limit(20)
+
+
+_add("w03_tightest", _tightest, f"{WORKLOADS['w03'].with_sql()} SELECT c_custkey, bound - c_acctbal AS slack FROM (SELECT *, (SELECT max(s_acctbal) FROM s WHERE s_nationkey >= c_nationkey) AS bound FROM c) WHERE c_acctbal <= bound ORDER BY slack, c_custkey LIMIT 20")
+
+
 # ---- classes, plans and measures ----
 
 _CLASS = {
@@ -153,7 +209,9 @@ def _classes(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 _add("classes_and_programs", _classes, "SELECT * FROM (VALUES " + ", ".join(f"('{w}', '{c}', '{_PROGRAM[w]}')" for w, c in _CLASS.items()) + ") AS t(workload, class, program)")
-_add("explain_w11", lambda spark, sf_dir: explain_query(spark, WORKLOADS["w11"].query(spark, sf_dir)))
+_add("explain_w11", lambda spark, sf_dir: explain_query(spark, WORKLOADS["w11"].query(spark, sf_dir)).where("item in ('natural', 'part', 'edge', 'class', 'procedure', 'program')"),
+    "SELECT * FROM (VALUES ('natural', 'query', 'true'), ('part', '0', 'c, o, l, s, p'), ('edge', 'c-o', 'simple'), ('edge', 'c-s', 'simple'), ('edge', 'c-p', 'simple'), ('edge', 'o-l', 'multiple'), ('edge', 'l-s', 'simple'), ('edge', 'l-p', 'simple'), ('edge', 's-p', 'simple'), "
+    "('class', 'c-o-l-s-p', 'weak-1-doublet (multiple edges, 0 doublets)'), ('procedure', 'c-o-l-s-p', 'spanning tree by generalized semi-joins'), ('program', 'c-o-l-s-p', 'spanning_tree')) AS t(item, subject, detail)")
 _add("explain_w22", lambda spark, sf_dir: explain_query(spark, WORKLOADS["w22"].query(spark, sf_dir)).where("item in ('contradiction', 'program', 'natural')"),
     "SELECT * FROM (VALUES ('contradiction', '0', 'c.c_acctbal, p.p_retailprice, s.s_acctbal'), ('natural', 'query', 'true'), ('program', 'query', 'empty result')) AS t(item, subject, detail)")
 
@@ -186,10 +244,43 @@ def _excess(workload: str, mode: str) -> Query:
     return run
 
 
-_add("measure_excess_w03_single", _excess("w03", "single"))
-_add("measure_excess_w07_multi", _excess("w07", "multi"))
-_add("measure_excess_w08_multi", _excess("w08", "multi"))
-_add("measure_excess_w10_multi", _excess("w10", "multi"))
+for _w, _mode in (("w03", "single"), ("w07", "multi"), ("w08", "multi"), ("w10", "multi")):
+    _add(f"measure_excess_{_w}_{_mode}", _excess(_w, _mode), oracles.excess_sql(_w))
+
+
+def _rounds(spark: SparkSession, sf_dir: str) -> DataFrame:
+    rows = [(w, m, programs.reduce_to_fixpoint(WORKLOADS[w].query(spark, sf_dir), m).rounds) for w, m in _ROUNDS]
+    return local_frame(spark, rows, "workload string, mode string, rounds long")
+
+
+_ROUNDS = (("w03", "single"), ("w08", "multi"), ("w10", "multi"))
+_add("measure_rounds", _rounds, " UNION ALL ".join(f"SELECT * FROM ({oracles.rounds_sql(w, m)})" for w, m in _ROUNDS))
+
+
+def _selectivity(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return metrics.accuracy(spark, programs.reduce(WORKLOADS["w08"].query(spark, sf_dir))).select("relation", "input_rows", "kept_rows", "selectivity")
+
+
+_add("measure_selectivity_w08", _selectivity, " UNION ALL ".join(
+    f"SELECT '{r}' AS relation, n AS input_rows, k AS kept_rows, CAST(k AS DOUBLE) / n AS selectivity FROM (SELECT (SELECT count(*) FROM ({src.sql()})) AS n, (SELECT count(*) FROM ({oracles.partial_solution_sql('w08', r)})) AS k)"
+    for r, src in WORKLOADS["w08"].sources.items()))
+
+
+def _statistics(spark: SparkSession, sf_dir: str) -> DataFrame:
+    query = WORKLOADS["w11"].query(spark, sf_dir)
+    got = metrics.plan_statistics(spark, query)
+    exact = None
+    for r, df in query.relations.items():
+        for a in query.attributes(r):
+            one = df.agg(F.count_distinct(a).alias("n")).select(F.lit(r).alias("relation"), F.lit(a).alias("attribute"), "n")
+            exact = one if exact is None else exact.unionByName(one)
+    close = F.abs(F.col("about_distinct") - F.col("n")) <= 0.15 * F.col("n") + 1
+    return got.join(exact, ["relation", "attribute"]).select("relation", "attribute", "kept_rows", close.alias("close"))
+
+
+_add("plan_statistics_w11", _statistics, " UNION ALL ".join(
+    f"SELECT '{r}' AS relation, '{a}' AS attribute, (SELECT count({a}) FROM ({src.sql()})) AS kept_rows, true AS close"
+    for r, src in WORKLOADS["w11"].sources.items() for a in sorted({c.attr(r) for c in parse_where(WORKLOADS["w11"].where) if r in c.pair})))
 
 
 def _missed(spark: SparkSession, sf_dir: str) -> DataFrame:
@@ -205,14 +296,39 @@ _add("measure_missed", _missed, "SELECT w AS workload, m AS mode, CAST(0 AS BIGI
 
 
 def _totals(spark: SparkSession, sf_dir: str) -> DataFrame:
-    done = [m(WORKLOADS["w08"].query(spark, sf_dir), metrics=True) for m in (programs.cycle_adjacent, programs.cycle_single_relation, programs.spanning_tree_reduce)]
+    """Steps of three programs by method and kind; where one extreme is carried, no extended relation outgrows its core."""
+    query = WORKLOADS["w08"].query(spark, sf_dir)
+    done = [m(query, metrics=True) for m in (programs.cycle_adjacent, programs.cycle_single_relation, programs.spanning_tree_reduce)]
     rows = metrics.shipping(spark, done[0])
     for d in done[1:]:
         rows = rows.unionByName(metrics.shipping(spark, d))
-    return metrics.totals(rows)
+    largest = max(df.select(*query.attributes(r)).distinct().count() for r, df in query.relations.items())
+    return metrics.totals(rows).select("method", "kind", "steps", (F.col("largest_extended") <= largest).alias("one_value_each"))
+
+
+_add("measure_totals_w08", _totals,
+    "WITH t AS (SELECT * FROM (VALUES ('cycle_adjacent', 4), ('cycle_single_extreme', 5), ('spanning_tree', 4)) AS v(method, n)), k AS (SELECT 'generalized' AS kind) "
+    "SELECT method, kind, CAST(sum(n) AS BIGINT) AS steps, true AS one_value_each FROM t, k GROUP BY CUBE (method, kind)")
+
+
+def _totals_w03(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return metrics.totals(metrics.shipping(spark, programs.up_down(WORKLOADS["w03"].query(spark, sf_dir), root="c", metrics=True)))
+
+
+_ENDS = {"s": ">=", "c": "<="}
+
+
+def _front(table: str, alias: str) -> str:
+    a, b, op = f"{alias}_acctbal", f"{alias}_nationkey", _ENDS[alias]
+    return f"(SELECT count(*) FROM {table} t WHERE NOT EXISTS (SELECT 1 FROM {table} o WHERE o.{a} {op} t.{a} AND o.{b} {op} t.{b} AND (o.{a} <> t.{a} OR o.{b} <> t.{b})))"
 
 
-_add("measure_totals_w08", _totals)
+_add("measure_totals_w03", _totals_w03,
+    WORKLOADS["w03"].with_sql() + ", s0 AS (SELECT DISTINCT s_acctbal, s_nationkey FROM s), c0 AS (SELECT DISTINCT c_acctbal, c_nationkey FROM c), "
+    "c1 AS (SELECT * FROM c0 WHERE EXISTS (SELECT 1 FROM s0 WHERE c_acctbal <= s_acctbal AND c_nationkey <= s_nationkey)), s1 AS (SELECT * FROM s0 WHERE EXISTS (SELECT 1 FROM c1 WHERE c_acctbal <= s_acctbal AND c_nationkey <= s_nationkey)), "
+    f"n AS (SELECT {_front('s0', 's')} AS a, {_front('c1', 'c')} AS b, (SELECT count(*) FROM s0) AS x, (SELECT count(*) FROM c1) AS y, (SELECT count(*) FROM s1) AS z), "
+    "r AS (SELECT 'up_down_multi' AS method, 'semi-join' AS kind, CAST(2 AS BIGINT) AS steps, a + b AS shipped_rows, 32 * (a + b) AS shipped_bytes, x + y AS full_rows, greatest(y, z) AS largest_extended FROM n) "
+    "SELECT method, kind, sum(steps)::BIGINT AS steps, sum(shipped_rows)::BIGINT AS shipped_rows, sum(shipped_bytes)::BIGINT AS shipped_bytes, sum(full_rows)::BIGINT AS full_rows, max(largest_extended) AS largest_extended FROM r GROUP BY CUBE (method, kind)")
 
 
 def _steps(spark: SparkSession, sf_dir: str) -> DataFrame:
@@ -220,13 +336,13 @@ def _steps(spark: SparkSession, sf_dir: str) -> DataFrame:
     rows = []
     for name, method, run in (
         ("w06", "up_down", programs.up_down), ("w09", "cycle_adjacent", programs.cycle_adjacent), ("w09", "cycle_single_extreme", programs.cycle_single_relation),
-        ("w11", "spanning_tree", programs.spanning_tree_reduce),
+        ("w11", "spanning_tree", programs.spanning_tree_reduce), ("w08", "each_target", programs.each_target), ("w08", "cycle_adjacent", programs.cycle_adjacent),
     ):
         rows.append((name, method, len(run(WORKLOADS[name].query(spark, sf_dir)).steps)))
     return local_frame(spark, rows, "workload string, method string, steps long")
 
 
-_add("measure_steps", _steps, "SELECT * FROM (VALUES ('w06', 'up_down', CAST(8 AS BIGINT)), ('w09', 'cycle_adjacent', 8), ('w09', 'cycle_single_extreme', 9), ('w11', 'spanning_tree', 8)) AS t(workload, method, steps)")
+_add("measure_steps", _steps, "SELECT * FROM (VALUES ('w06', 'up_down', CAST(8 AS BIGINT)), ('w09', 'cycle_adjacent', 8), ('w09', 'cycle_single_extreme', 9), ('w11', 'spanning_tree', 8), ('w08', 'each_target', 6), ('w08', 'cycle_adjacent', 4)) AS t(workload, method, steps)")
 
 
 # ---- SQL text and streams ----
