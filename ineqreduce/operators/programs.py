@@ -95,7 +95,7 @@ class Workspace:
     A ``lazy`` one leaves steps to Catalyst, for programs that read each core once.
     """
 
-    def __init__(self, query: InequalityQuery, label: str, metrics: bool = False, lazy: bool = False):
+    def __init__(self, query: InequalityQuery, label: str, metrics: bool = False, lazy: bool = False, distinct: bool = True):
         self.query, self.metrics, self.lazy = query.bind(), metrics, lazy and not metrics
         first = next(iter(query.relations.values()))
         self.scratch = Scratch(first.sparkSession, label)
@@ -106,7 +106,8 @@ class Workspace:
         self.attributes: dict[str, list[Column]] = {}
         for r, df in query.relations.items():
             attrs = self.attributes[r] = [F.col(a).cast(kinds[r, a]).alias(column(r, a)) for a in query.attributes(r)]
-            core = no_nulls(df.select(*attrs)).distinct() if attrs else df.select(F.lit(1).alias(column(r, "_any"))).limit(1)
+            core = no_nulls(df.select(*attrs)) if attrs else df.select(F.lit(1).alias(column(r, "_any"))).limit(1)
+            core = core.distinct() if attrs and (distinct or not self.lazy) else core
             self.cores[r] = self.keep(core, f"core-{r}")
 
     def keep(self, df: DataFrame, name: str) -> DataFrame:
@@ -197,7 +198,7 @@ def up_only(query: InequalityQuery, relation: str, edge: str = "multi", metrics:
     if down is None or down[0][0] != relation:
         return up_down(query, edge, metrics=metrics)
     tree = len({b for _, b in down}) == len(down)
-    work = Workspace(query, "up", metrics, lazy=tree)
+    work = Workspace(query, "up", metrics, lazy=tree, distinct=False)  # a semi-join adds up its source itself
     whole = query.relations[relation]
     direct = work.lazy and not set(whole.columns) & set(work.core_columns(relation))
     if direct:

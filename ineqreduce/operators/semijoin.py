@@ -14,12 +14,14 @@ from ..plans.query import MIRROR
 from ..sources.workspace import Scratch
 from .blocks import joined, with_partner
 from .projection import ProjectionQual, direction_of, inequality_projection
-from .sweep import best, lookup_best, no_nulls
+from .sweep import best, expected_bytes, lookup_best, no_nulls
 
 On = list[tuple[str, str, str]]
 
 #: Bytes of shipped rows up to which they may be broadcast for a nested-loop comparison.
 BROADCAST_BYTES = 16 << 20
+#: Bytes that Catalyst expects of a source at most for its frontier to be broadcast without being counted first.
+TINY_BYTES = 256 << 10
 
 
 def compare(a: Column, op: str, b: Column) -> Column:
@@ -74,6 +76,8 @@ def semi_join(target: DataFrame, source: DataFrame, on: On, scratch: Scratch, vi
         for a, _, b in equal:
             test = test & (target[a] == edges[b])
         return target.join(edges, test, "left_semi")
+    if len(unequal) == 2 and not equal and expected_bytes(source) <= min(TINY_BYTES, BROADCAST_BYTES):
+        return theta_join(target, F.broadcast(inequality_projection(source, source_qual(on), scratch, name=f"{name}-front")), on, "left_semi")
     if len(unequal) == 2:
         return _two_sided(target, source, equal, unequal, scratch, name)
     shipped = inequality_projection(source, source_qual(on), scratch, name=f"{name}-front")

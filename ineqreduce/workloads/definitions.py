@@ -111,6 +111,11 @@ WORKLOADS: dict[str, Workload] = {
             "l": _s("lineitem", "l_orderkey", "l_linenumber", "l_extendedprice AS b3", "l_quantity AS a3", where="l_shipdate < timestamp '1995-04-01 00:00:00' and l_extendedprice <= 2100 * l_quantity"),
             "p": _s("part", "p_partkey", "p_size AS b4", "900 + 2 * (50 - p_size) AS a4"), "s": _s("supplier", "s_suppkey", "900 + s_acctbal / 100 AS b5", "s_acctbal AS a5"),
         }, "c.a1 = o.b2, o.a2 <= l.b3, l.a3 < p.b4, s.b5 <= p.a4, c.b1 < s.a5"),
+        Workload("w27", "the cycle of five over whole tables", {
+            "c": _s("customer", "c_custkey AS a1", "c_acctbal AS b1"), "o": _s("orders", "o_orderkey", "o_custkey AS b2", "o_totalprice / 5 AS a2"),
+            "l": _s("lineitem", "l_orderkey", "l_linenumber", "l_extendedprice AS b3", "l_quantity AS a3"),
+            "p": _s("part", "p_partkey", "p_size AS b4", "900 + 2 * (50 - p_size) AS a4"), "s": _s("supplier", "s_suppkey", "900 + s_acctbal / 100 AS b5", "s_acctbal AS a5"),
+        }, "c.a1 = o.b2, o.a2 <= l.b3, l.a3 < p.b4, s.b5 <= p.a4, c.b1 < s.a5"),
         Workload("w10", "ring of equalities", _RING, _RING_WHERE),
         Workload("w11", "ring and chords: three embedded clauses", _RING | {"p": _s("part", "p_partkey", "p_size", "p_retailprice")},
             _RING_WHERE + ", o.o_orderdate < l.l_shipdate, p.p_partkey = l.l_partkey, p.p_size <= c.c_nationkey, p.p_retailprice < s.s_acctbal"),

@@ -46,6 +46,17 @@ _MEMBER = {
 }
 
 
+#: On whole tables the best value on one side of each price is a running one, looked up by an as-of join.
+_BEST["w27"] = _BEST["w09"].replace(
+    "fl AS (SELECT l.*, (SELECT min(f) FROM fo WHERE a2 <= b3) AS f FROM l)",
+    "fr AS (SELECT a2, min(f) OVER (ORDER BY a2) AS f FROM fo WHERE f IS NOT NULL), fl AS (SELECT l.*, fr.f FROM l ASOF LEFT JOIN fr ON l.b3 >= fr.a2)",
+).replace(
+    "bo AS (SELECT o.*, (SELECT max(t) FROM bl WHERE a2 <= b3) AS t FROM o)",
+    "br AS (SELECT b3, max(t) OVER (ORDER BY b3 DESC) AS t FROM bl WHERE t IS NOT NULL), bo AS (SELECT o.*, br.t FROM o ASOF LEFT JOIN br ON o.a2 <= br.b3)",
+)
+_MEMBER |= {("w27", r): sql for (w, r), sql in list(_MEMBER.items()) if w == "w09"}
+
+
 def _closed(name: str, relation: str) -> str:
     """The triangle under any closing operator: per supplier the best reach over customers."""
     op = WORKLOADS[name].where.rsplit("s.b1 ", 1)[1].split()[0]

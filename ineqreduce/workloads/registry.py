@@ -37,7 +37,7 @@ def _solution(workload: str, relation: str, method: Callable) -> Query:
 
 AUTO = {
     "w01": "rncol", "w02": "col", "w03": "cs", "w04": "cs", "w05": "ua", "w06": "scpl", "w07": "scpl", "w08": "scp", "w08_eq": "cp", "w08_le": "p", "w08_lt": "s", "w08_ge": "p", "w08_gt": "sc",
-    "w09": "colps", "w10": "cols", "w11": "colsp", "w12": "cols", "w13": "ncs", "w17": "vcp", "w18": "vcp", "w19": "db", "w20": "gb", "w21": "pl", "w22": "scp", "w23": "rndb", "w26": "oc",
+    "w09": "colps", "w10": "cols", "w11": "colsp", "w12": "cols", "w13": "ncs", "w17": "vcp", "w18": "vcp", "w19": "db", "w20": "gb", "w21": "pl", "w22": "scp", "w23": "rndb", "w26": "oc", "w27": "colps",
 }
 for _w, _relations in AUTO.items():
     for _r in _relations:
@@ -351,11 +351,11 @@ _add("measure_steps", _steps, "SELECT * FROM (VALUES ('w06', 'up_down', CAST(8 A
 def _reduce_sql(spark: SparkSession, sf_dir: str) -> DataFrame:
     for t in ("customer", "supplier"):
         load(spark, sf_dir, t).createOrReplaceTempView(f"ineq_{t}")
-    text = "SELECT c.c_custkey FROM ineq_customer c, ineq_supplier s WHERE c.c_acctbal <= s.s_acctbal AND c.c_nationkey <= s.s_nationkey AND s.s_suppkey < 50"
+    text = "SELECT c.c_custkey FROM ineq_customer c, ineq_supplier s WHERE c.c_acctbal <= s.s_acctbal AND c.c_nationkey <= s.s_nationkey AND s.s_acctbal < 9000"
     return sqlapi.reduce_sql(spark, text).solution("c").select("c_custkey", "c_acctbal", "c_nationkey")
 
 
-_add("reduce_sql_text", _reduce_sql, "SELECT c_custkey, c_acctbal, c_nationkey FROM customer c WHERE EXISTS (SELECT 1 FROM supplier s WHERE c_acctbal <= s_acctbal AND c_nationkey <= s_nationkey AND s_suppkey < 50)")
+_add("reduce_sql_text", _reduce_sql, "SELECT c_custkey, c_acctbal, c_nationkey FROM customer c WHERE EXISTS (SELECT 1 FROM supplier s WHERE c_acctbal <= s_acctbal AND c_nationkey <= s_nationkey AND s_acctbal < 9000)")
 
 
 def _stream(kind: str) -> Query:
