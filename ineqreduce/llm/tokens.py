@@ -84,7 +84,9 @@ class WordEncoder:
         self.tokenizer = Tokenizer.from_file(path)
         vocabulary = self.tokenizer.get_vocab(with_added_tokens=False)
         added = [t.content for t in self.tokenizer.get_added_tokens_decoder().values()]
-        self.by_word = _PATTERN in str(self.tokenizer.pre_tokenizer) and f"0{_WORD_END}" in vocabulary and all(t.startswith(_ADDED) for t in added)
+        normalizer = self.tokenizer.normalizer
+        lowers = normalizer is not None and normalizer.normalize_str("AZ É 9") == "az é 9"
+        self.by_word = lowers and _PATTERN in str(self.tokenizer.pre_tokenizer) and f"0{_WORD_END}" in vocabulary and all(t.startswith(_ADDED) for t in added)
         if self.by_word:
             self.ends = np.zeros(max(vocabulary.values()) + 1, bool)
             self.ends[[i for t, i in vocabulary.items() if t.endswith(_WORD_END)]] = True
