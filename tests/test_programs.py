@@ -161,3 +161,58 @@ def test_carried_values_are_measured(spark):
     assert len(rows) == 4
     assert all(r.shipped_rows <= r.full_rows for r in rows)
     assert metrics.totals(metrics.shipping(spark, done)).where("method is null").first()["steps"] == 4
+
+
+@pytest.mark.parametrize("text", [
+    "a.x = b.y, b.z < c.w, c.u = d.t",
+    "a.x <= b.y, a.z >= b.w, b.q = c.p",
+    "r1.a > r2.b, r2.c >= r3.d, r4.e > r3.d, r1.a > r4.f",
+    TRIANGLE.format("<"),
+    "s.a < c.b, c.cc >= p.d, l.e > p.d, s.g > l.f",
+    "a.x = b.y, a.z < c.w, b.u <= c.v, c.s = d.t, a.m >= d.n",
+])
+def test_one_relation_alone(spark, text):
+    """Half programs, in one plan where every core is read once, against enumeration."""
+    q, expected = query(spark, text, seed=text, n=5, domain=4)
+    for r in q.aliases:
+        done = P.reduce(q, target=r)
+        assert done.exact == [r]
+        assert len(done.steps) <= 2 * len(q.aliases)
+        assert ids(done.solution(r)) == expected[r]
+        assert ids(done.dangling(r)) == ids(q.relations[r]) - expected[r]
+
+
+def test_parts_without_a_clause_between_them(spark):
+    q, expected = query(spark, "a.x = b.y, c.z < d.w", seed=6, n=4, domain=3)
+    for r in q.aliases:
+        assert ids(P.reduce(q, target=r).solution(r)) == expected[r]
+    none = InequalityQuery({**q.relations, "d": q.relations["d"].where("false")}, q.clauses)
+    assert P.reduce(none, target="a").solution("a").count() == 0
+    assert P.reduce(none, target="a", strict_product=False).solution("a").count() == len(expected["a"])
+
+
+def test_one_program_per_relation_takes_more_steps(spark):
+    q, expected = query(spark, TRIANGLE.format("<="), seed=14, n=5, domain=4)
+    each = P.each_target(q)
+    agree(q, expected, each)
+    assert len(each.steps) == 3 * 2
+    assert len(P.cycle_adjacent(q).steps) == 2 * 2
+
+
+def test_sizes_choose_root_and_tree(spark, tmp_path):
+    for name, n in (("a", 10), ("b", 20_000), ("c", 500)):
+        spark.range(n).selectExpr("id AS x", "id % 7 AS y").write.parquet(f"{tmp_path}/{name}")
+    q = InequalityQuery({r: spark.read.parquet(f"{tmp_path}/{r}") for r in "abc"}, parse_where("a.x < b.x, b.y <= c.y, c.x < a.y"))
+    sizes = P.expected_sizes(q)
+    assert sizes["b"] > sizes["c"] > 0
+    assert P.choose_root(q) == "b"
+    assert P.choose_root(q, {"a": 9, "b": 1, "c": 2}) == "a"
+    assert len(P.choose_tree(q, "b")) == 2
+
+
+def test_costs_are_counted(spark):
+    with metrics.cost(spark) as took:
+        spark.range(100_000).selectExpr("id % 1000 AS k").groupBy("k").count().repartition(7, "k").collect()
+    assert took.seconds > 0
+    assert took.shuffle_written > 1000
+    assert took.shuffle_read > 1000
