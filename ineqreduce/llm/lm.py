@@ -340,12 +340,15 @@ def _lookup(tag: str, key: np.ndarray, value: np.ndarray) -> Lookup:
 
 
 def _most(table: DataFrame, by: str, many: int) -> tuple[pa.Table, DataFrame]:
-    """The ``many`` rows of largest ``by``, and the other rows."""
-    best = table.orderBy(F.desc(by), "key").limit(many).toArrow()
-    if best.num_rows < many:
-        return best, table.where("false")
-    last, key = best[by][-1].as_py(), best["key"][-1].as_py()
-    return best, table.where((F.col(by) < last) | ((F.col(by) == last) & (F.col("key") > key)))
+    """The rows of largest ``by``, ``many`` at most and cut at a class of like values, and the other rows; nothing is sorted."""
+    level = F.floor(8 * F.log2(by))
+    total, cut = 0, None
+    for r in sorted(table.groupBy(level.alias("level")).agg(F.count("*").alias("n")).collect(), key=lambda r: -r["level"]):  # 8 * 63 rows at most
+        if total + r["n"] > many:
+            break
+        total, cut = total + r["n"], r["level"]
+    best = table.where("false") if cut is None else table.where(level >= cut)
+    return best.toArrow(), table if cut is None else table.where(level < cut)
 
 
 def _score(docs: DataFrame, tag: str, frequent: dict[int, int], key: np.ndarray, value: np.ndarray) -> DataFrame:
