@@ -27,6 +27,10 @@ from .semijoin import Carry, On, compacted, generalized_semi_join, one_each, row
 from .sweep import expected_bytes, no_nulls
 
 
+#: Extended rows up to which a program for one relation does not drop those that carry no deciding value.
+COMPACT_ROWS = 200_000
+
+
 def column(relation: str, attr: str) -> str:
     return f"{relation}__{attr}"
 
@@ -144,9 +148,12 @@ class Workspace:
         own = self.core_columns(target)
         out = generalized_semi_join(self.cores[target], self.cores[source], on, carry, self.scratch, compact, [*own, *keep], name)
         if compact and not (one_each(on, carry) and set(keep) <= {c.name for c in carry}):
-            if any(directions[c] for c in keep):
+            extremes = any(directions[c] for c in keep)
+            if extremes:
                 out = self.scratch.keep(out, f"{name}-joined")
-            out = compacted(out, own, directions, self.scratch, f"{name}-compact")
+            # a few rows more do no harm where nothing but the next step reads them
+            if not (extremes and self.lazy and out.count() <= COMPACT_ROWS):
+                out = compacted(out, own, directions, self.scratch, f"{name}-compact")
         source_core = self.cores[source]
         self.cores[target] = self.keep(out, name)
         parts = source_qual(on).parts + tuple((c.source, {-1: "<=", 1: ">=", 0: "="}[c.direction]) for c in carry)
