@@ -20,7 +20,8 @@ On = list[tuple[str, str, str]]
 
 #: Bytes of shipped rows up to which they may be broadcast for a nested-loop comparison.
 BROADCAST_BYTES = 16 << 20
-#: Bytes that Catalyst expects of a source at most for its frontier to be broadcast without being counted first.
+#: Bytes that Catalyst expects at most of a source whose frontier is broadcast without being counted first, or shipped
+#: whole where a frontier of three or more inequalities would take more jobs than it saves rows.
 TINY_BYTES = 256 << 10
 
 
@@ -48,6 +49,10 @@ def row_bytes(df: DataFrame) -> int:
     return sum(24 if f.dataType.typeName() == "string" else 8 for f in df.schema.fields) + 16
 
 
+def tiny(source: DataFrame) -> bool:
+    return expected_bytes(source) <= min(TINY_BYTES, BROADCAST_BYTES)
+
+
 def _split(on: On) -> tuple[On, On]:
     return [c for c in on if c[1] == "="], [c for c in on if c[1] != "="]
 
@@ -76,10 +81,12 @@ def semi_join(target: DataFrame, source: DataFrame, on: On, scratch: Scratch, vi
         for a, _, b in equal:
             test = test & (target[a] == edges[b])
         return target.join(edges, test, "left_semi")
-    if len(unequal) == 2 and not equal and expected_bytes(source) <= min(TINY_BYTES, BROADCAST_BYTES):
+    if len(unequal) == 2 and not equal and tiny(source):
         return theta_join(target, F.broadcast(inequality_projection(source, source_qual(on), scratch, name=f"{name}-front")), on, "left_semi")
     if len(unequal) == 2:
         return _two_sided(target, source, equal, unequal, scratch, name)
+    if not equal and tiny(source):
+        return theta_join(target, F.broadcast(no_nulls(source.select(*dict.fromkeys(s for *_, s in on))).distinct()), on, "left_semi")
     shipped = inequality_projection(source, source_qual(on), scratch, name=f"{name}-front")
     return _probe(target, scratch.keep(shipped, f"{name}-shipped"), equal, unequal, scratch, name)
 
@@ -156,7 +163,11 @@ def generalized_semi_join(target: DataFrame, source: DataFrame, on: On, carry: l
     columns = list(dict.fromkeys([s for *_, s in on] + [k.source for k in carry]))
     parts = [(s, MIRROR[op]) for _, op, s in on]
     parts += [(k.source, {-1: "<=", 1: ">=", 0: "="}[k.direction if compact else 0]) for k in carry]
-    shipped = inequality_projection(source, ProjectionQual(tuple(parts)), scratch, name=f"{name}-front") if compact else no_nulls(source.select(*columns)).distinct()
+    qual = ProjectionQual(tuple(parts))
+    if compact and (len(qual.split()[1]) <= 2 or not tiny(source)):
+        shipped = inequality_projection(source, qual, scratch, name=f"{name}-front")
+    else:
+        shipped = no_nulls(source.select(*columns)).distinct()
     shipped = shipped.select(*[F.col(c).alias(f"__s_{c}") for c in columns])
     full = [(t, op, f"__s_{s}") for t, op, s in on] + [(k.test[0], k.test[1], f"__s_{k.source}") for k in carry if k.test]
     if equal:

@@ -150,14 +150,17 @@ def test_semi_joins_by_blocks_against_enumeration(spark, scratch, monkeypatch, o
     assert 0 < len(want) < 300
 
 
-def test_neighbouring_integers_stay_apart(spark, scratch):
+@pytest.mark.parametrize("forced", [False, True])
+def test_neighbouring_integers_stay_apart(spark, scratch, monkeypatch, forced):
+    if forced:
+        _forced(monkeypatch)
     big = 2**53
     left = spark.createDataFrame([(big, 1, 1), (big + 1, 2, 2), (big - 1, 0, 5)], "a long, b int, c int")
     right = spark.createDataFrame([(big + 1, 1, 1), (big, 2, 2)], "p long, q int, r int")
     on = [("a", "<", "p"), ("b", "<=", "q"), ("c", "<=", "r")]
     want = sorted(tuple(r) for r in S.theta_join(left, right, on, "left_semi").collect())
     assert (big, 1, 1) in want
-    assert sorted(tuple(r) for r in S.semi_join(left, right, on, scratch, name="big").collect()) == want
+    assert sorted(tuple(r) for r in S.semi_join(left, right, on, scratch, name=f"big{forced}").collect()) == want
 
 
 @pytest.mark.parametrize("kind", ["decimal(30,4)", "string", "timestamp_ntz", "double", "date", "boolean"])
@@ -204,3 +207,15 @@ def test_generalized_by_blocks(spark, scratch, monkeypatch):
     want = sorted(tuple(r) for r in S.generalized_semi_join(ldf, rdf, on, carry, scratch, name="g1").collect())
     _forced(monkeypatch, 20)
     assert sorted(tuple(r) for r in S.generalized_semi_join(ldf, rdf, on, carry, scratch, name="g2").collect()) == want
+
+
+@pytest.mark.parametrize("limit", [0, S.TINY_BYTES])
+@pytest.mark.parametrize("ops", ["<,<=", ">=,<", "<=,>"])
+def test_two_inequalities_by_sweep_and_by_frontier(spark, scratch, monkeypatch, ops, limit):
+    monkeypatch.setattr(S, "TINY_BYTES", limit)
+    rng, ops = random.Random(ops), ops.split(",")
+    left = [(rng.randint(0, 30), rng.randint(0, 30)) for _ in range(150)]
+    right = [(rng.randint(0, 30), rng.randint(0, 30)) for _ in range(12)]
+    ldf, rdf = spark.createDataFrame(left, "a int, b int"), spark.createDataFrame(right, "p int, q int")
+    got = S.semi_join(ldf, rdf, [("a", ops[0], "p"), ("b", ops[1], "q")], scratch, name=f"two{ops[0]}{limit}")
+    assert sorted(tuple(r) for r in got.collect()) == sorted(x for x in left if any(OPS[ops[0]](x[0], y[0]) and OPS[ops[1]](x[1], y[1]) for y in right))
