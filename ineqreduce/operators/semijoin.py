@@ -23,6 +23,9 @@ BROADCAST_BYTES = 16 << 20
 #: Bytes that Catalyst expects at most of a source whose frontier is broadcast without being counted first, or shipped
 #: whole where a frontier of three or more inequalities would take more jobs than it saves rows.
 TINY_BYTES = 256 << 10
+#: Bytes that Catalyst expects at most of a source whose frontier of two inequalities is broadcast: beyond, a sweep asks once
+#: per target row, where a broadcast compares it with every point of the frontier.
+FEW_BYTES = 8 << 10
 
 
 def compare(a: Column, op: str, b: Column) -> Column:
@@ -49,8 +52,8 @@ def row_bytes(df: DataFrame) -> int:
     return sum(24 if f.dataType.typeName() == "string" else 8 for f in df.schema.fields) + 16
 
 
-def tiny(source: DataFrame) -> bool:
-    return expected_bytes(source) <= min(TINY_BYTES, BROADCAST_BYTES)
+def tiny(source: DataFrame, limit: int | None = None) -> bool:
+    return expected_bytes(source) <= min(TINY_BYTES, BROADCAST_BYTES, *([] if limit is None else [limit]))
 
 
 def _split(on: On) -> tuple[On, On]:
@@ -81,7 +84,7 @@ def semi_join(target: DataFrame, source: DataFrame, on: On, scratch: Scratch, vi
         for a, _, b in equal:
             test = test & (target[a] == edges[b])
         return target.join(edges, test, "left_semi")
-    if len(unequal) == 2 and not equal and tiny(source):
+    if len(unequal) == 2 and not equal and tiny(source, FEW_BYTES):
         return theta_join(target, F.broadcast(inequality_projection(source, source_qual(on), scratch, name=f"{name}-front")), on, "left_semi")
     if len(unequal) == 2:
         return _two_sided(target, source, equal, unequal, scratch, name)
@@ -121,7 +124,7 @@ def _probe(target: DataFrame, shipped: DataFrame, equal: On, unequal: On, scratc
     hits = scratch.keep(with_partner(target, shipped, on, scratch, name), f"{name}-hits")
     test = F.lit(True)
     for c in hits.columns:
-        test = test & (target[c] == hits[c].cast(target.schema[c].dataType))
+        test = test & (target[c].cast(hits.schema[c].dataType) == hits[c])  # in the type of the comparison
     return target.join(hits, test, "left_semi")
 
 

@@ -219,3 +219,15 @@ def test_two_inequalities_by_sweep_and_by_frontier(spark, scratch, monkeypatch,
     ldf, rdf = spark.createDataFrame(left, "a int, b int"), spark.createDataFrame(right, "p int, q int")
     got = S.semi_join(ldf, rdf, [("a", ops[0], "p"), ("b", ops[1], "q")], scratch, name=f"two{ops[0]}{limit}")
     assert sorted(tuple(r) for r in got.collect()) == sorted(x for x in left if any(OPS[ops[0]](x[0], y[0]) and OPS[ops[1]](x[1], y[1]) for y in right))
+
+
+def test_large_integers_against_doubles(spark, scratch, monkeypatch):
+    """Spark compares a bigint with a double as doubles; a row that only passes so must not go by the way of blocks."""
+    _forced(monkeypatch)
+    big = 2**53
+    left = spark.createDataFrame([(big + 1, 1, 1), (big + 3, 1, 1), (5, 9, 9), (7, 1, 1)], "a long, b int, c int")
+    right = spark.createDataFrame([(float(big), 1, 1), (6.5, 2, 2)], "p double, q int, r int")
+    on = [("a", "<=", "p"), ("b", "<=", "q"), ("c", "<=", "r")]
+    want = sorted(tuple(r) for r in S.theta_join(left, right, on, "left_semi").collect())
+    assert (big + 1, 1, 1) in want
+    assert sorted(tuple(r) for r in S.semi_join(left, right, on, scratch, name="mixed").collect()) == want
