@@ -125,3 +125,23 @@ def test_frontiers_by_blocks_against_enumeration(spark, scratch, monkeypatch, pa
     strict = any(op in ("<", ">") for op in ops)
     want = [t for t in seen if not any((strict or o != t) and all(test[op](x, y) for op, x, y in zip(ops, o, t, strict=True)) for o in seen)]
     assert sorted(tuple(r) for r in got.collect()) == sorted(want)
+
+
+@pytest.mark.parametrize("parts", [(("a", "<="), ("b", ">=")), (("g", "="), ("a", "<"), ("b", "<=")), (("a", "<="), ("b", ">="), ("c", "<=")), (("g", "="), ("a", ">")), (("g", "="),)])
+def test_covers_by_blocks(spark, monkeypatch, parts):
+    monkeypatch.setattr(blocks, "COVER_BLOCK_ROWS", 12)
+    rng = random.Random(11)
+    rows = [tuple(rng.randint(0, 9) for _ in "gabc") for _ in range(90)] + [(0, None, 1, 1)]
+    df = spark.createDataFrame([(g % 2, a, b, c) for g, a, b, c in rows], "g int, a int, b int, c int")
+    names = [a for a, _ in parts]
+    points = {tuple(r) for r in df.dropna().select(*names).collect()}
+    below = lambda x, y: x != y and all(p == q if op == "=" else p <= q if op[0] == "<" else p >= q for p, q, (_, op) in zip(x, y, parts, strict=True))
+    expected = {(x, y) for x in points for y in points if below(x, y) and not any(below(x, z) and below(z, y) for z in points)}
+    got = [(tuple(r.lower), tuple(r.upper)) for r in dominance_covers(df, parts).collect()]
+    assert len(got) == len(set(got)) and set(got) == expected
+
+
+def test_covers_form_no_chains(spark):
+    """A lower row's next ones are found block by block, not by taking chains of three rows out of all pairs."""
+    df = spark.createDataFrame([(k % 5, 7 * k % 31) for k in range(30)], "a int, b int")
+    assert "LeftAnti" not in dominance_covers(df, [("a", "<="), ("b", ">=")])._jdf.queryExecution().optimizedPlan().toString()
