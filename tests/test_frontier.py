@@ -145,3 +145,15 @@ def test_covers_form_no_chains(spark):
     """A lower row's next ones are found block by block, not by taking chains of three rows out of all pairs."""
     df = spark.createDataFrame([(k % 5, 7 * k % 31) for k in range(30)], "a int, b int")
     assert "LeftAnti" not in dominance_covers(df, [("a", "<="), ("b", ">=")])._jdf.queryExecution().optimizedPlan().toString()
+
+
+@pytest.mark.parametrize("parts", [(("g", "="), ("a", ">"), ("b", "<")), (("a", "<="), ("b", "<")), (("a", ">"), ("b", ">="))])
+def test_literal_of_two_is_swept(spark, scratch, monkeypatch, parts):
+    """No row is compared with every other of its group, and none is written first."""
+    monkeypatch.setattr("ineqreduce.operators.projection._many_dimensions", None)
+    rng = random.Random(5)
+    df = spark.createDataFrame([(rng.randint(0, 2), rng.randint(0, 8), rng.randint(0, 8)) for _ in range(120)] + [(0, None, 0)], "g int, a int, b int")
+    names = [a for a, _ in parts]
+    points = {tuple(r) for r in df.dropna().select(*names).collect()}
+    expected = sorted(t for t in points if not any(all(OPS[op](x, y) for x, y, (_, op) in zip(o, t, parts, strict=True)) for o in points))
+    assert rows_of(inequality_projection(df, ProjectionQual(parts), scratch, "literal")) == expected
