@@ -1,3 +1,5 @@
+import os
+
 import pytest
 
 from brute import frame, ids, members, query
@@ -216,3 +218,28 @@ def test_costs_are_counted(spark):
     assert took.seconds > 0
     assert took.shuffle_written > 1000
     assert took.shuffle_read > 1000
+
+
+@pytest.fixture
+def foreign_keys(spark):
+    """A ring of keys where one edge joins many rows to many: values carried over it would multiply rows."""
+    where = "c.ck = o.ck, o.ok = l.ok, l.sk = s.sk, s.nk = c.nk, o.d < l.d, s.b < c.b"
+    c = spark.range(60).selectExpr("id AS ck", "id % 2 AS nk", "id % 7 AS b")
+    o = spark.range(120).selectExpr("id AS ok", "id % 60 AS ck", "id % 11 AS d")
+    l = spark.range(240).selectExpr("id % 120 AS ok", "id % 50 AS sk", "id % 13 AS d")  # noqa: E741
+    s = spark.range(50).selectExpr("id AS sk", "id % 2 AS nk", "id % 5 AS b")
+    return InequalityQuery({"c": c, "o": o, "l": l, "s": s}, parse_where(where))
+
+
+def test_no_values_are_carried_over_an_edge_of_many_to_many(foreign_keys):
+    assert set(P._cycle_of(foreign_keys, None)[::3]) == {"c", "s"}
+    tree = P.choose_tree(foreign_keys, "c")
+    assert {"c", "s"} not in [set(e) for e in tree.items()]
+
+
+def test_programs_drop_tables_that_nobody_reads(foreign_keys):
+    for method in (P.spanning_tree_reduce, lambda q: P.cycle_single_relation(q, "equality"), P.reduce_to_fixpoint):
+        done = method(foreign_keys)
+        files = [f for core in done.cores.values() for f in core.inputFiles()]
+        root = files[0].removeprefix("file:").rsplit("/", 2)[0]
+        assert {f"{root}/{n}".replace("//", "/") for n in os.listdir(root.replace("//", "/"))} == {f.removeprefix("file:").rsplit("/", 1)[0].replace("//", "/") for f in files}
