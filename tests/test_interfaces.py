@@ -307,3 +307,15 @@ def test_a_cluster_needs_a_shared_folder(monkeypatch):
     with pytest.raises(ValueError):
         workspace.shared_dir(session("local-cluster[2,1,1024]"))
     assert workspace.shared_dir(session("local[4]")) == workspace.shared_dir(session("local[4]"))
+
+
+@pytest.mark.parametrize("name, tables", [
+    ("classes_and_programs", {"region", "nation", "customer", "orders", "lineitem", "supplier", "part", "events"}), ("explain_table_function", {"events"}), ("explain_w11", {"customer", "orders", "lineitem", "supplier", "part"}),
+    ("explain_w22", {"customer", "supplier", "part"}), ("w22_c", {"customer"}), ("w22_p", {"part"}), ("w22_s", {"supplier"}),
+])
+def test_query_reads_given_tables(spark, name, tables):
+    from ineqreduce.workloads.registry import QUERIES
+
+    got = QUERIES[name](spark, "/root/testdata/sf0.001")
+    assert {f.rsplit("/", 1)[1].removesuffix(".parquet") for f in got.inputFiles()} == tables
+    assert not got.isEmpty()

@@ -243,3 +243,9 @@ def test_programs_drop_tables_that_nobody_reads(foreign_keys):
         files = [f for core in done.cores.values() for f in core.inputFiles()]
         root = files[0].removeprefix("file:").rsplit("/", 2)[0]
         assert {f"{root}/{n}".replace("//", "/") for n in os.listdir(root.replace("//", "/"))} == {f.removeprefix("file:").rsplit("/", 1)[0].replace("//", "/") for f in files}
+
+
+def test_a_target_of_a_ring_of_keys_is_not_multiplied(foreign_keys):
+    """Each of o's rows meets one customer; nothing that reaches it may come round in sets."""
+    done = P.cycle_target(foreign_keys, "o", metrics=True)
+    assert max(r.rows for r in done.records) <= 240
