@@ -249,3 +249,23 @@ def test_a_target_of_a_ring_of_keys_is_not_multiplied(foreign_keys):
     """Each of o's rows meets one customer; nothing that reaches it may come round in sets."""
     done = P.cycle_target(foreign_keys, "o", metrics=True)
     assert max(r.rows for r in done.records) <= 240
+
+
+BAND = "v.u = c.u, c.u = p.u, v.t < c.t, c.w < p.w, v.t < p.t, p.t < v.e"
+
+
+def test_one_class_leaves_one_clause_to_close(spark):
+    q, expected = query(spark, BAND, seed="band", n=6, domain=3)
+    laid = P.with_fewest_closing(q)
+    cycle = P._cycle_of(laid, None)
+    assert [c.op for c in laid.between(cycle[0], cycle[-1])] in (["<"], [">"])
+    agree(q, expected, P.reduce(q))
+    for r in q.aliases:
+        agree(q, expected, P.reduce(q, target=r))
+
+
+def test_small_groups_are_shipped_whole(spark, monkeypatch):
+    """Three inequalities beside an equality: no frontier is looked for, row against row, where groups are small."""
+    monkeypatch.setattr("ineqreduce.operators.projection._many_dimensions", None)
+    q, expected = query(spark, "a.u = b.u, a.x < b.x, a.y <= b.y, a.z > b.z", seed="groups", n=8, domain=3)
+    agree(q, expected, P.up_down(q))
