@@ -269,3 +269,14 @@ def test_small_groups_are_shipped_whole(spark, monkeypatch):
     monkeypatch.setattr("ineqreduce.operators.projection._many_dimensions", None)
     q, expected = query(spark, "a.u = b.u, a.x < b.x, a.y <= b.y, a.z > b.z", seed="groups", n=8, domain=3)
     agree(q, expected, P.up_down(q))
+
+
+def test_whole_sets_are_tested_without_a_join(spark, monkeypatch):
+    """The last step of a program that carries whole sets keeps none of the other side's values."""
+    joins = []
+    inner = P.generalized_semi_join
+    monkeypatch.setattr(P, "generalized_semi_join", lambda *a, **b: joins.append(inner(*a, **b)) or joins[-1])
+    q, expected = query(spark, TRIANGLE.format("<"), seed="sets", n=6, domain=4)
+    done = P.cycle_target(q, "r2", reduce=False)
+    agree(q, expected, done)
+    assert "LeftSemi" in joins[-1]._jdf.queryExecution().optimizedPlan().toString()
