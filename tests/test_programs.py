@@ -280,3 +280,13 @@ def test_whole_sets_are_tested_without_a_join(spark, monkeypatch):
     done = P.cycle_target(q, "r2", reduce=False)
     agree(q, expected, done)
     assert "LeftSemi" in joins[-1]._jdf.queryExecution().optimizedPlan().toString()
+
+
+def test_sets_come_from_the_attribute_with_the_fewest_values(spark):
+    """Of all ways round a cycle the equality form takes the one that hands on few values; another would extend 40 rows by up to 40 values each."""
+    clauses = parse_where(TRIANGLE.format("="))
+    rows = {"r1": [{"a": k, "e": k % 20, "id": k} for k in range(40)], "r2": [{"b": k, "c": 7 * k % 40 - 3, "id": k} for k in range(40)], "r3": [{"d": k % 3, "f": k % 20 + 5, "id": k} for k in range(40)]}
+    q = InequalityQuery({n: frame(spark, r) for n, r in rows.items()}, clauses)
+    done = P.cycle_single_relation(q, "equality", metrics=True)
+    assert max(r.rows for r in done.records) <= 3 * 40
+    agree(q, members(rows, clauses), done)
