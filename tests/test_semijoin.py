@@ -1,9 +1,10 @@
 import random
+import re
 
 import pytest
 
 from brute import OPS
-from ineqreduce.operators import blocks
+from ineqreduce.operators import blocks, sweep
 from ineqreduce.operators import semijoin as S
 from ineqreduce.operators.sweep import lookup_best, running_best
 
@@ -231,3 +232,52 @@ def test_large_integers_against_doubles(spark, scratch, monkeypatch):
     want = sorted(tuple(r) for r in S.theta_join(left, right, on, "left_semi").collect())
     assert (big + 1, 1, 1) in want
     assert sorted(tuple(r) for r in S.semi_join(left, right, on, scratch, name="mixed").collect()) == want
+
+
+@pytest.mark.parametrize("ops, direction, limit", [(("<", ">"), 1, 5), (("<=", ">="), -1, 10**6), ((">", "<="), -1, 5), ((">=", "<"), 1, 10**6)])
+def test_lookup_of_two_comparisons(spark, scratch, monkeypatch, ops, direction, limit):
+    """The best value under two comparisons at once, against enumeration; with small groups and with ranges."""
+    monkeypatch.setattr(sweep, "SURE_BYTES", 0)
+    rng = random.Random(f"{ops}{limit}")
+    asks = [tuple(None if rng.random() < 0.05 else rng.randint(0, 12) for _ in range(3)) for _ in range(60)]
+    gives = [tuple(None if rng.random() < 0.05 else rng.randint(0, 12) for _ in range(4)) for _ in range(90)]
+    asks, gives = [(k and k % 3, *r) for k, *r in asks], [(k and k % 3, *r) for k, *r in gives]
+    a, g = spark.createDataFrame(asks, "k int, x int, u int"), spark.createDataFrame(gives, "k int, y int, z int, v int")
+    got = sweep.lookup_best_of_two(a, g, ["k"], [("x", ops[0], "y"), ("u", ops[1], "z")], "v", direction, "best", scratch, "of-two", group_limit=limit)
+    want = {}
+    for k, x, u in asks:
+        met = [v for h, y, z, v in gives if None not in (k, x, u, h, y, z, v) and k == h and OPS[ops[0]](x, y) and OPS[ops[1]](u, z)]
+        if met:
+            want[k, x, u] = max(met) if direction > 0 else min(met)
+    assert sorted(tuple(r) for r in got.collect()) == sorted((*k, v) for k, v in want.items())
+
+
+def test_lookup_of_two_comparisons_without_keys(spark, scratch):
+    asks, gives = spark.createDataFrame([(x, u) for x in range(9) for u in range(9)], "x int, u int"), spark.createDataFrame([(y, 3 * y % 7, y) for y in range(20)], "y int, z int, v int")
+    got = sweep.lookup_best_of_two(asks, gives, [], [("x", "<", "y"), ("u", ">=", "z")], "v", -1, "best", scratch, "no-keys")
+    want = {(x, u): min(y for y in range(20) if x < y and u >= 3 * y % 7) for x in range(9) for u in range(9) if any(x < y and u >= 3 * y % 7 for y in range(20))}
+    assert {(r[0], r[1]): r[2] for r in got.collect()} == want
+
+
+@pytest.mark.parametrize("stabbing", [False, True])
+def test_crowded_groups_are_swept(spark, scratch, monkeypatch, stabbing):
+    """A band with an extreme to carry compares no pairs within a group of many rows, and gives what the join gives."""
+    monkeypatch.setattr(S, "TINY_BYTES", 0)
+    rng = random.Random(7)
+    wide = spark.createDataFrame([(k % 2, at := rng.random(), at + 0.1, rng.random()) for k in range(300)], "k int, least double, most double, w double")
+    thin = spark.createDataFrame([(k % 2, rng.random(), rng.random()) for k in range(300)], "h int, at double, v double")
+    on, carry = [("k", "=", "h"), ("least", "<", "at"), ("most", ">", "at")], S.Carry("v", "v", 1, ("w", "<"))
+    left, right = wide, thin
+    if stabbing:
+        on, carry, left, right = [("h", "=", "k"), ("at", ">", "least"), ("at", "<", "most")], S.Carry("w", "w", -1, ("v", ">")), thin, wide
+    got = S.generalized_semi_join(left, right, on, [carry], scratch, name=f"crowd{stabbing}")
+    plan = got._jdf.queryExecution().optimizedPlan().toString()
+    assert not [line for line in plan.splitlines() if "Join" in line and re.search(r"\bleast#", line) and re.search(r"\bat#", line)]
+    monkeypatch.setattr(S, "PAIRS_PER_ROW", 10**9)
+    met = S.generalized_semi_join(left, right, on, [carry], scratch, name=f"met{stabbing}")
+    key = [c for c in left.columns if c != carry.name]
+    joined = {}
+    for r in met.select(*key, carry.name).collect():
+        own = tuple(r[:-1])
+        joined[own] = r[-1] if own not in joined else (min if stabbing else max)(joined[own], r[-1])
+    assert joined and {tuple(r[:-1]): r[-1] for r in got.select(*key, carry.name).collect()} == joined and got.count() == len(joined)
