@@ -1,9 +1,10 @@
 import os
+import random
 
 import pytest
 
 from brute import frame, ids, members, query
-from ineqreduce.operators import metrics
+from ineqreduce.operators import metrics, semijoin
 from ineqreduce.operators import programs as P
 from ineqreduce.plans.query import InequalityQuery, QueryError, parse_where
 
@@ -290,3 +291,18 @@ def test_sets_come_from_the_attribute_with_the_fewest_values(spark):
     done = P.cycle_single_relation(q, "equality", metrics=True)
     assert max(r.rows for r in done.records) <= 3 * 40
     agree(q, members(rows, clauses), done)
+
+
+def test_band_within_crowded_groups(spark, monkeypatch):
+    """A whole program over a band sweeps groups with many pairs, asks for no frontier of three sides, and gives what enumeration gives."""
+    monkeypatch.setattr(semijoin, "TINY_BYTES", 0)
+    monkeypatch.setattr(semijoin, "PAIRS_PER_ROW", 0)
+    monkeypatch.setattr(semijoin, "_small_groups", lambda *_: pytest.fail("the rows of a group are to be joined or put into a frontier"))
+    clauses = parse_where("v.k = c.k, c.k = p.k, v.ts < c.ts, c.x < p.x, v.ts < p.ts, p.ts < v.until")
+    rng = random.Random(5)
+    rows = {n: [{"k": i % 2, "ts": (ts := rng.randint(0, 200)), "until": ts + 12, "x": rng.randint(0, 200), "id": i} for i in range(36)] for n in "vcp"}
+    want = members(rows, clauses)
+    done = P.reduce(InequalityQuery({n: frame(spark, r) for n, r in rows.items()}, clauses))
+    assert done.method == "cycle_adjacent" and all(0 < len(want[n]) < 36 for n in "vp")
+    for n in "vcp":
+        assert ids(done.solution(n)) == want[n]
