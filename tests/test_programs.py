@@ -306,3 +306,21 @@ def test_band_within_crowded_groups(spark, monkeypatch):
     assert done.method == "cycle_adjacent" and all(0 < len(want[n]) < 36 for n in "vp")
     for n in "vcp":
         assert ids(done.solution(n)) == want[n]
+
+
+def test_band_is_carried_in_one_pass(spark, monkeypatch):
+    """A whole program over a band counts no pairs, joins none, and has nothing to compact: each row takes one extreme over."""
+    monkeypatch.setattr(semijoin, "TINY_BYTES", 0)
+    monkeypatch.setattr(semijoin, "SURE_BYTES", 0)
+    for name in ("_many_pairs", "lookup_best", "lookup_best_of_two"):
+        monkeypatch.setattr(semijoin, name, lambda *_, **__: pytest.fail("groups are to be swept in memory"))
+    monkeypatch.setattr(P, "compacted", lambda *_: pytest.fail("there is one value for each row"))
+    clauses = parse_where("v.k = c.k, c.k = p.k, v.ts < c.ts, c.x < p.x, v.ts < p.ts, p.ts < v.until")
+    rng = random.Random(6)
+    rows = {n: [{"k": i % 3, "ts": (ts := rng.randint(0, 200)), "until": ts + 15, "x": rng.randint(0, 200), "id": i} for i in range(45)] for n in "vcp"}
+    want = members(rows, clauses)
+    q = InequalityQuery({n: frame(spark, r) for n, r in rows.items()}, clauses)
+    agree(q, want, P.reduce(q))
+    assert all(0 < len(want[n]) < 45 for n in "vp")
+    for n in "vcp":
+        assert ids(P.reduce(q, target=n).solution(n)) == want[n]

@@ -4,7 +4,7 @@ import re
 import pytest
 
 from brute import OPS
-from ineqreduce.operators import blocks, sweep
+from ineqreduce.operators import blocks, groups, sweep
 from ineqreduce.operators import semijoin as S
 from ineqreduce.operators.sweep import lookup_best, running_best
 
@@ -281,3 +281,58 @@ def test_crowded_groups_are_swept(spark, scratch, monkeypatch, stabbing):
         own = tuple(r[:-1])
         joined[own] = r[-1] if own not in joined else (min if stabbing else max)(joined[own], r[-1])
     assert joined and {tuple(r[:-1]): r[-1] for r in got.select(*key, carry.name).collect()} == joined and got.count() == len(joined)
+
+
+@pytest.mark.parametrize("large", [False, True])
+@pytest.mark.parametrize("ops, direction", [(("<", ">"), 1), ((">=", "<="), -1), (("<=", ">="), 1), ((">", "<"), -1), (("<",), -1), ((">=",), 1)])
+def test_groups_swept_in_memory(spark, scratch, monkeypatch, ops, direction, large):
+    """The best partner's value within groups, against enumeration: groups cut by chunks, groups too large to be held, nulls, NaN, mixed types."""
+    monkeypatch.setattr(S, "SURE_BYTES", 0)
+    monkeypatch.setattr(S, "TINY_BYTES", 0)
+    monkeypatch.setattr(groups, "CHUNK_ROWS", 40)
+    if large:
+        monkeypatch.setattr(groups, "GROUP_ROWS", 25)
+    spark.conf.set("spark.sql.execution.arrow.maxRecordsPerBatch", "7")
+    rng = random.Random(f"{ops}{direction}")
+    some = lambda n: None if rng.random() < 0.04 else n
+    number = lambda: some(rng.choice([float("nan"), -0.0, 0.0, *range(-4, 9)]))
+    key = lambda: (some(rng.choice([1, 1, 1, 1, 1, 1, 2, 3, 4, 5])), some(rng.choice("ab")))
+    asks = [(*key(), some(rng.randint(0, 12)), some(rng.randint(0, 12)), i) for i in range(120)]
+    gives = [(*key(), number() if k % 2 else float(rng.randint(0, 12)), some(rng.randint(0, 12)), some(f"v{rng.randint(0, 99)}")) for k in range(150)]
+    gives = [(h, g, None if y is None else float(y), z, v) for h, g, y, z, v in gives]
+    left = spark.createDataFrame(asks, "k bigint, t string, x int, u int, id int")
+    right = spark.createDataFrame(gives, "h bigint, g string, y double, z int, v string")
+    on = [("t", "=", "g"), ("x", ops[0], "y"), ("k", "=", "h"), *[("u", op, "z") for op in ops[1:]]]
+    try:
+        assert S.one_per_row(left, right, on, [S.Carry("v", "got", direction)])
+        out = S.generalized_semi_join(left, right, on, [S.Carry("v", "got", direction)], scratch, keep=["k", "x", "id", "got"], name=f"held{ops}{direction}{large}".replace(" ", ""))
+        got = {r["id"]: (r["k"], r["x"], r["got"]) for r in out.collect()}
+    finally:
+        spark.conf.unset("spark.sql.execution.arrow.maxRecordsPerBatch")
+
+    def compare(a, op, b):  # as Spark orders them: NaN is the greatest
+        return OPS[op](*[(1, 0) if n != n else (0, n) for n in (a, b)])
+
+    want = {}
+    for k, t, x, u, i in asks:
+        met = [v for h, g, y, z, v in gives if None not in (k, t, x, h, g, y, v) and (k, t) == (h, g) and compare(x, ops[0], y) and (len(ops) < 2 or (None not in (u, z) and compare(u, ops[1], z)))]
+        if met:
+            want[i] = (k, x, max(met) if direction > 0 else min(met))
+    assert 0 < len(want) < 120 and got == want and out.count() == len(want)
+
+
+def test_places_of_the_best_row():
+    """Groups, ties on both sides and any number of rows, against enumeration."""
+    rng = groups.np.random.default_rng(3)
+    for n in [1, 2, 3, 7, 8, 9, 64, 100, 257]:
+        group = groups.np.sort(rng.integers(0, max(1, n // 9) + 1, n))
+        ask, a, b = rng.random(n) < 0.5, rng.integers(0, 9, n), rng.integers(-9, 9, n)
+        worth = rng.integers(0, 50, int((~ask).sum()))
+        full = groups.np.zeros(n, int)
+        full[~ask] = worth
+        for one, two in [(True, True), (False, True), (True, False), (False, False), (True, None), (False, None)]:
+            sides = [(a, one)] if two is None else [(a, one), (b, two)]
+            got = groups.best_places(group, ask, sides, worth)
+            for i in range(n):
+                met = [full[j] for j in range(n) if ask[i] and not ask[j] and group[i] == group[j] and all(c[j] <= c[i] if equal else c[j] < c[i] for c, equal in sides)]
+                assert (got[i] >= 0 and not ask[got[i]] and full[got[i]] == max(met)) if met else got[i] == -1
