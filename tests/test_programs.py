@@ -283,6 +283,32 @@ def test_whole_sets_are_tested_without_a_join(spark, monkeypatch):
     assert "LeftSemi" in joins[-1]._jdf.queryExecution().optimizedPlan().toString()
 
 
+@pytest.mark.parametrize("target", ["r1", "r2", "r3"])
+def test_whole_sets_take_no_row_for_each_value(spark, monkeypatch, target):
+    """Sets that come over an inequality are nested, so a row has one place in their table; a row for each value would be some 1,000 rows."""
+    rows_out, inner = [], P.generalized_semi_join
+
+    def counted(*args, **options):
+        out = inner(*args, **options)
+        rows_out.append(out.count())
+        return out
+
+    monkeypatch.setattr(P, "generalized_semi_join", counted)
+    q, expected = query(spark, TRIANGLE.format("<"), seed="nested", n=60, domain=60)
+    done = P.cycle_target(q, target, reduce=False)
+    agree(q, expected, done)
+    assert len(rows_out) == 2 and max(rows_out) <= 60
+
+
+@pytest.mark.parametrize("op", ["=", "<"])
+def test_nested_sets_meet_in_the_middle_of_a_cycle(spark, op):
+    """Sets come over two edges from either side; where they cannot stay nested they are listed."""
+    q, expected = query(spark, f"r1.a >= r2.b, r2.c < r3.d, r3.e < r4.f, r4.g <= r5.h, r1.i {op} r5.j", seed=f"middle{op}", n=6, domain=6)
+    assert all(expected.values())
+    agree(q, expected, P.cycle_target(q, "r3", reduce=False))
+    agree(q, expected, P.cycle_adjacent(q, compact=False))
+
+
 def test_sets_come_from_the_attribute_with_the_fewest_values(spark):
     """Of all ways round a cycle the equality form takes the one that hands on few values; another would extend 40 rows by up to 40 values each."""
     clauses = parse_where(TRIANGLE.format("="))

@@ -117,6 +117,21 @@ def test_generalized_semi_join_carries_values(spark, scratch):
     assert loose.count() == 4
 
 
+@pytest.mark.parametrize("op", ["<", "<=", ">", ">="])
+def test_nested_sets_hold_every_value(spark, scratch, op):
+    """Whole sets over one inequality: a row for each target row at first; listed, all pairs of target rows and values."""
+    rng = random.Random(op)
+    some = lambda: None if rng.random() < 0.1 else rng.randint(0, 20)
+    left = [(k, some()) for k in range(30)]
+    right = [(some(), some()) for _ in range(50)]
+    sets = {}
+    args = spark.createDataFrame(left, "id int, t int"), spark.createDataFrame(right, "s int, v int"), [("t", op, "s")], [S.Carry("v", "v", 0)], scratch
+    got = S.generalized_semi_join(*args, compact=False, name="whole", sets=sets)
+    want = {(k, t, v) for k, t in left for s, v in right if None not in (t, s, v) and OPS[op](t, s)}
+    assert list(sets) == ["v"] and got.count() == len({k for k, *_ in want})
+    assert sorted(tuple(r) for r in S.listed(got, sets, scratch, "listed").select("id", "t", "v").collect()) == sorted(want)
+
+
 def test_plans_have_no_product_and_no_single_task_window(spark, scratch):
     left, right = spark.range(1000).selectExpr("id a", "id % 7 b"), spark.range(1000).selectExpr("id p", "id % 5 q")
     out = S.semi_join(left, right, [("a", "<", "p"), ("b", "<", "q")], scratch)
